@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from walkpush.llm.decontaminate import op10_decontaminate
+from walkpush.llm.simhash import op9_simhash
 
-QUERIES = {"op10_decontaminate": op10_decontaminate}
+QUERIES = {"op9_simhash": op9_simhash, "op10_decontaminate": op10_decontaminate}
 ORACLES: dict[str, str] = {}
