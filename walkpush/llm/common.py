@@ -79,7 +79,7 @@ def annotate(docs: DataFrame, keep: list[str], text: str, fields: list[tuple[str
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark.sql.pandas.types import to_arrow_schema
 
-        f, target = make(), to_arrow_schema(schema, timezone="UTC")
+        f, target = make(), to_arrow_schema(schema)
         for b in batches:
             out = f(raw_texts(b.column(n)))
             columns = [b.column(i).cast(target.field(i).type) for i in range(n)]
