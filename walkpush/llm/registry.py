@@ -6,6 +6,7 @@ from walkpush.llm import sharding
 from walkpush.llm.decontaminate import op10_decontaminate
 from walkpush.llm.idstore import op7_id_store
 from walkpush.llm.langid import op4_language_id
+from walkpush.llm.lm import op6_lm_scoring
 from walkpush.llm.piece_fst import op8_pieces
 from walkpush.llm.quality import op2_quality
 from walkpush.llm.quality_rules import op5_quality_rules
@@ -16,6 +17,7 @@ QUERIES = {
     "op2_quality": op2_quality,
     "op4_language_id": op4_language_id,
     "op5_quality_rules": op5_quality_rules,
+    "op6_lm_scoring": op6_lm_scoring,
     "op7_id_store": op7_id_store,
     "op8_pieces": op8_pieces,
     "op9_simhash": op9_simhash,
