@@ -11,10 +11,12 @@ from walkpush.llm.piece_fst import op8_pieces
 from walkpush.llm.quality import op2_quality
 from walkpush.llm.quality_rules import op5_quality_rules
 from walkpush.llm.simhash import op9_simhash
+from walkpush.llm.suffix_dedup import op3_suffix_dedup
 
 QUERIES = {
     "op1_sharding": sharding.op1_sharding,
     "op2_quality": op2_quality,
+    "op3_suffix_dedup": op3_suffix_dedup,
     "op4_language_id": op4_language_id,
     "op5_quality_rules": op5_quality_rules,
     "op6_lm_scoring": op6_lm_scoring,
