@@ -23,7 +23,7 @@ from functools import cache
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
+from pyspark.sql import DataFrame, SparkSession, Window, functions as F, types as T
 
 from walkpush.llm.common import annotate, prepare, settled, table
 from walkpush.plans.components import components
@@ -194,22 +194,41 @@ def links(distinct: DataFrame, rows: int) -> DataFrame:
 
     spark = distinct.sparkSession
     n = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-rows * 204 // ROWS_A_TASK))
-    return distinct.select("fp").mapInArrow(replicate, replicated).repartition(n, "key").mapInArrow(compare, linked)
+    return distinct.select("fp").repartition(n).mapInArrow(replicate, replicated).repartition(n, "key").mapInArrow(compare, linked)
+
+
+def classes(marked: DataFrame, least: F.Column) -> DataFrame:
+    """fp, least, rows and component of each distinct fingerprint of `marked`; `least` is the smallest of a column or struct."""
+    own = marked.groupBy("fp").agg(F.min(least).alias("least"), F.count(F.lit(1)).alias("rows"))
+    distinct = settled(own)
+    found = components(settled(links(distinct, distinct.count())), settled)
+    named = distinct.join(found, distinct.fp == found.node, "left")
+    return named.select("fp", "least", "rows", F.coalesce("component", "fp").alias("component"))
 
 
 def near_duplicates(docs: DataFrame, keep: list[str]) -> DataFrame:
     """`keep` columns (doc_id among them), `fp` and `component_id`: the smallest doc_id reachable over links."""
     marked = settled(fingerprints(docs, keep))
-    own = marked.groupBy("fp").agg(F.min("doc_id").alias("least"), F.count(F.lit(1)).alias("n"))
-    distinct = settled(own)
-    found = components(settled(links(distinct, distinct.count())), settled)
-    named = distinct.join(found, distinct.fp == found.node, "left").select("fp", "least", "n", F.coalesce("component", "fp").alias("component"))
-    least = named.groupBy("component").agg(F.min("least").alias("component_id"), F.sum("n").alias("rows"))
-    grouped = settled(named.join(least.where("rows > 1"), "component").select(F.col("fp").alias("of"), "component_id"))
+    named = classes(marked, F.col("doc_id"))
+    least = named.groupBy("component").agg(F.min("least").alias("component_id"), F.sum("rows").alias("n"))
+    grouped = settled(named.join(least.where("n > 1"), "component").select(F.col("fp").alias("of"), "component_id"))
     joined = marked.join(grouped, marked.fp == grouped.of, "left")
     return joined.select(*[marked[c] for c in keep], marked.fp, F.coalesce(grouped.component_id, marked.doc_id).alias("component_id"))
 
 
+def one_of_each(docs: DataFrame) -> DataFrame:
+    """The documents, all columns, of which no smaller one is linked: one row of each component.
+
+    The smallest is by doc_id, null last, then by a hash of the text; of rows that agree in both one stays.
+    """
+    key = {"__d": F.coalesce(F.col("doc_id"), F.lit((1 << 63) - 1)), "__t": F.xxhash64(F.col("text"))}
+    marked = settled(fingerprints(docs.withColumns(key), ["__d", "__t"]))
+    named = classes(marked, F.struct("__d", "__t"))
+    stay = settled(named.groupBy("component").agg(F.min("least").alias("x")).select("x.*"))
+    first = Window.partitionBy("__d", "__t").orderBy("text")
+    return docs.withColumns(key).join(stay, ["__d", "__t"]).withColumn("__i", F.row_number().over(first)).where("__i = 1").select(*docs.columns)
+
+
 def op9_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = near_duplicates(table(spark, sf_dir, "documents"), ["doc_id"])
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
