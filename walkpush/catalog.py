@@ -1,15 +1,22 @@
-"""The queries of the graph engine by name."""
+"""The queries of the graph engine by name, with their SQL."""
 
 from __future__ import annotations
 
+from walkpush import methods
+
 
 def entry(spark, sf_dir):
-    raise NotImplementedError
+    """The ten parts most relevant to customer 0."""
+    from walkpush.graph import Graph
+    from walkpush.single_source import single_source
+    from walkpush.topk import ranked
+
+    return ranked(single_source(Graph.load(spark, sf_dir, "basket"), [0]).where("v % 2 = 1"), 10)
 
 
 def queries():
-    return {}
+    return dict(methods.QUERIES)
 
 
 def oracles():
-    return {}
+    return dict(methods.ORACLES)

@@ -1 +1,25 @@
+"""Column functions."""
 
+from __future__ import annotations
+
+from pyspark.sql import Column, functions as F
+
+
+def uniform(seed: int, purpose: str, *parts: Column, rng: str = "md5") -> Column:
+    """A number in [0, 1) that is a function of its arguments alone.
+
+    md5 can be repeated by any SQL engine; xxhash64 is the fast one.
+    """
+    if rng == "xxhash64":
+        return F.shiftrightunsigned(F.xxhash64(F.lit(seed), F.lit(purpose), *parts), 12) / F.lit(float(1 << 52))
+    text = F.concat_ws("|", F.lit(str(seed)), F.lit(purpose), *[p.cast("string") for p in parts])
+    return F.conv(F.substring(F.md5(text), 1, 13), 16, 10).cast("double") / F.lit(float(1 << 52))
+
+
+def guarded_ceil(x: Column) -> Column:
+    """Ceiling that forgives rounding noise above an integer."""
+    return F.ceil(x - F.lit(1e-9))
+
+
+def rounded(x: Column) -> Column:
+    return F.round(x, 9)
