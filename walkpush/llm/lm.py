@@ -10,12 +10,13 @@ log(k / (c(h) + k)). A text is read once from left to right: the state is carrie
 failure arcs are followed and their weights added.
 
 At scale. Counts of all training texts are gathered, none pruned. Texts are dealt by a hash into blocks of about
-`BLOCK_BYTES`; each block lists its distinct n-grams with its own training counts; one exchange by n-gram sums them over
-blocks; and what differs from the block's own count goes back to it (n-grams seen in one block only do not). A block
-then holds the part of the automaton that its texts can reach, and scores them. An n-gram has one row a block at most, so a frequent
-one is no hot key, and memory is bounded by the block. N, V and the bytes come from a first pass that adds up words.
+`BLOCK_BYTES`; each block sends its distinct n-grams with its own training counts, packed, a row for each part of the
+names; a part adds up the counts of all blocks and returns those that differ from a block's own (an n-gram seen in one
+block only does not). A block then holds the part of the automaton that its texts can reach, and scores them. An n-gram
+counts once a block, so a frequent one is no hot key, and memory is bounded by the block and the part. Texts shuffle once
+(the exchange is reused). N, V and the bytes come from a first pass that adds up words.
 
-n-grams are named by 64-bit hashes of their words. Cases: a null or empty text is the end token alone; ties and
+Words are named by 64-bit hashes, n-grams by the bits that packing keeps. Cases: a null or empty text is the end token alone; ties and
 repeated rows are alike (each counts); a null doc_id is hashed as the empty text; without training texts N = V = 0 and
 the base score is log10(1) a token; other columns are not read.
 """
@@ -25,10 +26,12 @@ from __future__ import annotations
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
-from pyspark.sql import DataFrame, SparkSession, Window, functions as F, types as T
+from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 
-from walkpush.llm.common import crc_mod, prepare, table
+from walkpush.llm.common import _gathered, crc_mod, prepare, table
+from walkpush.llm.packing import block_of, dealt as dealt_out, differences, keys, pack, unpack
 
 ORDER = 2
 ADDED = 0.1
@@ -37,6 +40,9 @@ PRIOR = 20.0
 BLOCK_BYTES = 6 << 20
 #: Blocks that a task takes one after the other, at most.
 BLOCKS_A_TASK = 16
+#: Text bytes whose names meet in one part; bytes that the first pass counts at a time.
+BYTES_A_PART = 16 << 20
+GATHERED = 4 << 20
 #: The end token and the start mark, which no word equals.
 END, START = b"", b" "
 _MIX = np.uint64(0x9E3779B97F4A7C15)
@@ -46,6 +52,17 @@ def tokens_of(text: bytes | None) -> list[bytes]:
     return [*(text.lower().split() if text else ()), END]
 
 
+def split_words(texts: list[bytes | None]) -> tuple[list[bytes], np.ndarray, np.ndarray]:
+    """Distinct words, the words of all texts as numbers of these, and how many each text has."""
+    lists = pc.ascii_split_whitespace(pa.array([t.lower() if t else b"" for t in texts], pa.binary()).cast(pa.large_string()))
+    words = lists.flatten()
+    real = pc.not_equal(words, "")
+    count = pc.list_value_length(lists).to_numpy()
+    owner = np.repeat(np.arange(len(texts)), count)[real.to_numpy(zero_copy_only=False)]
+    kinds = words.filter(real).dictionary_encode()
+    return kinds.dictionary.cast(pa.large_binary()).to_pylist(), kinds.indices.to_numpy().astype(np.int64), np.bincount(owner, minlength=len(texts))
+
+
 def word_hash(word: bytes) -> int:
     return xxhash.xxh64_intdigest(word, 11)
 
@@ -65,17 +82,20 @@ class Grams:
     """
 
     def __init__(self, texts: list[bytes | None], order: int = ORDER) -> None:
-        split = [tokens_of(t) for t in texts]
-        self.sizes = np.array([len(x) for x in split], np.int64)
-        flat = [w for own in split for w in (START, *own)]
-        code, words = pd.factorize(np.array(flat, dtype=object)) if flat else (np.zeros(0, np.int64), [])
+        words, code, per_text = split_words(texts)
+        self.sizes = per_text + 1
         self.owner = np.repeat(np.arange(len(texts)), self.sizes + 1)
-        self.first = np.zeros(len(flat), bool)  # the start marks
-        if len(flat):
-            self.first[np.concatenate(([0], np.cumsum(self.sizes + 1)[:-1]))] = True
-        self.codes = [code.astype(np.int64)]
-        self.names = [np.array([word_hash(w) for w in words], np.uint64)]
-        self.history = [np.zeros(len(words), np.int64)]
+        self.first = np.zeros(len(self.owner), bool)  # the start marks
+        ends = np.cumsum(self.sizes + 1)
+        self.first[ends - self.sizes - 1] = True
+        flat = np.zeros(len(self.owner), np.int64)  # code 0 starts a text, code 1 ends it
+        flat[ends - 1] = 1
+        inner = ~self.first
+        inner[ends - 1] = False
+        flat[inner] = code + 2
+        self.codes = [flat]
+        self.names = [np.array([word_hash(START), word_hash(END), *map(word_hash, words)], np.uint64)]
+        self.history = [np.zeros(len(self.names[0]), np.int64)]
         for _ in range(1, order):
             low, word = self.codes[-1], self.codes[0]
             left = np.concatenate(([-1], low[:-1])) if len(low) else low
@@ -145,17 +165,15 @@ def corpus_totals(docs: DataFrame) -> tuple[int, int, int]:
     schema = T.StructType([T.StructField("word", T.LongType()), T.StructField("n", T.LongType()), T.StructField("bytes", T.LongType())])
 
     def count(batches):
-        size, got = 0, {}
-        for b in batches:
-            for t, use in zip(b.column(0).cast(pa.binary()).to_pylist(), b.column(1).to_pylist(), strict=True):
-                size += len(t or b"")
-                if use:
-                    for w in tokens_of(t):
-                        got[w] = got.get(w, 0) + 1
-            if len(got) > 500_000:
-                yield _counted(got, 0)
-                got = {}
-        yield _counted(got, size)
+        for b in _gathered(batches, GATHERED):
+            texts = b.column(0).cast(pa.binary()).to_pylist()
+            use = b.column(1).to_pylist()
+            words, code, per_text = split_words([t for t, u in zip(texts, use, strict=True) if u])
+            n = np.append(np.bincount(code, minlength=len(words)), len(per_text))
+            keys = np.array([word_hash(w) for w in (*words, END)], np.uint64).view(np.int64)
+            size = np.zeros(len(n), np.int64)
+            size[-1] = sum(len(t or b"") for t in texts)
+            yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(n.astype(np.int64)), pa.array(size)], names=["word", "n", "bytes"])
 
     rows = docs.select("text", "training").mapInArrow(count, schema)
     per_word = rows.groupBy("word").agg(F.sum("n").alias("n"), F.sum("bytes").alias("bytes"))
@@ -163,12 +181,6 @@ def corpus_totals(docs: DataFrame) -> tuple[int, int, int]:
     return r[0], r[1], r[2]
 
 
-def _counted(got: dict, size: int) -> pa.RecordBatch:
-    """Rows (word, n, bytes); the bytes go on a row of their own that counts nothing."""
-    keys = np.array([word_hash(w) for w in got], np.uint64).view(np.int64)
-    return pa.RecordBatch.from_arrays([pa.array(np.append(keys, 0)), pa.array([*got.values(), 0], pa.int64()), pa.array([0] * len(got) + [size], pa.int64())], names=["word", "n", "bytes"])
-
-
 def scored(docs: DataFrame, training, keep: list[str], order: int = ORDER, prior: float = PRIOR) -> DataFrame:
     """`keep` columns of docs, n_tokens, n_known, train_tokens, base_score, score; learned from the rows where `training`."""
     spark = prepare(docs.sparkSession)
@@ -176,22 +188,21 @@ def scored(docs: DataFrame, training, keep: list[str], order: int = ORDER, prior
     rows = docs.select(*[F.col(c).alias(f"k{i}") for i, c in enumerate(keep)], text.alias("text"), training.alias("training"))
     total, distinct, size = corpus_totals(rows)
     n = max(1, -(-size // BLOCK_BYTES))
-    tasks = max(int(spark.conf.get("spark.sql.shuffle.partitions")), n // BLOCKS_A_TASK)
-    block = F.pmod(F.xxhash64("text", *[f"k{i}" for i in range(len(keep))]), F.lit(n)).cast("int")
+    least = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    tasks, parts = max(least, n // BLOCKS_A_TASK), min(1 << 16, max(least, size // BYTES_A_PART))
+    block = block_of(n, tasks, "text", *[f"k{i}" for i in range(len(keep))])
     dealt = rows.withColumn("block", block).repartition(tasks, "block")
-    listed = T.StructType([T.StructField("block", T.IntegerType()), T.StructField("gram", T.LongType()), T.StructField("c", T.IntegerType())])
-    m = len(keep)
-
-    def list_grams(frame: pa.Table) -> pa.Table:
-        grams = Grams(frame.column("text").cast(pa.binary()).to_pylist(), order)
-        counts = grams.counts(frame.column("training").to_numpy())
-        names = np.concatenate(grams.names).view(np.int64)
-        c = np.concatenate(counts).astype(np.int32)
-        return pa.table({"block": np.full(len(names), frame.column("block")[0].as_py(), np.int32), "gram": names, "c": c})
-
-    local = dealt.groupBy("block").applyInArrow(list_grams, listed)
-    summed = local.withColumn("all", F.sum("c").over(Window.partitionBy("gram")))
-    back = summed.where(F.col("all") != F.col("c")).select("block", "gram", F.col("all").cast("long").alias("all"))
+    m, part_keys = len(keep), keys(parts, parts)
+
+    def send(frame: pa.Table) -> pa.Table:
+        block, grams = frame.column("block")[0].as_py(), Grams(frame.column("text").cast(pa.binary()).to_pylist(), order)
+        names, c = np.concatenate(grams.names), np.concatenate(grams.counts(frame.column("training").to_numpy()))
+        by, edges = dealt_out(names, parts)
+        blobs = [pack(differences(names[by[a:b]]), c[by[a:b]].astype(np.uint32)) for a, b in zip(edges[:-1], edges[1:], strict=True)]
+        return pa.table({"part": pa.array(part_keys, pa.int32()), "block": np.full(parts, block, np.int32), "number": pa.array(range(parts), pa.int32()), "blob": pa.array(blobs, pa.binary())})
+
+    sent = dealt.groupBy("block").applyInArrow(send, _PACKED).repartition(parts, "part")
+    back = sent.mapInArrow(_totals, _PACKED)
     own = [dealt.schema[f"k{i}"] for i in range(m)]
     out = T.StructType(own + [T.StructField(x, t) for x, t in (("n_tokens", T.LongType()), ("n_known", T.LongType()), ("base_score", T.DoubleType()), ("score", T.DoubleType()))])
 
@@ -200,15 +211,13 @@ def scored(docs: DataFrame, training, keep: list[str], order: int = ORDER, prior
             return pa.Table.from_batches([], schema=_arrow(out))
         texts = frame.column("text").cast(pa.binary()).to_pylist()
         grams = Grams(texts, order)
-        known = [c.astype(np.int64) for c in grams.counts(frame.column("training").to_numpy())]
-        names = counts.column("gram").to_numpy().view(np.uint64)
-        value = counts.column("all").to_numpy()
-        by = np.argsort(names)
-        names, value = names[by], value[by]
-        for level, c in zip(grams.names, known, strict=True):
-            at = np.minimum(np.searchsorted(names, level), max(0, len(names) - 1))
-            hit = names[at] == level if len(names) else np.zeros(len(level), bool)
-            c[hit] = value[at[hit]]
+        own = grams.counts(frame.column("training").to_numpy())
+        flat = np.concatenate(own).astype(np.int64)
+        by, edges = dealt_out(np.concatenate(grams.names), parts)
+        for number, blob in zip(counts.column("number").to_pylist(), counts.column("blob").to_pylist(), strict=True):
+            at, value = unpack(blob)
+            flat[by[edges[number] + np.cumsum(at.astype(np.int64))]] = value
+        known = np.split(flat, np.cumsum([len(c) for c in own])[:-1])
         machine = Automaton(grams, known, total, distinct, prior)
         s, base = machine.read()
         at = np.flatnonzero(~grams.first)
@@ -220,6 +229,35 @@ def scored(docs: DataFrame, training, keep: list[str], order: int = ORDER, prior
     return found.select(*[F.col(f"k{i}").alias(c) for i, c in enumerate(keep)], "n_tokens", "n_known", F.lit(total).cast("long").alias("train_tokens"), "base_score", "score")
 
 
+_PACKED = T.StructType([T.StructField("part", T.IntegerType()), T.StructField("block", T.IntegerType()), T.StructField("number", T.IntegerType()), T.StructField("blob", T.BinaryType())])
+
+
+def _totals(batches):
+    """For the parts of one task: places (as differences) and totals of a block's names whose total is not the block's own count."""
+    parts: dict[int, list] = {}
+    for b in batches:
+        for key, block, number, blob in zip(*[c.to_pylist() for c in b.columns], strict=True):
+            parts.setdefault(number, []).append((key, block, blob))
+    for number in list(parts):
+        rows = parts.pop(number)
+        opened = [unpack(blob) for _, _, blob in rows]
+        names = [np.cumsum(x[0]) for x in opened]
+        counts = np.concatenate([x[1] for x in opened]).astype(np.int64)
+        total = np.empty_like(counts)
+        by = np.argsort(np.concatenate(names), kind="stable")
+        ordered = np.concatenate(names)[by]
+        if len(ordered):
+            start = np.flatnonzero(np.concatenate(([True], ordered[1:] != ordered[:-1])))
+            total[by] = np.repeat(np.add.reduceat(counts[by], start), np.diff(np.append(start, len(ordered))))
+        first = 0
+        for (key, block, _), own in zip(rows, names, strict=True):
+            now, was = total[first : first + len(own)], counts[first : first + len(own)]
+            at = np.flatnonzero(now != was)
+            first += len(own)
+            if len(at):
+                yield pa.RecordBatch.from_arrays([pa.array([key], pa.int32()), pa.array([block], pa.int32()), pa.array([number], pa.int32()), pa.array([pack(np.diff(at, prepend=0).astype(np.uint32), now[at].astype(np.uint64))], pa.binary())], names=["part", "block", "number", "blob"])
+
+
 def _arrow(schema: T.StructType) -> pa.Schema:
     from pyspark.sql.pandas.types import to_arrow_schema
 
