@@ -1,20 +1,21 @@
 """Repeated passages: bytes covered by a 50-byte string that also starts in a document with a smaller doc_id.
 
-Sorting every suffix of 100 TB together is not needed to find equal 50-byte strings: each of them holds 35 16-byte
+Sorting every suffix of 100 TB together is not needed to find equal 50-byte strings: each of them holds 27 24-byte
 grams, and the leftmost of smallest hash depends on its content alone, so equal strings have equal anchors. Then
 
-1. texts are dealt into blocks by a hash; a block lists its distinct anchor hashes (one text byte in 18 starts one);
-2. one exchange by hash finds those in two blocks or more, which go back to their blocks;
+1. texts are dealt into blocks by a hash; a block sends its distinct anchor hashes (one text byte in 14 starts one),
+   packed, a row for each part of the hashes;
+2. a part marks those in two blocks or more and returns the marks;
 3. a block sends, for each anchor that is shared (with another block or between its own documents), the run of windows
-   anchored there with their bytes (50 to 84 of them), equal runs once with the smallest document; larger documents
-   of the block lose the whole run at once;
+   anchored there with their bytes (50 to 76 of them), packed, equal runs once with the smallest document; larger
+   documents of the block lose the whole run at once;
 4. runs meet by hash. Their suffixes from the anchor on, and what stands before it read backwards, are ordered by
    deep-shallow sorting; common prefixes of neighbours then tell for every window which others are equal, byte for
    byte, and the smallest doc_id among them;
 5. the removed spans go back to the blocks and are merged and cut.
 
-An anchor of a popular passage has one row a block for each distinct surrounding, so copies are no hot key; hashes only choose what
-is compared. Texts shuffle once (the exchange is reused), nothing is collected.
+An anchor of a popular passage counts once a block for each distinct surrounding, so copies are no hot key; hashes only
+choose what is compared. Texts shuffle once (the exchange is reused), nothing is collected.
 
 Cases: a null text is empty; texts under 50 bytes lose nothing; a null doc_id counts as larger than any; rows with equal doc_id do
 not cut one another; repeated rows get equal results; an empty table gives no rows; other columns travel along only
@@ -31,20 +32,22 @@ from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 
 from walkpush.llm import suffix_sort
 from walkpush.llm.common import prepare, size_of, table
+from walkpush.llm.packing import block_of, dealt as dealt_out, differences, keys, pack, unpack
 
 LENGTH = 50
-GRAM = 16
+GRAM = 24
 WINDOWS = LENGTH - GRAM + 1
 BLOCK_BYTES = 4 << 20
 BLOCKS_A_TASK = 16
 #: Bytes that the anchors are found in at a time, so that the work stays in a core's cache.
 SLICE = 1 << 17
-#: Anchor rows of a task that finds shared ones; text bytes whose runs meet in one task.
-ANCHORS_A_TASK = 4_000_000
-BYTES_A_MEETING = 64 << 20
+#: Text bytes whose anchors, and whose runs, meet in one part.
+BYTES_A_PART = 16 << 20
+#: Runs that are sorted together, about.
+RUNS_AT_ONCE = 60_000
 #: Bytes of a run before its anchor, and from it on, padded to whole digits; the last byte of each is the length.
-LEFT, RIGHT = 40, 56
-_A, _B, _C = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0xD6E8FEB86659FD93)
+LEFT, RIGHT = 32, 56
+_A, _B, _C, _D = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0xD6E8FEB86659FD93), np.uint64(0xFF51AFD7ED558CCD)
 
 
 def runs_of(texts: list[bytes]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -72,7 +75,9 @@ def _runs(texts: list[bytes], first: int) -> list[tuple[np.ndarray, ...]]:
     begin = np.concatenate(([0], np.cumsum(sizes)[:-1]))
     n = len(data)
     eight = np.ndarray((n - 7,), "<u8", data, strides=(1,))
-    h = (eight[:-8] * _A) ^ (eight[8:] * _B)
+    h = (eight[:-16] * _A) ^ (eight[8:-8] * _B)
+    h ^= h >> np.uint64(32)
+    h += eight[16:] * _D
     h ^= h >> np.uint64(31)
     h *= _C
     h ^= h >> np.uint64(29)
@@ -105,55 +110,72 @@ def _block(frame: pa.Table) -> tuple[list[int], list[int], list[bytes]]:
     return [d for d, _ in keys], [t for _, t in keys], [kept[k] for k in keys]
 
 
-def _list_anchors(frame: pa.Table) -> pa.Table:
-    _, _, texts = _block(frame)
-    h = np.unique(runs_of(texts)[4])
-    return pa.table({"block": np.full(len(h), frame.column("block")[0].as_py(), np.int32), "h": h.view(np.int64)})
+_PACKED = T.StructType([T.StructField("part", T.IntegerType()), T.StructField("block", T.IntegerType()), T.StructField("number", T.IntegerType()), T.StructField("blob", T.BinaryType())])
 
 
-def _shared(batches):
-    """Rows whose hash occurs in another block too."""
-    got = [(b.column(0).to_numpy(), b.column(1).to_numpy()) for b in batches]
-    if got:
-        block, h = (np.concatenate(x) for x in zip(*got, strict=True))
-        by = np.argsort(h, kind="stable")
-        same = h[by][1:] == h[by][:-1]
-        twice = np.zeros(len(h), bool)
-        twice[by[1:][same]] = True
-        twice[by[:-1][same]] = True
-        block, h = block[twice], h[twice]
-        for i in range(0, len(h), 50_000):
-            yield pa.RecordBatch.from_arrays([pa.array(block[i : i + 50_000]), pa.array(h[i : i + 50_000])], names=["block", "h"])
+def _rows(key, block, number, blob) -> pa.Table:
+    return pa.table({"part": pa.array(key, pa.int32()), "block": pa.array(block, pa.int32()), "number": pa.array(number, pa.int32()), "blob": pa.array(blob, pa.binary())})
 
 
-_SENT = T.StructType([T.StructField(n, t) for n, t in (("h", T.LongType()), ("block", T.IntegerType()), ("doc", T.LongType()), ("t", T.LongType()), ("offset", T.IntegerType()), ("run", T.BinaryType()), ("at", T.ArrayType(T.IntegerType())))])
-_SPANS = T.StructType([T.StructField(n, t) for n, t in (("block", T.IntegerType()), ("doc", T.LongType()), ("t", T.LongType()), ("spans", T.ArrayType(T.IntegerType())))])
-_I = {"h": pa.int64(), "block": pa.int32(), "doc": pa.int64(), "t": pa.int64(), "offset": pa.int32(), "run": pa.binary(), "at": pa.list_(pa.int32()), "spans": pa.list_(pa.int32())}
+def _send_anchors(frame: pa.Table, part_keys: list[int]) -> pa.Table:
+    _, _, texts = _block(frame)
+    h, parts = np.unique(runs_of(texts)[4]), len(part_keys)
+    by, edges = dealt_out(h, parts)
+    blobs = [pack(differences(h[by[a:b]])) for a, b in zip(edges[:-1], edges[1:], strict=True)]
+    return _rows(part_keys, [frame.column("block")[0].as_py()] * parts, range(parts), blobs)
+
+
+def _by_part(batches) -> dict[int, list]:
+    """Rows (key, block, blob) of each part in a task."""
+    parts: dict[int, list] = {}
+    for b in batches:
+        for key, block, number, blob in zip(*[c.to_pylist() for c in b.columns], strict=True):
+            parts.setdefault(number, []).append((key, block, blob))
+    return parts
+
+
+def _mark_shared(batches):
+    """For each block's hashes of a part whether another block has them too, a bit each."""
+    parts = _by_part(batches)
+    for number in list(parts):
+        rows = parts.pop(number)
+        names = [np.cumsum(unpack(blob)[0]) for _, _, blob in rows]
+        whole = np.concatenate(names)
+        by = np.argsort(whole, kind="stable")
+        same = whole[by][1:] == whole[by][:-1]
+        twice = np.zeros(len(whole), bool)
+        twice[by[1:][same]] = True
+        twice[by[:-1][same]] = True
+        first = 0
+        for (key, block, _), own in zip(rows, names, strict=True):
+            bits = twice[first : first + len(own)]
+            first += len(own)
+            if bits.any():
+                yield _rows([key], [block], [number], [pack(np.packbits(bits))]).to_batches()[0]
 
 
-def _send_runs(frame: pa.Table, shared: pa.Table) -> pa.Table:
-    """Runs at shared anchors, equal ones once; a row without a run carries spans of larger documents of the block."""
+def _send_runs(frame: pa.Table, shared: pa.Table, part_keys: list[int]) -> pa.Table:
+    """Runs at shared anchors, equal ones once, by part; a row of number -1 carries spans that the block's own documents lose."""
     if not frame.num_rows:
-        return pa.Table.from_batches([], schema=pa.schema([(f.name, _I[f.name]) for f in _SENT.fields]))
-    docs, hashes, texts = _block(frame)
-    block = frame.column("block")[0].as_py()
+        return _rows([], [], [], [])
+    docs, _, texts = _block(frame)
+    block, parts = frame.column("block")[0].as_py(), len(part_keys)
     own, start, count, offset, h = runs_of(texts)
-    abroad = np.sort(shared.column("h").to_numpy().view(np.uint64))
-    use = np.zeros(len(h), bool)
-    if len(abroad):
-        at = np.minimum(np.searchsorted(abroad, h), len(abroad) - 1)
-        use = abroad[at] == h
-    number = np.unique(np.array(docs), return_inverse=True)[1] if docs else np.zeros(0, np.int64)
-    by = np.lexsort((number[own], h)) if len(h) else np.zeros(0, np.int64)
-    many = np.zeros(len(h), bool)
-    if len(by):
-        new = np.concatenate(([True], h[by][1:] != h[by][:-1]))
-        group = np.cumsum(new) - 1
-        first, last = number[own][by[new]], number[own][by[np.append(np.flatnonzero(new)[1:] - 1, len(by) - 1)]]
-        many[by] = (first != last)[group]
-    chosen = np.flatnonzero(use | many)
+    names, kind = np.unique(h, return_inverse=True)
+    by, edges = dealt_out(names, parts)
+    use = np.zeros(len(names), bool)
+    for number, blob in zip(shared.column("number").to_pylist(), shared.column("blob").to_pylist(), strict=True):
+        a, b = edges[number], edges[number + 1]
+        use[by[a:b]] = np.unpackbits(unpack(blob)[0], count=b - a).astype(bool)
+    doc = np.array(docs, np.int64)
+    if len(h):
+        low, high = np.full(len(names), np.iinfo(np.int64).max), np.full(len(names), np.iinfo(np.int64).min)
+        np.minimum.at(low, kind, doc[own])
+        np.maximum.at(high, kind, doc[own])
+        use |= low != high
+    chosen = np.flatnonzero(use[kind]) if len(h) else np.zeros(0, np.int64)
     met: dict[tuple[int, bytes], tuple] = {}
-    lost: dict[int, list[int]] = {}
+    lost: list[tuple[int, int, int]] = []
     for r, i, a, c, o in zip(chosen.tolist(), own[chosen].tolist(), start[chosen].tolist(), count[chosen].tolist(), offset[chosen].tolist(), strict=True):
         run = texts[i][a : a + c + LENGTH - 1]
         was = met.get((o, run))
@@ -162,17 +184,20 @@ def _send_runs(frame: pa.Table, shared: pa.Table) -> pa.Table:
         elif was[0] == docs[i]:
             was[1].setdefault(i, []).append(a)
         else:
-            lost.setdefault(i, []).extend((a, a + len(run)))
-    out: dict[str, list] = {f.name: [] for f in _SENT.fields}
-    signed = h.view(np.int64)
-    for (o, run), (doc, places, r) in met.items():
-        for i, at in places.items():
-            for name, v in (("h", int(signed[r])), ("block", block), ("doc", doc), ("t", hashes[i]), ("offset", o), ("run", run), ("at", at)):
-                out[name].append(v)
-    for i, spans in lost.items():
-        for name, v in (("h", hashes[i]), ("block", block), ("doc", docs[i]), ("t", hashes[i]), ("offset", 0), ("run", None), ("at", _merged(spans))):
-            out[name].append(v)
-    return pa.table({k: pa.array(v, _I[k]) for k, v in out.items()})
+            lost.append((i, a, a + len(run)))
+    flat = [(r, o, run, i, at) for (o, run), (_, places, r) in met.items() for i, at in places.items()]
+    blobs = []
+    by, edges = dealt_out(h[[x[0] for x in flat]] if flat else np.zeros(0, np.uint64), parts)
+    for a, b in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True):
+        rows = [flat[k] for k in by[a:b].tolist()]
+        i = np.array([x[3] for x in rows], np.int64)
+        blobs.append(pack(
+            differences(h[[x[0] for x in rows]]) if rows else np.zeros(0, np.uint64),
+            np.array([x[1] for x in rows], np.uint8), np.array([len(x[2]) for x in rows], np.uint8), doc[i], i.astype(np.uint32),
+            np.array([len(x[4]) for x in rows], np.uint32), np.array([p for x in rows for p in x[4]], np.uint32), np.frombuffer(b"".join([x[2] for x in rows]), np.uint8),
+        ))
+    gone = np.array(lost, np.uint32).reshape(-1, 3)
+    return _rows([*part_keys, part_keys[block % parts]], [block] * (parts + 1), [*range(parts), -1], [*blobs, pack(*gone.T)])
 
 
 def _merged(flat: list[int]) -> list[int]:
@@ -187,39 +212,49 @@ def _merged(flat: list[int]) -> list[int]:
 
 
 def _meet(batches):
-    """Runs of one task's hashes against one another: spans lost to smaller documents."""
-    got = [pa.Table.from_batches([b]) for b in batches]
-    if not got:
-        return
-    rows = pa.concat_tables(got)
-    plain = rows.filter(pa.compute.is_null(rows.column("run")))
-    if plain.num_rows:
-        yield from plain.select(["block", "doc", "t", "at"]).rename_columns(["block", "doc", "t", "spans"]).combine_chunks().to_batches(max_chunksize=10_000)
-    rows = rows.filter(pa.compute.is_valid(rows.column("run")))
-    h = rows.column("h").to_numpy()
-    by = np.argsort(h, kind="stable")
-    edge = np.flatnonzero(np.concatenate(([True], h[by][1:] != h[by][:-1]))) if len(h) else np.zeros(0, np.int64)
-    i = 0
-    while i < len(h):  # whole hashes, about so many runs at a time
-        j = edge[np.searchsorted(edge, i + 60_000)] if edge[-1] >= i + 60_000 else len(h)
-        yield from _compare(rows.take(pa.array(by[i:j])))
-        i = j
+    """Runs of one task's parts against one another: spans lost to smaller documents, a row for each block."""
+    parts = _by_part(batches)
+    for key, block, blob in parts.pop(-1, []):
+        yield _rows([key], [block], [-1], [blob]).to_batches()[0]
+    for number in list(parts):
+        rows = parts.pop(number)
+        opened = [unpack(blob) for _, _, blob in rows]
+        h = np.concatenate([np.cumsum(x[0]) for x in opened])
+        source = np.repeat(np.arange(len(rows)), [len(x[0]) for x in opened])
+        off, size, doc, text, places, starts, data = (np.concatenate([x[k] for x in opened]) for k in range(1, 8))
+        off, size, places = off.astype(np.int64), size.astype(np.int64), places.astype(np.int64)
+        begin, place = np.cumsum(size) - size, np.cumsum(places) - places
+        by = np.argsort(h, kind="stable")
+        edge = np.flatnonzero(np.concatenate(([True], h[by][1:] != h[by][:-1]))) if len(h) else np.zeros(0, np.int64)
+        found = []
+        i = 0
+        while i < len(h):  # whole hashes, about so many runs at a time
+            j = int(edge[np.searchsorted(edge, i + RUNS_AT_ONCE)]) if edge[-1] >= i + RUNS_AT_ONCE else len(h)
+            own = by[i:j]
+            r, a, b = _compare(data, begin[own], off[own], size[own], doc[own])
+            r = own[r]
+            each = np.repeat(np.arange(len(r)), places[r])  # a run may stand at several places of its text
+            at = starts[place[r][each] + np.arange(len(each)) - np.repeat(np.cumsum(places[r]) - places[r], places[r])].astype(np.int64)
+            found.append((source[r][each], text[r][each], at + a[each], at + b[each]))
+            i = j
+        if not found:
+            continue
+        block, text_, a, b = (np.concatenate(x) for x in zip(*found, strict=True))
+        for k in np.unique(block).tolist():
+            own = block == k
+            yield _rows([rows[k][0]], [rows[k][1]], [number], [pack(text_[own].astype(np.uint32), a[own].astype(np.uint32), b[own].astype(np.uint32))]).to_batches()[0]
 
 
-def _compare(rows: pa.Table):
-    run, offset = rows.column("run").to_pylist(), rows.column("offset").to_pylist()
-    doc, at = rows.column("doc").to_numpy(), rows.column("at").to_pylist()
-    n = len(run)
-    off = np.array(offset)
-    windows = np.array([len(x) for x in run]) - LENGTH + 1
-    left = np.frombuffer(b"".join([x[:o][::-1].ljust(LEFT, b"\0") for x, o in zip(run, offset, strict=True)]), np.uint8).reshape(n, LEFT).copy()
-    right = np.frombuffer(b"".join([x[o:].ljust(RIGHT, b"\0") for x, o in zip(run, offset, strict=True)]), np.uint8).reshape(n, RIGHT).copy()
-    sizes = (off, windows + LENGTH - 1 - off)
+def _compare(data: np.ndarray, begin: np.ndarray, off: np.ndarray, size: np.ndarray, doc: np.ndarray):
+    """(run, first byte, end) of the parts of runs whose windows occur in a smaller document's run; relative to the run."""
+    n, windows = len(begin), size - LENGTH + 1
+    sizes = (off, size - off)
     ranked = []
-    for m, size, shallow in ((left, sizes[0], 1), (right, sizes[1], GRAM // 8)):
-        m[:, -1] = size
+    for width, length, at, shallow in ((LEFT, sizes[0], (begin + off - 1)[:, None] - np.arange(LEFT), 1), (RIGHT, sizes[1], (begin + off)[:, None] + np.arange(RIGHT), GRAM // 8)):
+        m = np.where(np.arange(width) < length[:, None], data[np.clip(at, 0, len(data) - 1)], 0).astype(np.uint8)
+        m[:, -1] = length
         order = suffix_sort.sort(m, shallow)
-        ranked.append((order, suffix_sort.common_prefixes(m, order, size)))
+        ranked.append((order, suffix_sort.common_prefixes(m, order, length)))
     gone = np.zeros((n, WINDOWS), bool)
 
     def classes(side: int, depth: int) -> np.ndarray:
@@ -236,21 +271,12 @@ def _compare(rows: pa.Table):
         by = np.argsort(key, kind="stable")
         starts = np.flatnonzero(np.concatenate(([True], key[by][1:] != key[by][:-1])))
         least = np.minimum.reduceat(doc[valid][by], starts)
-        sizes_ = np.diff(np.append(starts, len(by)))
-        hit = doc[valid][by] > np.repeat(least, sizes_)
+        hit = doc[valid][by] > np.repeat(least, np.diff(np.append(starts, len(by))))
         w = valid[by[hit]]
         gone[w, off[w] - o] = True
     step = np.diff(np.pad(gone.astype(np.int8), ((0, 0), (1, 1))), axis=1)
     (r, a), (_, b) = np.nonzero(step == 1), np.nonzero(step == -1)
-    spans: dict[int, list[int]] = {}
-    for i, x, y in zip(r.tolist(), a.tolist(), (b + LENGTH - 1).tolist(), strict=True):
-        own = spans.setdefault(i, [])
-        for s in at[i]:
-            own += (s + x, s + y)
-    if spans:
-        rows_ = list(spans)
-        out = rows.select(["block", "doc", "t"]).take(pa.array(rows_)).append_column("spans", pa.array([_merged(spans[i]) for i in rows_], pa.list_(pa.int32())))
-        yield from out.combine_chunks().to_batches(max_chunksize=10_000)
+    return r, a, b + LENGTH - 1
 
 
 def _arrow(schema: T.StructType) -> pa.Schema:
@@ -265,15 +291,15 @@ def repeats(docs: DataFrame, keep: list[str], fields: list[tuple[str, T.DataType
     _, size = size_of(docs)
     n = max(1, -(-size // BLOCK_BYTES))
     least = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    tasks = max(least, n // BLOCKS_A_TASK)
+    tasks, parts = max(least, n // BLOCKS_A_TASK), min(1 << 16, max(least, size // BYTES_A_PART))
     text, doc = F.col("text").cast("string"), F.coalesce(F.col("doc_id"), F.lit((1 << 63) - 1)).cast("long")
     rows = docs.select(*[F.col(c).alias(f"k{i}") for i, c in enumerate(keep)], doc.alias("doc"), F.xxhash64(F.lit(3), text).alias("t"), text.alias("text"))
-    dealt = rows.withColumn("block", F.pmod(F.xxhash64("t", "doc"), F.lit(n)).cast("int")).repartition(tasks, "block")
-    listed = T.StructType([T.StructField("block", T.IntegerType()), T.StructField("h", T.LongType())])
-    anchors = dealt.groupBy("block").applyInArrow(_list_anchors, listed)
-    shared = anchors.repartition(max(least, size // 18 // ANCHORS_A_TASK), "h").mapInArrow(_shared, listed)
-    sent = dealt.groupBy("block").cogroup(shared.groupBy("block")).applyInArrow(_send_runs, _SENT)
-    spans = sent.repartition(max(least, size // BYTES_A_MEETING), "h").mapInArrow(_meet, _SPANS)
+    dealt = rows.withColumn("block", block_of(n, tasks, "t", "doc")).repartition(tasks, "block")
+    part_keys = keys(parts, parts)
+    anchors = dealt.groupBy("block").applyInArrow(lambda x: _send_anchors(x, part_keys), _PACKED)
+    shared = anchors.repartition(parts, "part").mapInArrow(_mark_shared, _PACKED)
+    sent = dealt.groupBy("block").cogroup(shared.groupBy("block")).applyInArrow(lambda x, y: _send_runs(x, y, part_keys), _PACKED)
+    spans = sent.repartition(parts, "part").mapInArrow(_meet, _PACKED)
     m = len(keep)
     out = T.StructType([dealt.schema[f"k{i}"] for i in range(m)] + [T.StructField(f"f{i}", t) for i, (_, t) in enumerate(fields)])
 
@@ -281,12 +307,15 @@ def repeats(docs: DataFrame, keep: list[str], fields: list[tuple[str, T.DataType
         target = _arrow(out)
         if not frame.num_rows:
             return pa.Table.from_batches([], schema=target)
-        found: dict[tuple[int, int], list[int]] = {}
-        for d, t, flat in zip(*[lost.column(c).to_pylist() for c in ("doc", "t", "spans")], strict=True):
-            found.setdefault((d, t), []).extend(flat)
+        ids, hashes, _ = _block(frame)
+        number = {x: i for i, x in enumerate(zip(ids, hashes, strict=True))}
+        found: dict[int, list[int]] = {}
+        for blob in lost.column("blob").to_pylist():
+            for i, a, b in zip(*[x.tolist() for x in unpack(blob)], strict=True):
+                found.setdefault(i, []).extend((a, b))
         made = []
         for d, t, x in zip(frame.column("doc").to_pylist(), frame.column("t").to_pylist(), frame.column("text").cast(pa.binary()).to_pylist(), strict=True):
-            made.append(finish(x, _merged(found.get((d, t), []))))
+            made.append(finish(x, _merged(found.get(number[d, t], []))))
         columns = [frame.column(f"k{i}") for i in range(m)] + [pa.array(list(c), target.field(m + i).type) for i, c in enumerate(zip(*made, strict=True))]
         return pa.table(columns, schema=target)
 
