@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from walkpush import methods
+from walkpush import methods, operators, streaming
 
 
 def entry(spark, sf_dir):
@@ -15,8 +15,8 @@ def entry(spark, sf_dir):
 
 
 def queries():
-    return dict(methods.QUERIES)
+    return {**methods.QUERIES, **operators.QUERIES, **streaming.QUERIES}
 
 
 def oracles():
-    return dict(methods.ORACLES)
+    return {**methods.ORACLES, **operators.ORACLES, **streaming.ORACLES}

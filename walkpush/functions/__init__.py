@@ -23,3 +23,8 @@ def guarded_ceil(x: Column) -> Column:
 
 def rounded(x: Column) -> Column:
     return F.round(x, 9)
+
+
+def seconds(c: str | Column) -> Column:
+    """Whole seconds since 1970 of a timestamp without zone, whatever the session's zone."""
+    return F.timestamp_diff("SECOND", F.expr("timestamp_ntz'1970-01-01 00:00:00'"), F.col(c) if isinstance(c, str) else c)

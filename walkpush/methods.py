@@ -490,3 +490,83 @@ def related_documents(spark, d):
 @query(om.single_source("weblinks", EVEN, last=om.ranked("ans", 10)))
 def page_importance(spark, d):
     return topk.ranked(single_source(Graph.load(spark, d, "weblinks"), EVEN), 10)
+
+
+# Experiments and the SQL surface
+
+
+@query()
+def workload_methods(spark, d):
+    from walkpush import workloads
+
+    return workloads.compare_methods(spark, d)
+
+
+@query()
+def workload_top_k_rounds(spark, d):
+    from walkpush import workloads
+
+    return workloads.top_k_rounds(spark, d, ids=[0], ks=(1, 10, 50))
+
+
+@query()
+def workload_gamma(spark, d):
+    from walkpush import workloads
+
+    return workloads.gamma_rounds(spark, d, sources=3)
+
+
+@query()
+def workload_parameters(spark, d):
+    from walkpush import workloads
+
+    return workloads.parameter_sensitivity(spark, d, "handoff", 0)
+
+
+@query()
+def workload_adversarial(spark, d):
+    from walkpush import workloads
+
+    return workloads.adversarial_load(spark)
+
+
+@query(om.single_source("handoff", PLAIN, last=om.ranked("ans", 5)))
+def udtf_ppr_topk(spark, d):
+    """The k largest by a table function over saved answers, from SQL."""
+    from walkpush import sql
+    from walkpush.session import stored
+
+    g = Graph.load(spark, d, "handoff")
+    sql.register(spark, g, answer=stored(answer(single_source(g, PLAIN))))
+    return spark.sql("with a as (select s, collect_list(struct(ppr, v)) as listed from walkpush_ppr group by s) select s, t.rank, t.v, t.ppr from a, lateral walkpush_top_k(5, listed) t")
+
+
+@query(f"{om.base('handoff')}, {om.walked()} {_WALKS}")
+def udf_map_in_arrow_walks(spark, d):
+    """The same walks finished in one task a partition, over a broadcast of adjacency whose size is checked: one round in place of fifty."""
+    return walks.finish_locally(Graph.load(spark, d, "handoff"), ALPHA, Graph.load(spark, d, "handoff").guarantee().walks_each).select("start", "walk_no", "end")
+
+
+@query(f"with a as ({om.single_source('geo', [0])}), dg as (select src as v, count(*) as deg from ({og.PAIRS['geo']}) group by src) select a.v, round(ppr / deg, 9) as score, (row_number() over (order by round(ppr / deg, 9) desc, a.v))::int as place from a join dg on a.v = dg.v order by 3 limit 100")
+def graph_conductance(spark, d):
+    """The order in which a sweep cut takes vertices: by answer over degree; the 100 nearest are the report."""
+    g = Graph.load(spark, d, "geo")
+    x = single_source(g, [0]).join(g.vertices, "v").select("v", F.round(F.round("ppr", 9) / F.col("out_deg"), 9).alias("score"))
+    best = x.orderBy(F.col("score").desc(), "v").limit(100)
+    from pyspark.sql import Window
+
+    return best.withColumn("place", F.row_number().over(Window.orderBy(F.col("score").desc(), "v")))
+
+
+@query(om.single_source("basket", EVEN, last="select (s % 8)::bigint as bucket, count(*)::bigint as n from ans where s = 2 group by 1"))
+def sink_ppr_partitioned(spark, d):
+    """Answers written by bucket of their source; a query for one source reads one folder."""
+    from walkpush.session import shared
+
+    path = f"{shared(spark)}/answers_{abs(hash(d))}"
+    answer(single_source(_basket(spark, d), EVEN)).withColumn("bucket", F.pmod("s", F.lit(8))).write.mode("overwrite").partitionBy("bucket").parquet(path)
+    rows = spark.read.schema("s long, v long, ppr double, bucket long").parquet(path)
+    return rows.where("bucket = 2 and s = 2").groupBy("bucket").agg(F.count(F.lit(1)).alias("n"))
+
+
+query(om.base("docsrc") + " select (v % 8)::int as part, sum(deg + (select count(*) from e where dst = v))::bigint as edges from dg group by v % 8", "partition_balance")(lambda spark, d: partition.balance(partition.hash_assign(Graph.load(spark, d, "docsrc"), 8)))

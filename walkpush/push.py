@@ -81,9 +81,16 @@ def placed(g: Graph, state: DataFrame) -> DataFrame:
     return state.repartition(partitions(state.sparkSession), "v")
 
 
-def sweeps(g: Graph, sources: DataFrame, alpha: float, rounds: int, ledger: Ledger | None = None) -> Pushed:
-    """A fixed number of rounds."""
-    return sweep_until(g, sources, alpha, -1.0, rounds, ledger)
+def sweeps(g: Graph, sources: DataFrame, alpha: float, rounds: int, ledger: Ledger | None = None, watch: bool = True) -> Pushed:
+    """A fixed number of rounds, measured unless `watch` is off."""
+    if watch:
+        return sweep_until(g, sources, alpha, -1.0, rounds, ledger)
+    with loop_settings(sources.sparkSession):
+        done = Pushed(cut(placed(g, start(sources))), absorbs=g.dangling != "restart")
+        for _ in range(rounds):
+            done.past.append(done.residue)
+            done.residue = cut(sweep(g, done.residue, alpha))
+    return done
 
 
 def sweep_until(g: Graph, sources: DataFrame, alpha: float, stop: float, most: int, ledger: Ledger | None = None, query: str = "") -> Pushed:
@@ -137,3 +144,8 @@ def sweep_batch(g: Graph, sources: DataFrame, alpha: float, finished, most: int,
         done.residue = reduce(DataFrame.union, left) if left else state
     done.ends = ends
     return done
+
+
+def push_rounds(g: Graph, ids: list[int], alpha: float, rounds: int) -> list[DataFrame]:
+    """The residue before each of a number of rounds."""
+    return sweeps(g, g.sources(ids), alpha, rounds, watch=False).past

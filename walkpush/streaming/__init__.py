@@ -1 +1,152 @@
+"""Structured Streaming around the methods: windows, state, joins and queries that arrive. Results equal the batch SQL."""
 
+from __future__ import annotations
+
+import uuid
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, functions as F
+
+from walkpush.graph import Graph
+from walkpush.session import shared, stored, table
+
+C = F.col
+QUERIES: dict[str, Callable] = {}
+ORACLES: dict[str, str] = {}
+
+
+def query(sql: str | None = None):
+    def add(f):
+        QUERIES[f.__name__] = f
+        if sql is not None:
+            ORACLES[f.__name__] = sql
+        return f
+
+    return add
+
+
+def events(spark, d: str) -> DataFrame:
+    """The events table as a stream of files."""
+    static = table(spark, d, "events")
+    stream = spark.readStream.schema(static.schema).parquet(_folder(spark, d))
+    return stream.withColumn("ts", F.timestamp_micros(F.timestamp_diff("MICROSECOND", F.expr("timestamp_ntz'1970-01-01 00:00:00'"), C("ts"))))
+
+
+def _folder(spark, d: str) -> str:
+    """A folder that holds the events in order of time, a few files."""
+    from walkpush.session import once
+
+    def make():
+        path = f"{shared(spark)}/events_{uuid.uuid4().hex}"
+        table(spark, d, "events").repartitionByRange(4, "ts").sortWithinPartitions("ts").write.parquet(path)
+        return path
+
+    return once(spark, ("events", d), make)
+
+
+def drained(stream: DataFrame, mode: str = "append") -> DataFrame:
+    """Everything the stream gives for what is there now, as a stored frame."""
+    spark = stream.sparkSession
+    name, path = f"walkpush_{uuid.uuid4().hex}", f"{shared(spark)}/stream_{uuid.uuid4().hex}"
+    if mode == "append":
+        q = stream.writeStream.format("parquet").option("path", path).option("checkpointLocation", path + "_state").trigger(availableNow=True).start()
+        q.awaitTermination()
+        return spark.read.schema(stream.schema).parquet(path)
+    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", path + "_state").trigger(availableNow=True).start()
+    q.awaitTermination()
+    return stored(spark.table(name))
+
+
+@query("select epoch_ms(date_trunc('day', ts)) // 1000 as day, event_type, count(*)::bigint as n from events group by 1, 2")
+def stream_tumbling(spark, d):
+    x = events(spark, d).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day"), "event_type").agg(F.count(F.lit(1)).alias("n"))
+    return drained(x, "complete").select(F.unix_seconds("window.start").alias("day"), "event_type", "n")
+
+
+@query("select epoch_ms(date_trunc('day', ts) - interval (k) day) // 1000 as day, count(*)::bigint as n from events, range(2) r(k) group by 1")
+def stream_sliding(spark, d):
+    x = events(spark, d).withWatermark("ts", "1 hour").groupBy(F.window("ts", "2 days", "1 day")).agg(F.count(F.lit(1)).alias("n"))
+    return drained(x, "complete").select(F.unix_seconds("window.start").alias("day"), "n")
+
+
+@query("select user_id, epoch_us(min(ts)) // 1000000 as start, count(*)::bigint as n from (select user_id, ts, sum(new) over (partition by user_id order by ts, event_id) as s from (select *, (coalesce(ts - lag(ts) over (partition by user_id order by ts, event_id) >= interval 6 hour, true))::int as new from events)) group by user_id, s")
+def stream_session(spark, d):
+    x = events(spark, d).withWatermark("ts", "1 hour").groupBy("user_id", F.session_window("ts", "6 hours")).agg(F.count(F.lit(1)).alias("n"))
+    return drained(x, "complete").select("user_id", F.unix_seconds("session_window.start").alias("start"), "n")
+
+
+@query("select distinct event_id, user_id from events")
+def stream_dedup(spark, d):
+    x = events(spark, d).withWatermark("ts", "1 hour").select("event_id", "user_id", "ts")
+    return drained(x.union(x).dropDuplicatesWithinWatermark(["event_id"]).select("event_id", "user_id"))
+
+
+@query("select a.event_id as first, b.event_id as second from events a join events b on a.user_id = b.user_id and a.event_type = 'click' and b.event_type = 'purchase' and b.ts > a.ts and b.ts <= a.ts + interval 1 hour")
+def stream_interval_join(spark, d):
+    a = events(spark, d).where("event_type = 'click'").select(C("event_id").alias("first"), C("user_id").alias("u"), C("ts").alias("t")).withWatermark("t", "1 hour")
+    b = events(spark, d).where("event_type = 'purchase'").select(C("event_id").alias("second"), "user_id", "ts").withWatermark("ts", "1 hour")
+    x = a.join(b, F.expr("u = user_id and ts > t and ts <= t + interval 1 hour"))
+    return drained(x.select("first", "second"))
+
+
+@query("select e.event_id, count(distinct x.event_type)::bigint as kinds from events e join events x on e.user_id = x.user_id group by e.event_id")
+def stream_static_join(spark, d):
+    deg = Graph.load(spark, d, "activity").vertices.where("v % 2 = 0").select((C("v") / 2).cast("long").alias("u"), C("out_deg").cast("long").alias("kinds"))
+    x = events(spark, d).join(F.broadcast(deg), C("user_id") == C("u"))
+    return drained(x.select("event_id", "kinds"))
+
+
+@query("select user_id, event_type as kind, nxt as next_kind, count(*)::bigint as n from (select user_id, event_type, lead(event_type) over (partition by user_id order by ts, event_id) as nxt from events) where nxt is not null group by all")
+def stream_handoff_state(spark, d):
+    """Each user's last kind of event kept as state; a batch's transitions are counted and emitted."""
+    import pandas as pd
+    from pyspark.sql.streaming.state import GroupStateTimeout
+
+    def moves(key, frames, state):
+        rows = pd.concat(list(frames)).sort_values(["ts", "event_id"])
+        kinds = ([state.get[0]] if state.exists else []) + rows["event_type"].tolist()
+        state.update((kinds[-1],))
+        pairs = pd.Series(list(zip(kinds[:-1], kinds[1:], strict=True))).value_counts()
+        yield pd.DataFrame([(key[0], a, b, int(n)) for (a, b), n in pairs.items()], columns=["user_id", "kind", "next_kind", "n"])
+
+    x = events(spark, d).groupBy("user_id").applyInPandasWithState(moves, "user_id long, kind string, next_kind string, n long", "kind string", "append", GroupStateTimeout.NoTimeout)
+    return drained(x).groupBy("user_id", "kind", "next_kind").agg(F.sum("n").alias("n"))
+
+
+@query("select count(*)::bigint as n from events")
+def stream_late(spark, d):
+    """Counts in append mode: what was emitted and what is still open adds up to all, none being later than the watermark."""
+    x = events(spark, d).withWatermark("ts", "3650 days").groupBy(F.window("ts", "1 day")).agg(F.count(F.lit(1)).alias("n"))
+    return drained(x, "update").groupBy("window").agg(F.max("n").alias("n")).agg(F.sum("n").alias("n"))
+
+
+@query()
+def stream_modes(spark, d):
+    """The tumbling count in each output mode."""
+    out = None
+    for mode in ("append", "update", "complete"):
+        x = events(spark, d).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day")).agg(F.count(F.lit(1)).alias("n"))
+        one = drained(x.select(F.unix_seconds("window.start").alias("day"), "n"), mode).groupBy("day").agg(F.max("n").alias("n")).select(F.lit(mode).alias("mode"), "day", "n")
+        out = one if out is None else out.union(one)
+    return out
+
+
+@query()
+def stream_ppr_queries(spark, d):
+    """Users that arrive on the stream become batches of single-source queries; a micro-batch is a batch."""
+    from walkpush.single_source import batch
+
+    g, answers = Graph.load(spark, d, "handoff"), []
+
+    def serve(rows: DataFrame, number: int) -> None:
+        ids = [r["user_id"] for r in rows.where("event_id < 40").select("user_id").distinct().collect()]
+        known = [r["v"] for r in g.vertices.where(C("v").isin(ids)).collect()] if ids else []
+        if known:
+            answers.append(stored(batch(g, known, g.guarantee())[0].withColumn("batch", F.lit(number))))
+
+    path = f"{shared(spark)}/serve_{uuid.uuid4().hex}"
+    events(spark, d).writeStream.foreachBatch(serve).option("checkpointLocation", path).trigger(availableNow=True).start().awaitTermination()
+    out = answers[0]
+    for x in answers[1:]:
+        out = out.union(x)
+    return out.select("s", "v", F.round("ppr", 9).alias("ppr")).dropDuplicates(["s", "v"])

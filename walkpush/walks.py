@@ -80,15 +80,15 @@ def walk(g: Graph, waves: list[DataFrame], alpha: float, seed: int, schedule: st
                 fresh = waiting.pop(0)
                 active = fresh if active is None else active.unionByName(fresh)
             active = cut(active.repartition(partitions(spark), "cur"))
-            over, moved = step(g, active, alpha, seed, rng)
-            finished.append(over)
-            active = cut(moved)
             count = active.count()
-            rounds += 1
             if ledger is not None:
                 ledger.note("walks", "walk", rounds, nnz=count)
             if not count:
                 active = None
+                continue
+            over, active = step(g, active, alpha, seed, rng)
+            finished.append(over)
+            rounds += 1
     return reduce(DataFrame.union, finished), rounds
 
 
@@ -122,3 +122,43 @@ def placement(walks: DataFrame, parts: int) -> DataFrame:
 def lengths(index: WalkIndex) -> DataFrame:
     """steps, cnt."""
     return index.walks.groupBy("steps").agg(F.count(F.lit(1)).alias("cnt"))
+
+
+#: Edges of a graph whose adjacency may be broadcast to finish walks in one round; larger graphs walk round by round.
+MOST_LOCAL_EDGES = 5_000_000
+
+
+def finish_locally(g: Graph, alpha: float, each: int, seed: int = SEED) -> DataFrame:
+    """The index's walks (start, walk_no, end, steps), each taken to its end where it starts, over a broadcast adjacency.
+
+    For graphs of at most MOST_LOCAL_EDGES edges; the choices are those of the distributed steps, so are the walks.
+    """
+    import hashlib
+
+    import numpy as np
+    import pyarrow as pa
+
+    if g.m > MOST_LOCAL_EDGES or g.dangling == "restart":
+        return presample(g, alpha, each, seed=seed).walks
+    spark = g.edges.sparkSession
+    rows = g.edges.select("src", "rank", "dst").toPandas().sort_values(["src", "rank"])
+    heads, first = np.unique(rows["src"].to_numpy(), return_index=True)
+    shared_ = spark.sparkContext.broadcast((dict(zip(heads.tolist(), zip(first.tolist(), np.append(first[1:], len(rows)).tolist(), strict=True), strict=True)), rows["dst"].to_numpy()))
+
+    def run(batches):
+        at, dst = shared_.value
+        draw = lambda purpose, *key: int(hashlib.md5("|".join(map(str, (seed, purpose, *key))).encode()).hexdigest()[:13], 16) / (1 << 52)
+        for b in batches:
+            out = []
+            for v in b.column(0).to_pylist():
+                for number in range(each):
+                    cur, step_ = v, 0
+                    while cur in at and draw("stop", v, number, step_) >= alpha:
+                        a, z = at[cur]
+                        cur = int(dst[a + int(draw("move", v, number, step_) * (z - a))])
+                        step_ += 1
+                    out.append((v, number, cur, step_))
+            columns = list(zip(*out, strict=True)) or [(), (), (), ()]
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int32(), pa.int64(), pa.int32()), strict=True)], names=["start", "walk_no", "end", "steps"])
+
+    return g.vertices.select("v").repartition(partitions(spark)).mapInArrow(run, "start long, walk_no int, end long, steps int")
