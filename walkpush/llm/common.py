@@ -16,6 +16,22 @@ from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 ROWS_A_BATCH = 256
 
 
+_AT_WORK: dict = {}
+
+
+def at_work(key, make: Callable):
+    """What a worker process keeps between tasks: the state of one operator at a time, the last one's goes."""
+    if key not in _AT_WORK:
+        _AT_WORK.clear()
+        _AT_WORK[key] = make()
+    return _AT_WORK[key]
+
+
+def rest() -> None:
+    """Called by operators that keep nothing, so that the one before does not weigh on them."""
+    _AT_WORK.clear()
+
+
 def prepare(spark: SparkSession) -> SparkSession:
     """Ships the package to the executors once a context and keeps Arrow batches short (a runtime setting)."""
     spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", str(ROWS_A_BATCH))
@@ -65,10 +81,10 @@ def raw_texts(column: pa.Array) -> list[bytes | None]:
     return column.cast(pa.binary()).to_pylist()
 
 
-def annotate(docs: DataFrame, keep: list[str], text: str, fields: list[tuple[str, T.DataType]], make: Callable[[], Callable[[list], list[list]]]) -> DataFrame:
+def annotate(docs: DataFrame, keep: list[str], text: str, fields: list[tuple[str, T.DataType]], make: Callable[[], Callable[[list], list[list]]], gather: int = 0) -> DataFrame:
     """The columns `keep` of docs, then `fields`, which the function that `make` gives derives from a batch of raw texts.
 
-    Map-only. Columns travel under positional names, so a column of docs may share a field's name: the field wins.
+    Map-only. Batches of less than `gather` bytes of text are put together first. Columns travel under positional names, so a column of docs may share a field's name: the field wins.
     """
     spark = docs.sparkSession
     sent = docs.select(*[F.col(c).alias(f"k{i}") for i, c in enumerate(keep)], F.col(text).cast("string").alias("t"))
@@ -80,7 +96,7 @@ def annotate(docs: DataFrame, keep: list[str], text: str, fields: list[tuple[str
         from pyspark.sql.pandas.types import to_arrow_schema
 
         f, target = make(), to_arrow_schema(schema)
-        for b in batches:
+        for b in _gathered(batches, gather):
             out = f(raw_texts(b.column(n)))
             columns = [b.column(i).cast(target.field(i).type) for i in range(n)]
             columns += [pa.array(v, type=target.field(n + i).type) for i, v in enumerate(out)]
@@ -94,6 +110,23 @@ def annotate(docs: DataFrame, keep: list[str], text: str, fields: list[tuple[str
     )
 
 
+def _gathered(batches: Iterator[pa.RecordBatch], least: int) -> Iterator[pa.RecordBatch]:
+    """Consecutive batches joined until they hold so many bytes."""
+    held, size = [], 0
+    for b in batches:
+        held.append(b)
+        size += b.nbytes
+        if size >= least:
+            yield _one(held)
+            held, size = [], 0
+    if held:
+        yield _one(held)
+
+
+def _one(batches: list[pa.RecordBatch]) -> pa.RecordBatch:
+    return batches[0] if len(batches) == 1 else pa.Table.from_batches(batches).combine_chunks().to_batches()[0]
+
+
 def where_verdict(docs: DataFrame, text: str, name: str, make: Callable[[], Callable[[list], list[list]]]) -> DataFrame:
     """The rows of docs, all their columns, for which the function's only (boolean) field is true."""
     field = f"__{name}"

@@ -22,13 +22,12 @@ import ahocorasick
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 
-from walkpush.llm.common import annotate, prepare, table, where_verdict
+from walkpush.llm.common import annotate, at_work, prepare, table, where_verdict
 
 WINDOW = 10
 #: Text bytes of the items of one automaton (one broadcast).
 MOST_ITEM_BYTES = 32 << 20
 _KEPT = bytes((b + 32 if 0x41 <= b <= 0x5A else b) if b >= 0x80 or chr(b).isalnum() else 0x20 for b in range(256))
-_AT_WORK: dict[str, "Scanner"] = {}
 
 
 def words_of(text: bytes | None) -> list[bytes]:
@@ -86,10 +85,7 @@ def char_spans(text: str, runs: list[tuple[int, int]]) -> list[tuple[int, int]]:
 def _scanner(shared) -> Scanner:
     """One automaton a worker process and set of items."""
     key, items, window = shared.value
-    if key not in _AT_WORK:
-        _AT_WORK.clear()
-        _AT_WORK[key] = Scanner(items, window)
-    return _AT_WORK[key]
+    return at_work(("scanner", key), lambda: Scanner(items, window))
 
 
 def parts_of(benchmark: DataFrame, window: int = WINDOW, most: int = MOST_ITEM_BYTES) -> list:

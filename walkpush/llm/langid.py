@@ -23,7 +23,7 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 
-from walkpush.llm.common import annotate, crc_mod, prepare, table, where_verdict
+from walkpush.llm.common import annotate, at_work, crc_mod, prepare, table, where_verdict
 
 #: A Poisson bound: documents of a language are drawn at the rate that makes so many of them expected.
 MOST_TRAINING_DOCS = 600
@@ -32,7 +32,7 @@ ROUNDS = 4
 SMOOTHING = 0.02
 #: Longest piece, in characters, that the lattice uses.
 LONGEST = 12
-MOST_CACHED = 1_000_000
+MOST_CACHED = 500_000
 LEAST_SCORE = 0.5
 _LETTER = re.compile(r"[^\W\d_]")
 _WORD = bytes(b if b >= 0x80 or chr(b).isalpha() else 0x20 for b in range(256))
@@ -251,15 +251,9 @@ class Identifier:
         return names, scores
 
 
-_AT_WORK: dict[str, Identifier] = {}
-
-
 def _identifier(shared) -> Identifier:
     key, pieces, names, p = shared.value
-    if key not in _AT_WORK:
-        _AT_WORK.clear()
-        _AT_WORK[key] = Identifier(pieces, names, p)
-    return _AT_WORK[key]
+    return at_work(("identifier", key), lambda: Identifier(pieces, names, p))
 
 
 def _model(docs: DataFrame, path: str | None):

@@ -30,7 +30,7 @@ import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 
-from walkpush.llm.common import _gathered, crc_mod, prepare, table
+from walkpush.llm.common import _gathered, crc_mod, prepare, rest, table
 from walkpush.llm.packing import block_of, dealt as dealt_out, differences, keys, pack, unpack
 
 ORDER = 2
@@ -195,6 +195,7 @@ def scored(docs: DataFrame, training, keep: list[str], order: int = ORDER, prior
     m, part_keys = len(keep), keys(parts, parts)
 
     def send(frame: pa.Table) -> pa.Table:
+        rest()
         block, grams = frame.column("block")[0].as_py(), Grams(frame.column("text").cast(pa.binary()).to_pylist(), order)
         names, c = np.concatenate(grams.names), np.concatenate(grams.counts(frame.column("training").to_numpy()))
         by, edges = dealt_out(names, parts)

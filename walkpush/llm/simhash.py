@@ -25,7 +25,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F, types as T
 
-from walkpush.llm.common import annotate, prepare, settled, table
+from walkpush.llm.common import annotate, prepare, rest, settled, table
 from walkpush.plans.components import components
 
 SHINGLE = 4
@@ -66,7 +66,12 @@ def _signed(x: int) -> int:
 def fingerprints(docs: DataFrame, keep: list[str], text: str = "text") -> DataFrame:
     """`keep` columns and `fp`, the fingerprint as a signed long."""
     prepare(docs.sparkSession)
-    return annotate(docs, keep, text, [("fp", T.LongType())], lambda: lambda texts: [[_signed(fingerprint(t)) for t in texts]])
+    return annotate(docs, keep, text, [("fp", T.LongType())], _marker)
+
+
+def _marker():
+    rest()
+    return lambda texts: [[_signed(fingerprint(t)) for t in texts]]
 
 
 def _syndromes(x: np.ndarray) -> np.ndarray:
@@ -173,6 +178,7 @@ def links(distinct: DataFrame, rows: int) -> DataFrame:
     linked = T.StructType([T.StructField("a", T.LongType()), T.StructField("b", T.LongType())])
 
     def replicate(batches):
+        rest()
         for batch in batches:
             fp = batch.column(0).to_numpy().view(np.uint64)
             for pair in range(len(PAIRS)):
@@ -181,6 +187,7 @@ def links(distinct: DataFrame, rows: int) -> DataFrame:
                     yield pa.RecordBatch.from_arrays([pa.array(key.astype(np.int32)), pa.array(fp[i : i + 512][row].view(np.int64))], names=["key", "fp"])
 
     def compare(batches):
+        rest()
         got = [(b.column(0).to_numpy(), b.column(1).to_numpy()) for b in batches]
         if not got:
             return

@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 
 from walkpush.llm import suffix_sort
-from walkpush.llm.common import prepare, size_of, table
+from walkpush.llm.common import prepare, rest, size_of, table
 from walkpush.llm.packing import block_of, dealt as dealt_out, differences, keys, pack, unpack
 
 LENGTH = 50
@@ -118,6 +118,7 @@ def _rows(key, block, number, blob) -> pa.Table:
 
 
 def _send_anchors(frame: pa.Table, part_keys: list[int]) -> pa.Table:
+    rest()
     _, _, texts = _block(frame)
     h, parts = np.unique(runs_of(texts)[4]), len(part_keys)
     by, edges = dealt_out(h, parts)
