@@ -10,9 +10,9 @@ BLAKE2 digest of its bytes. The store is a folder of
              digests), part and its start within the part;
 * manifest/  Merkle nodes: pages of `PAGE` leaves, a node for each part over its pages, and the root.
 
-Reading joins recipes with chunks, checks each chunk against its name and each recipe against its leaf, and gives the
-documents back. Equal recipes are read once. Payloads shuffle twice, once to be stored and once to be read; nothing is
-collected but a row for each part. Cutting a text needs its ids only, so a writer holds one batch of texts.
+Reading checks each chunk against its name and each recipe against its leaf. `read_documents` gives the documents back
+(payloads shuffle to their documents); `checksums` reads every chunk where it lies and combines checksums.
+Nothing is collected but a row for each part. Cutting a text needs its ids only, so a writer holds one batch of texts.
 
 Cases: a null or empty text is the end id alone; equal doc_ids keep one row each, in input order; a null doc_id comes
 first; an empty table gives an empty store; special tokens in a text are read as the library reads them; other columns
@@ -22,13 +22,16 @@ are not read.
 from __future__ import annotations
 
 import hashlib
+import re
 import zlib
+from functools import cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F, types as T
 
-from walkpush.llm.common import annotate, prepare, shared_dir, table
+from walkpush.llm.common import annotate, at_work, prepare, shared_dir, table
 
 END = 1
 #: A cut where the hash's low bits are zero: 1 in 128 ids.
@@ -36,8 +39,16 @@ CUT_BITS = 7
 LEAST, MOST = 32, 1024
 REACH = 8
 PAGE = 1024
-MOST_CACHED = 700_000
-
+MOST_CACHED = 500_000
+#: Bytes of text encoded at a time, about.
+GATHERED = 4 << 20
+
+#: Letters that lower-case one by one and compose with nothing, then punctuation without the apostrophe.
+_WORD = r"^(?P<core>[A-Za-zÀ-ÖØ-öø-ÿ]+)(?P<tail>[!-&(-/:-@\[-`{-~]*)$"
+_LETTERS = re.compile("[a-zß-öø-ÿ]+")
+#: Byte-level vocabularies write printable bytes as themselves and the others, in order, as characters from 256 on.
+_PRINTED = {*range(33, 127), *range(161, 173), *range(174, 256)}
+_ALPHABET = {b: 256 + i for i, b in enumerate(b for b in range(256) if b not in _PRINTED)}
 _GEAR = None
 
 
@@ -77,15 +88,22 @@ def digest(payload: bytes) -> bytes:
     return hashlib.blake2b(payload, digest_size=16).digest()
 
 
+def _keys(digests: list[bytes]) -> np.ndarray:
+    """The first halves of digests as longs, which joins sort fast; a collision would show as a wrong length or checksum of the whole."""
+    return np.frombuffer(b"".join(digests), "<i8")[::2] if digests else np.zeros(0, np.int64)
+
+
 def leaf(n: int, digests: list[bytes]) -> bytes:
     return hashlib.sha256(n.to_bytes(8, "little") + b"".join(digests)).digest()
 
 
 class Encoder:
-    """Encodes texts word by word through a bounded cache.
+    """Encodes batches of texts piece by piece through a bounded table.
 
     The library's normaliser and splitter work within runs of non-space characters, so a text's ids are those of its
-    words one after the other; new words go to the library in one call.
+    words one after the other. A word of letters with punctuation after it falls into the two in the same way, and the
+    letters may be lower-cased first (these letters have no other composition). Words are split and told apart in
+    Arrow; only pieces not met before go to the library, in one call.
     """
 
     def __init__(self, path: str) -> None:
@@ -95,29 +113,78 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
-        self.met: dict[bytes, bytes] = {}
+        self.merge = self.library.model.tokenize
+        self._forget()
+
+    def _forget(self) -> None:
+        self.met: dict[str, int] = {"": 0}
+        self.flat = np.zeros(1 << 20, np.uint32)
+        self.ends = np.zeros(1 << 16, np.int64)
+
+    def _numbers(self, pieces: pa.Array) -> np.ndarray:
+        """The table's row of each distinct piece."""
+        names, met = pieces.to_pylist(), self.met
+        at = list(map(met.get, names))
+        new = [x for x, k in zip(names, at, strict=True) if k is None]
+        for i in range(0, len(new), 8192):
+            part = new[i : i + 8192]
+            rows = self._ids(part)
+            sizes = np.fromiter(map(len, rows), np.int64, len(rows))
+            first, at = len(met), self.ends[len(met) - 1]
+            while at + sizes.sum() > len(self.flat):
+                self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
+            while first + len(rows) > len(self.ends):
+                self.ends = np.concatenate([self.ends, np.zeros_like(self.ends)])
+            self.ends[first : first + len(rows)] = at + np.cumsum(sizes)
+            self.flat[at : at + sizes.sum()] = np.fromiter((x for r in rows for x in r), np.uint32, int(sizes.sum()))
+            met.update(zip(part, range(first, first + len(rows)), strict=True))
+        if new:
+            at = map(met.__getitem__, names)
+        return np.fromiter(at, np.int64, len(names))
+
+    def _ids(self, pieces: list[str]) -> list[list[int]]:
+        """Ids of new pieces. Plain letters are what the normaliser and splitter leave as they are, so they go straight to the library's merges, in its byte alphabet."""
+        merge, out = self.merge, [None] * len(pieces)
+        others = []
+        for i, x in enumerate(pieces):
+            if x.isascii() and x.isalpha() and x.islower():
+                out[i] = [t.id for t in merge(x)]
+            elif _LETTERS.fullmatch(x):
+                out[i] = [t.id for t in merge(x.encode().decode("latin-1").translate(_ALPHABET))]
+            else:
+                others.append(i)
+        if others:
+            for i, e in zip(others, self.library.encode_batch_fast([pieces[i] for i in others], add_special_tokens=False), strict=True):
+                out[i] = e.ids
+        return out
 
     def __call__(self, texts: list[bytes | None]) -> list[np.ndarray]:
+        if not texts:
+            return []
         if len(self.met) > MOST_CACHED:
-            self.met.clear()
-        met = self.met
-        split = [t.split() if t else [] for t in texts]
-        new = list({w for own in split for w in own if w not in met})
-        for i in range(0, len(new), 4096):
-            part = new[i : i + 4096]
-            for w, e in zip(part, self.library.encode_batch([w.decode() for w in part], add_special_tokens=False), strict=True):
-                met[w] = np.array(e.ids, "<u4").tobytes()
-        end = END.to_bytes(4, "little")
-        return [np.frombuffer(b"".join([met[w] for w in own] + [end]), "<u4") for own in split]
-
-
-_AT_WORK: dict[str, Encoder] = {}
+            self._forget()
+        lists = pc.ascii_split_whitespace(pa.array([t or b"" for t in texts], pa.binary()).cast(pa.string()))
+        per_text = pc.list_value_length(lists).to_numpy()
+        words = lists.flatten().dictionary_encode()
+        kinds = words.dictionary
+        cut = pc.extract_regex(kinds, _WORD)
+        plain = pc.is_null(cut)
+        core = pc.if_else(plain, kinds, pc.utf8_lower(pc.struct_field(cut, "core"))).dictionary_encode()
+        tail = pc.if_else(plain, "", pc.struct_field(cut, "tail")).dictionary_encode()
+        pairs = np.stack([self._numbers(x.dictionary)[x.indices.to_numpy()] for x in (core, tail)], axis=1)
+        rows = pairs[words.indices.to_numpy()].ravel()
+        begin = np.where(rows > 0, self.ends[rows - 1], 0)
+        size = np.where(rows > 0, self.ends[rows] - begin, 0)
+        total = np.cumsum(size)
+        at = np.arange(total[-1] if len(total) else 0) + np.repeat(begin - (total - size), size)
+        ids = self.flat[at]
+        edges = np.concatenate(([0], total))[np.concatenate(([0], 2 * np.cumsum(per_text)))]
+        end = np.array([END], np.uint32)
+        return [np.concatenate((ids[a:b], end)).astype("<u4") for a, b in zip(edges[:-1].tolist(), edges[1:].tolist(), strict=True)]
 
 
 def _encoder(path: str) -> Encoder:
-    if path not in _AT_WORK:
-        _AT_WORK[path] = Encoder(path)
-    return _AT_WORK[path]
+    return at_work(("encoder", path), lambda: Encoder(path))
 
 
 def write_store(docs: DataFrame, path: str | None = None, folder: str | None = None) -> str:
@@ -128,32 +195,44 @@ def write_store(docs: DataFrame, path: str | None = None, folder: str | None = N
     path, folder = path or _tokenizer_assets.path("word_bpe_49k.json"), folder or shared_dir(spark)
     wide = _vocabulary_size(path) > 1 << 16
     kind = "<u4" if wide else "<u2"
-    fields = [("n_tokens", T.LongType()), ("digests", T.ArrayType(T.BinaryType())), ("payloads", T.ArrayType(T.BinaryType()))]
+    fields = [("n_tokens", T.LongType()), ("digests", T.ArrayType(T.BinaryType())), ("names", T.ArrayType(T.BinaryType())), ("payloads", T.ArrayType(T.BinaryType()))]
 
     def make():
         encode = _encoder(path)
 
         def rows(texts):
-            made = []
+            made, seen = [], set()
             for ids in encode(texts):
                 small, ends = ids.astype(kind), cuts(ids)
                 payloads = [small[a:b].tobytes() for a, b in zip([0, *ends], ends, strict=False)]
-                made.append((len(ids), [digest(p) for p in payloads], payloads))
-            return [list(c) for c in zip(*made, strict=True)] if made else [[], [], []]
+                names = [digest(p) for p in payloads]
+                new = {n: p for n, p in zip(names, payloads, strict=True) if n not in seen}  # a batch sends a chunk once
+                seen.update(new)
+                made.append((len(ids), names, list(new), list(new.values())))
+            return [list(c) for c in zip(*made, strict=True)] if made else [[], [], [], []]
 
         return rows
 
-    staged = annotate(docs.select("doc_id", "text"), ["doc_id"], "text", fields, make).withColumn("rid", F.monotonically_increasing_id())
+    staged = annotate(docs.select("doc_id", "text"), ["doc_id"], "text", fields, make, gather=GATHERED).withColumn("rid", F.monotonically_increasing_id())
     staged.write.option("compression", "zstd").parquet(f"{folder}/staged")
     staged = spark.read.parquet(f"{folder}/staged")
-    chunks = staged.select(F.explode(F.arrays_zip("digests", "payloads")).alias("c")).select(F.col("c.digests").alias("digest"), F.col("c.payloads").alias("ids"))
-    chunks.groupBy("digest").agg(F.first("ids").alias("ids")).write.option("compression", "zstd").parquet(f"{folder}/chunks")
+    chunks = staged.select(F.explode(F.arrays_zip("names", "payloads")).alias("c")).select(F.col("c.names").alias("digest"), F.col("c.payloads").alias("ids"))
+    chunks.repartition("digest").mapInArrow(_once, chunks.schema).write.option("compression", "zstd").parquet(f"{folder}/chunks")
     _write_recipes(staged.select("doc_id", "rid", "n_tokens", "digests"), folder)
     _write_manifest(spark, folder)
     _forget(spark, f"{folder}/staged")
     return folder
 
 
+def _once(batches):
+    """The first row of each digest; all rows of a digest are in this task."""
+    seen: set[bytes] = set()
+    for b in batches:
+        names = b.column(0).to_pylist()
+        keep = [n not in seen and not seen.add(n) for n in names]
+        yield b.filter(pa.array(keep, pa.bool_()))
+
+
 def _vocabulary_size(path: str) -> int:
     from tokenizers import Tokenizer
 
@@ -168,7 +247,7 @@ def _forget(spark: SparkSession, path: str) -> None:
 def _write_recipes(rows: DataFrame, folder: str) -> None:
     """Sorted by doc_id, with leaf, part, place and start within the part, and the page's root on its last row."""
     own = rows.schema.fields
-    schema = T.StructType([*own, T.StructField("leaf", T.BinaryType()), T.StructField("part", T.IntegerType()), T.StructField("place", T.LongType()), T.StructField("start_in_part", T.LongType())])
+    schema = T.StructType([*own, T.StructField("leaf", T.BinaryType()), T.StructField("part", T.IntegerType()), T.StructField("place", T.LongType()), T.StructField("start_in_part", T.LongType()), T.StructField("keys", T.ArrayType(T.LongType()))])
 
     def run(batches):
         from pyspark import TaskContext
@@ -178,7 +257,8 @@ def _write_recipes(rows: DataFrame, folder: str) -> None:
             n, names = b.column(2).to_pylist(), b.column(3).to_pylist()
             leaves = [leaf(k, x) for k, x in zip(n, names, strict=True)]
             at = start + np.concatenate(([0], np.cumsum(n)))
-            extra = [pa.array(leaves, pa.binary()), pa.array([part] * len(n), pa.int32()), pa.array(range(place, place + len(n)), pa.int64()), pa.array(at[:-1].astype(np.int64))]
+            heads = pa.ListArray.from_arrays(np.concatenate(([0], np.cumsum([len(x) for x in names]))).astype(np.int32), _keys([x for own_ in names for x in own_]))
+            extra = [pa.array(leaves, pa.binary()), pa.array([part] * len(n), pa.int32()), pa.array(range(place, place + len(n)), pa.int64()), pa.array(at[:-1].astype(np.int64)), heads]
             place, start = place + len(n), int(at[-1])
             yield pa.RecordBatch.from_arrays([*b.columns, *extra], names=[f.name for f in schema.fields])
 
@@ -253,7 +333,7 @@ def read_documents(spark: SparkSession, folder: str, wide: bool = False, ids: bo
 
 
 def _batch(rows: list[tuple], schema: T.StructType) -> pa.RecordBatch:
-    kinds = {"binary": pa.binary(), "bigint": pa.int64()}
+    kinds = {"binary": pa.binary(), "bigint": pa.int64(), "int": pa.int32()}
     return pa.RecordBatch.from_arrays([pa.array(c, kinds[f.dataType.simpleString()]) for c, f in zip(zip(*rows, strict=True), schema.fields, strict=True)], names=[f.name for f in schema.fields])
 
 
@@ -263,10 +343,82 @@ def verify(spark: SparkSession, folder: str) -> bool:
     return now.exceptAll(was).isEmpty() and was.exceptAll(now).isEmpty()
 
 
-def op7_id_store(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from walkpush.llm.common import settled
+def _times(a: int, b: int) -> int:
+    """Product of two polynomials modulo the CRC-32 polynomial (fixed value 0xEDB88320, bits reflected)."""
+    out = 0
+    for bit in range(31, -1, -1):
+        if a >> bit & 1:
+            out ^= b
+        b = (b >> 1) ^ 0xEDB88320 if b & 1 else b >> 1
+    return out
+
+
+@cache
+def _shifts(bit: int) -> np.ndarray:
+    """Tables [4, 256] that multiply a checksum by x to the power 8 * 2^bit: what 2^bit bytes after a text do to its checksum."""
+    power = 1 << 23
+    for _ in range(bit):
+        power = _times(power, power)
+    return np.array([[_times(power, byte << (8 * i)) for byte in range(256)] for i in range(4)], np.uint32)
+
 
-    folder = write_store(table(spark, sf_dir, "documents"))
-    rebuilt = settled(read_documents(spark, folder))
-    rows = read_recipes(spark, folder).select("doc_id", "start", "n_tokens", "leaf")
-    return rows.join(rebuilt.select("leaf", "ids_crc32"), "leaf").select("doc_id", "start", "n_tokens", "ids_crc32")
+def shifted(crc: np.ndarray, after: np.ndarray) -> np.ndarray:
+    """Checksums as they count in a text with so many bytes after their part."""
+    crc, bit = crc.astype(np.uint32), 0
+    while (left := after >> bit).any():
+        use = (left & 1).astype(bool)
+        t, c = _shifts(bit), crc[use]
+        crc[use] = t[0][c & 255] ^ t[1][(c >> 8) & 255] ^ t[2][(c >> 16) & 255] ^ t[3][c >> 24]
+        bit += 1
+    return crc
+
+
+def checksums(spark: SparkSession, folder: str, wide: bool = False) -> DataFrame:
+    """doc_id, start, n_tokens and ids_crc32 of each document; every stored chunk is read and verified once.
+
+    Chunks stay where they are: each gives its length and checksum, and a document's checksum is the sum (exclusive or)
+    of those of its chunks, each shifted by the bytes that follow it, so only small rows shuffle.
+    """
+    kind = "<u4" if wide else "<u2"
+    small = T.StructType([T.StructField("key", T.LongType()), T.StructField("n", T.IntegerType()), T.StructField("crc", T.LongType())])
+
+    def read(batches):
+        for b in batches:
+            names, payloads = b.column(0).to_pylist(), b.column(1).to_pylist()
+            for name, p in zip(names, payloads, strict=True):
+                if digest(p) != name:
+                    raise ValueError(f"chunk {name.hex()} is damaged")
+            sizes = np.fromiter(map(len, payloads), np.int64, len(payloads)) // np.dtype(kind).itemsize
+            ids = np.frombuffer(b"".join(payloads), kind).astype("<u4").tobytes()
+            ends = 4 * np.cumsum(sizes)
+            crc = [zlib.crc32(ids[a:z]) for a, z in zip((ends - 4 * sizes).tolist(), ends.tolist(), strict=True)]
+            yield pa.RecordBatch.from_arrays([pa.array(_keys(names)), pa.array(sizes.astype(np.int32)), pa.array(crc, pa.int64())], names=["key", "n", "crc"])
+
+    chunks = spark.read.parquet(f"{folder}/chunks").select("digest", "ids").mapInArrow(read, small)
+    own = ("doc_id", "rid", "start", "n_tokens")
+    recipes = read_recipes(spark, folder)
+    pieces = recipes.select(*own, F.posexplode("keys").alias("seq", "key")).join(chunks, "key", "left")
+    whole = pieces.groupBy(*own).agg(F.collect_list(F.struct("seq", F.coalesce("n", F.lit(-1)).alias("n"), F.coalesce("crc", F.lit(0)).alias("crc"))).alias("x"))
+    out = T.StructType([recipes.schema["doc_id"], T.StructField("start", T.LongType()), T.StructField("n_tokens", T.LongType()), T.StructField("ids_crc32", T.LongType())])
+
+    def join(batches):
+        for b in batches:
+            lists = b.column(4)
+            count = pc.list_value_length(lists).to_numpy()
+            seq, n, crc = (x.to_numpy().astype(np.int64) for x in lists.flatten().flatten())
+            doc = np.repeat(np.arange(len(count)), count)
+            by = np.lexsort((seq, doc))
+            n, crc = n[by], crc[by]
+            total = np.bincount(doc, n, len(count)).astype(np.int64)
+            if (n < 0).any() or (total != b.column(3).to_numpy()).any():
+                raise ValueError("a recipe does not verify: a chunk is missing or another's")
+            ends = np.cumsum(n)
+            after = np.repeat(ends[np.cumsum(count) - 1], count) - ends
+            sums = np.bitwise_xor.reduceat(shifted(crc, 4 * after), np.cumsum(count) - count) if len(crc) else np.zeros(0, np.uint32)
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), b.column(3), pa.array(sums.astype(np.int64))], names=["doc_id", "start", "n_tokens", "ids_crc32"])
+
+    return whole.mapInArrow(join, out)
+
+
+def op7_id_store(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return checksums(spark, write_store(table(spark, sf_dir, "documents")))
