@@ -156,7 +156,7 @@ def two_cycle(spark: SparkSession, n: int) -> DataFrame:
 def pendant(spark: SparkSession, n: int) -> DataFrame:
     """A complete undirected graph on 1, 3 ... n, and 2 hanging on 1."""
     ids = spark.range(1, n + 1).where("id <> 2")
-    others = F.explode(F.sequence(F.lit(1), F.lit(n))).cast("long").alias("dst")
+    others = F.explode(F.sequence(F.lit(1).cast("long"), F.lit(n).cast("long"))).alias("dst")
     return both_ways(ids.select(C("id").alias("src"), others).where("src < dst and dst <> 2").union(spark.sql("select 1L, 2L")))
 
 
