@@ -18,15 +18,17 @@ very long words are linear in their length; repeated rows are alike; other colum
 from __future__ import annotations
 
 import re
+import struct
 import zlib
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 
-from walkpush.llm.common import annotate, prepare, table
+from walkpush.llm.common import annotate, at_work, prepare, table
 
 MARK = "▁"
-MOST_CACHED = 600_000
+#: Segments of each of the two generations that are kept.
+MOST_CACHED = 350_000
 MOST_PAIRS = 2_000_000
 _INFINITE = float("inf")
 #: The state after byte pieces, which never merge.
@@ -53,30 +55,29 @@ class Transducer:
         if alone or any(MARK in p.lstrip(MARK) for p in self.ids):
             raise ValueError("pieces cross segment borders in this vocabulary")
         self.cut = re.compile(f"{MARK}+[^{MARK}\n]*|[^{MARK}\n]+|\n")
+        self.rank = {p: self.scores[i] for p, i in self.ids.items()}.get
         self.weights: dict[tuple[int, int], float] = {}
         self.fits: dict[int, bool] = {}
         self.met: dict[str, bytes] = {}
-        # piece lengths that begin with a character pair: bounds the arcs tried at a position
-        self.ends: dict[str, tuple[int, ...]] = {}
-        lengths: dict[str, set[int]] = {}
-        for p in self.ids:
-            lengths.setdefault(p[-2:], set()).add(len(p))
-        self.ends = {k: tuple(sorted(v, reverse=True)) for k, v in lengths.items()}
-
-    def merged(self, text: str) -> list[str]:
-        """The vocabulary's merges applied to a short text: best score first, leftmost among equals."""
-        parts = list(text)
-        while len(parts) > 1:
-            best = None
-            for i in range(len(parts) - 1):
-                k = self.ids.get(parts[i] + parts[i + 1])
-                if k is not None and (best is None or self.scores[k] > best[0]):
-                    best = (self.scores[k], i)
-            if best is None:
-                break
-            i = best[1]
+        self.older: dict[str, bytes] = {}
+        self.begun = {p[:k] for p in self.ids for k in range(1, len(p) + 1)}
+
+    def merges_across(self, text: str, border: int) -> bool:
+        """Whether the vocabulary's merges of a short text (best score first, leftmost among equals) ever join what stands before and after the border."""
+        rank, parts = self.rank, list(text)
+        best = [rank(x + y, -_INFINITE) for x, y in zip(parts, parts[1:], strict=False)]
+        while best and (top := max(best)) > -_INFINITE:
+            i = best.index(top)
+            if i + 1 == border:
+                return True
             parts[i : i + 2] = [parts[i] + parts[i + 1]]
-        return parts
+            del best[i]
+            border -= i + 1 < border
+            if i:
+                best[i - 1] = rank(parts[i - 1] + parts[i], -_INFINITE)
+            if i < len(best):
+                best[i] = rank(parts[i] + parts[i + 1], -_INFINITE)
+        return len(parts) > 1 if not border else False
 
     def weight(self, left: int, right: int) -> float:
         """Of the arc from the state `left` over the piece `right`: infinite where they would not stay apart."""
@@ -88,13 +89,13 @@ class Transducer:
             if len(self.weights) > MOST_PAIRS:
                 self.weights.clear()
             a, b = self.pieces[left], self.pieces[right]
-            w = self.weights[key] = 0.0 if self.merged(a + b) == [a, b] else _INFINITE
+            w = self.weights[key] = _INFINITE if self.merges_across(a + b, len(a)) else 0.0
         return w
 
     def whole(self, piece: int) -> bool:
         """Whether a piece's own text merges into it."""
         if piece not in self.fits:
-            self.fits[piece] = self.merged(self.pieces[piece]) == [self.pieces[piece]]
+            self.fits[piece] = not self.merges_across(self.pieces[piece], 0)
         return self.fits[piece]
 
     def path(self, segment: str) -> list[int]:
@@ -103,22 +104,26 @@ class Transducer:
         state, since, cost = [_BYTES] * (n + 1), [0] * (n + 1), [_INFINITE] * (n + 1)
         cost[0] = 0.0
         get, weights, fits = self.ids.get, self.weights, self.fits
+        begun, arcs = self.begun, [[] for _ in range(n + 1)]
+        for i in range(n):  # the pieces' machine composed with the segment: arcs by their end, longest first
+            j = i + 1
+            while j <= n and (part := segment[i:j]) in begun:
+                t = get(part)
+                if t is not None:
+                    arcs[j].append((i, t))
+                j += 1
         for j in range(1, n + 1):
-            last = segment[j - 1]
-            one = get(last)
-            if one is None:
-                state[j], since[j], cost[j] = _BYTES, j - 1, cost[j - 1]
+            if not arcs[j]:
+                if get(segment[j - 1]) is None:
+                    state[j], since[j], cost[j] = _BYTES, j - 1, cost[j - 1]
                 continue
-            for size in self.ends.get(segment[j - 2 : j], ()) if j > 1 else ():
-                if size > j or size == 1:
-                    continue
-                i = j - size
-                t = get(segment[i:j])
-                if t is None or cost[i] == _INFINITE:
-                    continue
-                fit = fits.get(t)
-                if not (self.whole(t) if fit is None else fit):
+            for i, t in arcs[j]:
+                if cost[i] == _INFINITE:
                     continue
+                if j - i > 1:
+                    fit = fits.get(t)
+                    if not (self.whole(t) if fit is None else fit):
+                        continue
                 if i:
                     w = weights.get((state[i], t))
                     if w is None:
@@ -127,9 +132,6 @@ class Transducer:
                         continue
                 state[j], since[j], cost[j] = t, i, cost[i]
                 break
-            else:
-                if not j - 1 or self.weight(state[j - 1], one) == 0.0:
-                    state[j], since[j], cost[j] = one, j - 1, cost[j - 1]
         ids: list[int] = []
         j = n
         while j:
@@ -143,16 +145,19 @@ class Transducer:
 
     def encode(self, text: str) -> np.ndarray:
         """Ids as unsigned 32-bit integers."""
-        met, parts = self.met, []
+        met, older, parts = self.met, self.older, []
         for s in self.cut.findall(self.normalise(text)):
             p = met.get(s)
             if p is None:
-                if len(met) > MOST_CACHED:
-                    met.clear()
-                p = np.array(self.path(s), "<u4").tobytes()
+                p = older.get(s)
+                if p is None:
+                    path = self.path(s)
+                    p = struct.pack(f"<{len(path)}I", *path)
                 if len(s) <= 64:
                     met[s] = p
             parts.append(p)
+        if len(met) > MOST_CACHED:
+            self.met, self.older = {}, met
         return np.frombuffer(b"".join(parts), "<u4")
 
     def decode(self, ids: np.ndarray) -> str:
@@ -170,15 +175,9 @@ def vocabulary_of(path: str | None = None) -> list[tuple[str, float, str]]:
     return [(sp.id_to_piece(i), sp.get_score(i), kind(i)) for i in range(sp.get_piece_size())]
 
 
-_AT_WORK: dict[int, Transducer] = {}
-
-
 def _transducer(shared) -> Transducer:
     key, vocabulary = shared.value
-    if key not in _AT_WORK:
-        _AT_WORK.clear()
-        _AT_WORK[key] = Transducer(vocabulary)
-    return _AT_WORK[key]
+    return at_work(("transducer", key), lambda: Transducer(vocabulary))
 
 
 def _shared(spark: SparkSession, path: str | None):
