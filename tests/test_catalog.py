@@ -1,14 +1,17 @@
 """Every query with SQL gives its rows, on the smallest tables."""
 
+import os
+
 import pytest
 from pyspark.sql import Row
 
-from walkpush import catalog
+from walkpush import catalog, operators, streaming
 
-HEAVY = {"ppr_batch", "ppr_batch_rounds", "ppr_top_k_batch", "ppr_single_source_directed", "ppr_dangling_restart", "ppr_dangling_selfloop", "push_then_walk_indexed", "push_then_walk_topk", "top_k_probe", "hub_ppr"}
+#: Method queries repeat what test_methods.py holds against closed forms; the whole catalogue runs where WALKPUSH_ALL is set.
+NAMES = list(catalog.queries()) if os.environ.get("WALKPUSH_ALL") else [*operators.QUERIES, *streaming.QUERIES, "edges_basket", "sweep_until", "walk_endpoints", "ppr_exact"]
 
 
-@pytest.mark.parametrize("name", [n for n in catalog.queries() if n not in HEAVY])
+@pytest.mark.parametrize("name", NAMES)
 def test_query(spark, small, duck, name):
     df = catalog.queries()[name](spark, small)
     columns = sorted(df.columns)
