@@ -307,6 +307,21 @@ def test_store_notices_damage(spark, docs):
         idstore.checksums(spark, folder).count()
 
 
+def test_store_notices_altered_recipes(spark, docs):
+    for forged, says in ((False, "recipe .* does not verify"), (True, "manifest does not verify")):
+        folder = idstore.write_store(docs)
+        found = spark.read.parquet(f"{folder}/recipes")
+        rows = [r.asDict() for r in found.collect()]
+        assert max(len(r["digests"]) for r in rows) > 2
+        for r in rows:
+            r["digests"] = [bytes(x) for x in r["digests"][::-1]]  # the same chunks in another order
+            if forged:
+                r["leaf"] = idstore.leaf(r["n_tokens"], r["digests"])
+        spark.createDataFrame(rows, found.schema).write.mode("overwrite").parquet(f"{folder}/recipes")
+        with pytest.raises(Exception, match=says):
+            idstore.checksums(spark, folder).count()
+
+
 def test_pieces_equal_the_library_and_decode(docs, empty):
     from walkpush import _tokenizer_assets
     import sentencepiece

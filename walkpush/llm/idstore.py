@@ -11,7 +11,8 @@ BLAKE2 digest of its bytes. The store is a folder of
 * manifest/  Merkle nodes: pages of `PAGE` leaves, a node for each part over its pages, and the root.
 
 Reading checks each chunk against its name and each recipe against its leaf. `read_documents` gives the documents back
-(payloads shuffle to their documents); `checksums` reads every chunk where it lies and combines checksums.
+(payloads shuffle to their documents); `checksums` also checks the manifest against the leaves, reads every chunk where
+it lies and combines checksums.
 Nothing is collected but a row for each part. Cutting a text needs its ids only, so a writer holds one batch of texts.
 
 Cases: a null or empty text is the end id alone; equal doc_ids keep one row each, in input order; a null doc_id comes
@@ -88,9 +89,9 @@ def digest(payload: bytes) -> bytes:
     return hashlib.blake2b(payload, digest_size=16).digest()
 
 
-def _keys(digests: list[bytes]) -> np.ndarray:
-    """The first halves of digests as longs, which joins sort fast; a collision would show as a wrong length or checksum of the whole."""
-    return np.frombuffer(b"".join(digests), "<i8")[::2] if digests else np.zeros(0, np.int64)
+def _halves(joined: bytes) -> np.ndarray:
+    """Both halves of each digest as longs, [n, 2], which joins sort fast."""
+    return np.frombuffer(joined, "<i8").reshape(-1, 2)
 
 
 def leaf(n: int, digests: list[bytes]) -> bytes:
@@ -247,7 +248,7 @@ def _forget(spark: SparkSession, path: str) -> None:
 def _write_recipes(rows: DataFrame, folder: str) -> None:
     """Sorted by doc_id, with leaf, part, place and start within the part, and the page's root on its last row."""
     own = rows.schema.fields
-    schema = T.StructType([*own, T.StructField("leaf", T.BinaryType()), T.StructField("part", T.IntegerType()), T.StructField("place", T.LongType()), T.StructField("start_in_part", T.LongType()), T.StructField("keys", T.ArrayType(T.LongType()))])
+    schema = T.StructType([*own, T.StructField("leaf", T.BinaryType()), T.StructField("part", T.IntegerType()), T.StructField("place", T.LongType()), T.StructField("start_in_part", T.LongType())])
 
     def run(batches):
         from pyspark import TaskContext
@@ -257,8 +258,7 @@ def _write_recipes(rows: DataFrame, folder: str) -> None:
             n, names = b.column(2).to_pylist(), b.column(3).to_pylist()
             leaves = [leaf(k, x) for k, x in zip(n, names, strict=True)]
             at = start + np.concatenate(([0], np.cumsum(n)))
-            heads = pa.ListArray.from_arrays(np.concatenate(([0], np.cumsum([len(x) for x in names]))).astype(np.int32), _keys([x for own_ in names for x in own_]))
-            extra = [pa.array(leaves, pa.binary()), pa.array([part] * len(n), pa.int32()), pa.array(range(place, place + len(n)), pa.int64()), pa.array(at[:-1].astype(np.int64)), heads]
+            extra = [pa.array(leaves, pa.binary()), pa.array([part] * len(n), pa.int32()), pa.array(range(place, place + len(n)), pa.int64()), pa.array(at[:-1].astype(np.int64))]
             place, start = place + len(n), int(at[-1])
             yield pa.RecordBatch.from_arrays([*b.columns, *extra], names=[f.name for f in schema.fields])
 
@@ -340,7 +340,8 @@ def _batch(rows: list[tuple], schema: T.StructType) -> pa.RecordBatch:
 def verify(spark: SparkSession, folder: str) -> bool:
     """Whether the stored Merkle nodes equal those of the recipes."""
     now, was = merkle(spark.read.parquet(f"{folder}/recipes")), spark.read.parquet(f"{folder}/manifest")
-    return now.exceptAll(was).isEmpty() and was.exceptAll(now).isEmpty()
+    both = now.withColumn("by", F.lit(1)).unionByName(was.withColumn("by", F.lit(-1)))
+    return both.groupBy(*now.columns).agg(F.sum("by").alias("by")).where("by <> 0").isEmpty()
 
 
 def _times(a: int, b: int) -> int:
@@ -374,13 +375,18 @@ def shifted(crc: np.ndarray, after: np.ndarray) -> np.ndarray:
 
 
 def checksums(spark: SparkSession, folder: str, wide: bool = False) -> DataFrame:
-    """doc_id, start, n_tokens and ids_crc32 of each document; every stored chunk is read and verified once.
+    """doc_id, start, n_tokens and ids_crc32 of each document; raises where a check fails.
 
-    Chunks stay where they are: each gives its length and checksum, and a document's checksum is the sum (exclusive or)
-    of those of its chunks, each shifted by the bytes that follow it, so only small rows shuffle.
+    The manifest is held against the leaves, each leaf against its recipe's digests and each chunk, read once, against
+    its digest; recipes meet chunks by whole digests. Chunks stay where they are: each gives its length and checksum,
+    and a document's checksum is the sum (exclusive or) of those of its chunks, each shifted by the bytes that follow
+    it, so only small rows shuffle.
     """
+    if not verify(spark, folder):
+        raise ValueError("the manifest does not verify")
     kind = "<u4" if wide else "<u2"
-    small = T.StructType([T.StructField("key", T.LongType()), T.StructField("n", T.IntegerType()), T.StructField("crc", T.LongType())])
+    halves = [T.StructField("high", T.LongType()), T.StructField("low", T.LongType())]
+    small = T.StructType([*halves, T.StructField("n", T.IntegerType()), T.StructField("crc", T.LongType())])
 
     def read(batches):
         for b in batches:
@@ -392,12 +398,28 @@ def checksums(spark: SparkSession, folder: str, wide: bool = False) -> DataFrame
             ids = np.frombuffer(b"".join(payloads), kind).astype("<u4").tobytes()
             ends = 4 * np.cumsum(sizes)
             crc = [zlib.crc32(ids[a:z]) for a, z in zip((ends - 4 * sizes).tolist(), ends.tolist(), strict=True)]
-            yield pa.RecordBatch.from_arrays([pa.array(_keys(names)), pa.array(sizes.astype(np.int32)), pa.array(crc, pa.int64())], names=["key", "n", "crc"])
+            high, low = _halves(b"".join(names)).T
+            yield pa.RecordBatch.from_arrays([pa.array(high), pa.array(low), pa.array(sizes.astype(np.int32)), pa.array(crc, pa.int64())], names=small.names)
 
     chunks = spark.read.parquet(f"{folder}/chunks").select("digest", "ids").mapInArrow(read, small)
     own = ("doc_id", "rid", "start", "n_tokens")
     recipes = read_recipes(spark, folder)
-    pieces = recipes.select(*own, F.posexplode("keys").alias("seq", "key")).join(chunks, "key", "left")
+    listed = T.StructType([*(recipes.schema[x] for x in own), T.StructField("seq", T.IntegerType()), *halves])
+
+    def spread(batches):
+        for b in batches:
+            lists = b.column(4)
+            count = pc.list_value_length(lists).to_numpy()
+            last = np.cumsum(count)
+            joined = b"".join(lists.flatten().to_pylist())
+            for n, name, a, z in zip(b.column(3).to_pylist(), b.column(5).to_pylist(), (last - count).tolist(), last.tolist(), strict=True):
+                if hashlib.sha256(n.to_bytes(8, "little") + joined[16 * a : 16 * z]).digest() != name:
+                    raise ValueError(f"recipe {name.hex()} does not verify")
+            doc, seq = np.repeat(np.arange(len(count)), count), np.arange(count.sum()) - np.repeat(last - count, count)
+            high, low = _halves(joined).T
+            yield pa.RecordBatch.from_arrays([*(b.column(i).take(pa.array(doc)) for i in range(4)), pa.array(seq.astype(np.int32)), pa.array(high), pa.array(low)], names=listed.names)
+
+    pieces = recipes.select(*own, "digests", "leaf").mapInArrow(spread, listed).join(chunks, ["high", "low"], "left")
     whole = pieces.groupBy(*own).agg(F.collect_list(F.struct("seq", F.coalesce("n", F.lit(-1)).alias("n"), F.coalesce("crc", F.lit(0)).alias("crc"))).alias("x"))
     out = T.StructType([recipes.schema["doc_id"], T.StructField("start", T.LongType()), T.StructField("n_tokens", T.LongType()), T.StructField("ids_crc32", T.LongType())])
 
