@@ -41,6 +41,14 @@ def json_lines_roundtrip(spark, d):
     return spark.read.schema(rows.schema).json(path).select("o_custkey", "o_orderkey", "price")
 
 
+@query("select o_custkey, o_orderkey, round(o_totalprice, 2) as price from orders")
+def json_lines_roundtrip_all(spark, d):
+    path = f"{shared(spark)}/json_lines_all_{abs(hash(d))}"
+    rows = table(spark, d, "orders").select("o_custkey", "o_orderkey", F.round("o_totalprice", 2).alias("price"))
+    rows.write.mode("overwrite").json(path)
+    return spark.read.schema(rows.schema).json(path).select("o_custkey", "o_orderkey", "price")
+
+
 @query(f"select src % 8 as bucket, count(*)::bigint as n from ({og.PAIRS['basket']}) group by src % 8")
 def sink_edges_partitioned(spark, d):
     """Edges in folders by bucket of their source; a filter on the bucket reads its folder only."""
@@ -143,11 +151,20 @@ def fn_adj_explode(spark, d):
 
 @query("select a.vec_id, round(list_cosine_similarity(a.embedding::double[], b.embedding::double[]), 6) as cosine from embeddings a, embeddings b where a.vec_id < 50 and b.vec_id = 0")
 def fn_cosine(spark, d):
+    return _cosines(spark, d).where("vec_id < 50")
+
+
+@query("select a.vec_id, round(list_cosine_similarity(a.embedding::double[], b.embedding::double[]), 6) as cosine from embeddings a, embeddings b where b.vec_id = 0")
+def fn_cosine_all(spark, d):
+    return _cosines(spark, d)
+
+
+def _cosines(spark, d):
     v = table(spark, d, "embeddings").select("vec_id", C("embedding").cast("array<double>").alias("e"))
     zero = v.where("vec_id = 0").select(C("e").alias("z"))
     add = lambda a, x: a + x
     dot = lambda x, y: F.aggregate(F.zip_with(x, y, lambda a, b: a * b), F.lit(0.0), add)
-    x = v.where("vec_id < 50").crossJoin(F.broadcast(zero))
+    x = v.crossJoin(F.broadcast(zero))
     return x.select("vec_id", F.round(dot("e", "z") / F.sqrt(dot("e", "e") * dot("z", "z")), 6).alias("cosine"))
 
 
@@ -212,6 +229,15 @@ def udaf_weighted_l1(spark, d):
 @query(f"select src::bigint as v, dst::bigint as neighbour from ({og.edges('handoff')}) where src < 5")
 def udtf_neighbors(spark, d):
     """Neighbours by a table function over saved lists, joined laterally."""
+    return _neighbors(spark, Graph.load(spark, d, "handoff").edges.where("src < 5"), "walkpush_adjacency")
+
+
+@query(f"select src::bigint as v, dst::bigint as neighbour from ({og.edges('handoff')})")
+def udtf_neighbors_all(spark, d):
+    return _neighbors(spark, Graph.load(spark, d, "handoff").edges, "walkpush_adjacency_all")
+
+
+def _neighbors(spark, edges, view):
     from pyspark.sql.functions import udtf
 
     @udtf(returnType="neighbour: bigint")
@@ -221,9 +247,8 @@ def udtf_neighbors(spark, d):
                 yield (x,)
 
     spark.udtf.register("walkpush_neighbours", Neighbours)
-    e = Graph.load(spark, d, "handoff").edges
-    e.where("src < 5").groupBy(C("src").alias("v")).agg(F.collect_list("dst").alias("listed")).createOrReplaceTempView("walkpush_adjacency")
-    return spark.sql("select v, neighbour from walkpush_adjacency, lateral walkpush_neighbours(listed)")
+    edges.groupBy(C("src").alias("v")).agg(F.collect_list("dst").alias("listed")).createOrReplaceTempView(view)
+    return spark.sql(f"select v, neighbour from {view}, lateral walkpush_neighbours(listed)")
 
 
 @query("select n_nationkey, ceil((2 * 0.5 / 3 + 2) * ln(2 * (n_nationkey + 2)) / 0.25 * (n_nationkey + 2))::bigint as walks from nation")

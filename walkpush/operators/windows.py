@@ -8,7 +8,7 @@ from walkpush.functions import seconds
 from walkpush.graph import Graph
 from walkpush.operators.registry import query
 from walkpush.plans import oracle_graphs as og
-from walkpush.session import table
+from walkpush.session import stored, table
 
 C = F.col
 
@@ -30,6 +30,19 @@ def win_ntile_batches(spark, d):
     return table(spark, d, "customer").where("c_custkey < 200").select("c_custkey", F.ntile(5).over(Window.orderBy("c_custkey")).alias("batch"))
 
 
+@query("select c_custkey, (ntile(5) over (order by c_custkey))::int as batch from customer")
+def win_ntile_batches_all(spark, d):
+    """All customers in five batches: places are counted in ranges of ids, and only a row a range goes through one window."""
+    rows = stored(table(spark, d, "customer").select("c_custkey").repartitionByRange("c_custkey").withColumn("range", F.spark_partition_id()))
+    sizes = rows.groupBy("range").agg(F.count(F.lit(1)).alias("size"))
+    before = sizes.select("range", (F.sum("size").over(Window.orderBy("range")) - C("size")).alias("before"), F.sum("size").over(Window.partitionBy()).alias("n"))
+    at = F.row_number().over(Window.partitionBy("range").orderBy("c_custkey")) - 1 + C("before")
+    x = rows.join(F.broadcast(before), "range").select("c_custkey", "n", at.alias("at"))
+    more, least = C("n") % 5, F.floor(C("n") / 5)  # the first n % 5 batches have a row more
+    batch = F.when(C("at") < more * (least + 1), F.floor(C("at") / (least + 1))).otherwise(more + F.floor((C("at") - more * (least + 1)) / least))
+    return x.select("c_custkey", (batch + 1).cast("int").alias("batch"))
+
+
 @query("select event_id, lead(event_id) over (partition by user_id order by ts, event_id) as next_id from events")
 def win_lead_handoff(spark, d):
     return table(spark, d, "events").select("event_id", F.lead("event_id").over(Window.partitionBy("user_id").orderBy("ts", "event_id")).alias("next_id"))

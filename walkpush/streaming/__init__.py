@@ -131,22 +131,35 @@ def stream_modes(spark, d):
     return out
 
 
+#: Sources that are served at once; a larger micro-batch is served in several parts.
+MOST_AT_ONCE = 50
+
+
 @query()
 def stream_ppr_queries(spark, d):
-    """Users that arrive on the stream become batches of single-source queries; a micro-batch is a batch."""
+    """Every user that arrives on the stream becomes a single-source query; a micro-batch is a batch, gamma its size.
+
+    A user is answered when it first arrives. The driver holds the ids that have arrived. A user no event of another
+    follows or precedes has no vertex: its walks stay where they are.
+    """
     from walkpush.single_source import batch
 
-    g, answers = Graph.load(spark, d, "handoff"), []
+    g, answers, served = Graph.load(spark, d, "handoff"), [], set()
 
     def serve(rows: DataFrame, number: int) -> None:
-        ids = [r["user_id"] for r in rows.where("event_id < 40").select("user_id").distinct().collect()]
-        known = [r["v"] for r in g.vertices.where(C("v").isin(ids)).collect()] if ids else []
-        if known:
-            answers.append(stored(batch(g, known, g.guarantee())[0].withColumn("batch", F.lit(number))))
+        users = rows.select("user_id").distinct().join(g.vertices.select("v"), C("user_id") == C("v"), "left")
+        found = {r["user_id"]: r["v"] is not None for r in users.collect() if r["user_id"] not in served}
+        served.update(found)
+        known, alone = sorted(s for s, x in found.items() if x), sorted(s for s, x in found.items() if not x)
+        for i in range(0, len(known), MOST_AT_ONCE):
+            part = known[i : i + MOST_AT_ONCE]
+            answers.append(stored(batch(g, part, g.guarantee(gamma=len(part)))[0]))
+        if alone:
+            answers.append(spark.createDataFrame([(s, s, 1.0) for s in alone], "s long, v long, ppr double"))
 
     path = f"{shared(spark)}/serve_{uuid.uuid4().hex}"
     events(spark, d).writeStream.foreachBatch(serve).option("checkpointLocation", path).trigger(availableNow=True).start().awaitTermination()
     out = answers[0]
     for x in answers[1:]:
         out = out.union(x)
-    return out.select("s", "v", F.round("ppr", 9).alias("ppr")).dropDuplicates(["s", "v"])
+    return out.select("s", "v", F.round("ppr", 9).alias("ppr"))
