@@ -1,11 +1,12 @@
 """Queries do the whole job: inputs on which a shortened one would differ."""
 
+import itertools
 from datetime import datetime, timedelta
 
 from pyspark.sql import functions as F
 
 from walkpush import streaming
-from walkpush.operators import windows
+from walkpush.operators import joins, windows
 
 
 def test_every_user_of_the_stream_is_served(spark, tmp_path):
@@ -22,3 +23,11 @@ def test_batches_of_all_customers(spark, tmp_path):
         spark.range(n).select((F.col("id") * 3).alias("c_custkey")).write.parquet(f"{tmp_path}/{n}/customer.parquet")
         got = [r["batch"] for r in windows.win_ntile_batches_all(spark, f"{tmp_path}/{n}").orderBy("c_custkey").collect()]
         assert got == sorted(i % 5 + 1 for i in range(n))
+
+
+def test_copurchases_equal_brute_force(spark):
+    held = {c: {p for p in range(12) if p == 0 or (c * 5 + p * 3) % 4 == 0} for c in range(25)}
+    pairs = spark.createDataFrame([(c, p) for c, own in held.items() for p in own], "c long, p long")
+    want = {(a, b, len(held[a] & held[b])) for a, b in itertools.combinations(held, 2) if len(held[a] & held[b]) >= 3}
+    for block in (3, 1000):
+        assert {tuple(r) for r in joins.copurchases(pairs, 3, block).collect()} == want

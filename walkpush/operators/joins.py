@@ -85,6 +85,31 @@ def join_self_twohop(spark, d):
     return a.join(b, "dst").where("a < b").groupBy("a", "b").agg(F.count(F.lit(1)).alias("shared")).where("shared >= 3")
 
 
+#: Customers of a part that meet those of another block in one group of the join.
+BLOCK = 1000
+
+
+def copurchases(pairs, least, block=BLOCK):
+    """(a, b, shared): customers a < b and the parts that both have in pairs (c, p), where `least` or more.
+
+    A part with more than `block` customers deals them to blocks by hash, and each pair of blocks is a join key of its
+    own, so a pair of customers meets once for each part and no key has more than about block * block pairs.
+    """
+    hubs = pairs.groupBy("p").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("blocks")).where("blocks > 1")
+    x = pairs.join(hubs, "p", "left").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
+    x = x.withColumn("own", F.pmod(F.xxhash64("c"), C("blocks")).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), C("blocks") - 1)))
+    a = x.select("p", C("c").alias("a"), C("own").alias("i"), C("other").alias("j"))
+    b = x.select("p", C("c").alias("b"), C("other").alias("i"), C("own").alias("j"))
+    return a.join(b, ["p", "i", "j"]).where("a < b").groupBy("a", "b").agg(F.count(F.lit(1)).alias("shared")).where(C("shared") >= least)
+
+
+@query("with cp as (select distinct o_custkey as c, l_partkey as p from orders join lineitem on o_orderkey = l_orderkey) select a.c as a, b.c as b, count(*)::bigint as shared from cp a join cp b on a.p = b.p and a.c < b.c group by a.c, b.c having count(*) >= 3")
+def join_self_copurchase(spark, d):
+    """Pairs of customers that bought at least 3 parts in common."""
+    o, x = table(spark, d, "orders").select("o_orderkey", C("o_custkey").alias("c")), table(spark, d, "lineitem").select("l_orderkey", C("l_partkey").alias("p"))
+    return copurchases(o.join(x, C("o_orderkey") == C("l_orderkey")).select("c", "p").distinct(), 3)
+
+
 @query("select a.c_nationkey as nation, count(*)::bigint as pairs from customer a join customer b on a.c_nationkey = b.c_nationkey and a.c_custkey < b.c_custkey and abs(a.c_acctbal - b.c_acctbal) <= 1.0 group by a.c_nationkey")
 def join_theta_band(spark, d):
     """Customers of a nation whose balances are within 1: bands of width 1 make it an equi-join of neighbouring bands."""
