@@ -1,11 +1,13 @@
 """Queries do the whole job: inputs on which a shortened one would differ."""
 
 import itertools
+import random
 from datetime import datetime, timedelta
 
 from pyspark.sql import functions as F
 
-from walkpush import streaming
+from walkpush import partition, streaming
+from walkpush.graph import Graph
 from walkpush.operators import joins, windows
 
 
@@ -31,3 +33,19 @@ def test_copurchases_equal_brute_force(spark):
     want = {(a, b, len(held[a] & held[b])) for a, b in itertools.combinations(held, 2) if len(held[a] & held[b]) >= 3}
     for block in (3, 1000):
         assert {tuple(r) for r in joins.copurchases(pairs, 3, block).collect()} == want
+
+
+def test_loads_are_those_of_longest_first_at_any_size(spark):
+    rng = random.Random(5)
+    g = Graph.of(spark.createDataFrame(sorted({(0 if rng.random() < 0.4 else rng.randrange(60), i) for i in range(1, 400) for _ in range(3)}), "src long, dst long"))
+    exact = sorted(tuple(r) for r in partition.balance(partition.lpt_assign(g, 5)).collect())
+    for heavy in (1, 7, 100):
+        got = partition.lpt_assign(g, 5, heavy)
+        assert got.count() == g.n and sorted(tuple(r) for r in partition.balance(got).collect()) == exact
+    for _ in range(200):
+        totals, size, count = [rng.randrange(30) for _ in range(4)], rng.randint(1, 6), rng.randint(1, 40)
+        want, now = [0] * 4, list(totals)
+        for _ in range(count):
+            p = min(range(4), key=lambda i: (now[i], i))
+            want[p], now[p] = want[p] + 1, now[p] + size
+        assert partition.class_counts(totals, size, count) == want
\ No newline at end of file

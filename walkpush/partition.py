@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import heapq
+from itertools import accumulate
 
 from pyspark.sql import DataFrame, Window, functions as F
 
@@ -15,8 +16,11 @@ def hash_assign(g: Graph, parts: int) -> DataFrame:
 
 
 def lpt_assign(g: Graph, parts: int, heavy: int = 4096) -> DataFrame:
-    """(v, part, load): the `heavy` largest by in + out degree go one by one to the least loaded part (a bounded list on
-    the driver); the rest follow in order of degree class, dealt to parts in turn, so each class is spread evenly.
+    """(v, part, load): longest processing time first by in + out degree, each vertex to the least loaded part.
+
+    The `heavy` largest are placed one by one (a bounded list on the driver). The rest are placed by degree class, for
+    which the driver needs a count a class: how many of a class each part takes one by one is worked out at once, so
+    loads are those of the one-by-one rule at any size; which vertices of a class these are is free.
     """
     spark = g.edges.sparkSession
     load = g.vertices.select("v", (F.col("out_deg") + F.col("in_deg")).alias("load"))
@@ -30,11 +34,36 @@ def lpt_assign(g: Graph, parts: int, heavy: int = 4096) -> DataFrame:
     head = spark.createDataFrame(placed, "v long, part int, load int")
     if len(top) < heavy:
         return head
-    order = [p for _, p in sorted(heap)]
-    spread = F.array(*[F.lit(p) for p in order])
-    rest = load.join(F.broadcast(head.select("v")), "v", "left_anti")
-    turn = F.row_number().over(Window.partitionBy("load", F.pmod(F.xxhash64("v"), F.lit(64))).orderBy("v"))
-    return head.union(rest.withColumn("t", turn + F.pmod(F.xxhash64("load", F.pmod(F.xxhash64("v"), F.lit(64))), F.lit(parts))).select("v", F.element_at(spread, (F.pmod("t", F.lit(parts)) + 1).cast("int")).alias("part"), "load"))
+    rest = load.join(F.broadcast(head.select("v")), "v", "left_anti").withColumn("block", F.pmod(F.xxhash64("v"), F.lit(64)))
+    sizes = rest.groupBy("load", "block").agg(F.count(F.lit(1)).alias("n"))
+    totals, ends = [total for total, _ in sorted(heap, key=lambda x: x[1])], []
+    for r in sizes.groupBy("load").agg(F.sum("n").alias("n")).orderBy(F.col("load").desc()).collect():
+        taken = class_counts(totals, r["load"], r["n"])
+        totals = [t + k * r["load"] for t, k in zip(totals, taken, strict=True)]
+        ends.append((r["load"], list(accumulate(taken))))
+    before = sizes.select("load", "block", (F.sum("n").over(Window.partitionBy("load").orderBy("block")) - F.col("n")).alias("before"))
+    own = F.row_number().over(Window.partitionBy("load", "block").orderBy("v")) - 1
+    numbered = rest.withColumn("own", own).join(before, ["load", "block"]).join(F.broadcast(spark.createDataFrame(ends, "load int, ends array<long>")), "load")
+    part = F.size(F.filter("ends", lambda end: end <= F.col("own") + F.col("before")))
+    return head.union(numbered.select("v", part.alias("part"), "load"))
+
+
+def class_counts(totals: list[int], size: int, count: int) -> list[int]:
+    """How many of `count` items of one size each part gets where each goes to the least total, then the lowest part.
+
+    The k-th item of a part with total t would go there at level t + k size; those at the `count` lowest levels do.
+    """
+    size = max(1, size)
+    up_to = lambda level: [max(0, (level - t) // size + 1) for t in totals]
+    low, high = min(totals) - 1, max(totals) + size * count
+    while high - low > 1:  # the highest level whose items all fit
+        middle = (low + high) // 2
+        low, high = (middle, high) if sum(up_to(middle)) <= count else (low, middle)
+    taken, left = up_to(low), count - sum(up_to(low))
+    for p, more in enumerate(up_to(low + 1)):
+        if left and more > taken[p]:
+            taken[p], left = taken[p] + 1, left - 1
+    return taken
 
 
 def split_heavy(g: Graph, cap: int) -> DataFrame:
