@@ -6,7 +6,8 @@ from datetime import datetime, timedelta
 
 from pyspark.sql import functions as F
 
-from walkpush import partition, streaming
+from walkpush import partition, streaming, walks
+from walkpush.baselines import monte_carlo as mc
 from walkpush.graph import Graph
 from walkpush.operators import joins, windows
 
@@ -48,4 +49,14 @@ def test_loads_are_those_of_longest_first_at_any_size(spark):
         for _ in range(count):
             p = min(range(4), key=lambda i: (now[i], i))
             want[p], now[p] = want[p] + 1, now[p] + size
-        assert partition.class_counts(totals, size, count) == want
\ No newline at end of file
+        assert partition.class_counts(totals, size, count) == want
+
+
+def test_short_walks_carry_monte_carlo(spark):
+    g = Graph.of(spark.createDataFrame([(1, 2), (1, 3), (2, 3), (3, 1), (4, 3)], "src long, dst long"))
+    stored, alpha = mc.short_walks(g, 1, 3, 300, 0.5), 0.5
+    plain = {r["v"]: r["ppr"] for r in mc.monte_carlo(g, [1], 600, alpha).collect()}
+    got = {r["v"]: r["ppr"] for r in mc.pipelined(g, [1], 600, alpha, inject=600, short=walks.ShortWalks(stored, 1, 300)).collect()}
+    assert abs(sum(got.values()) - 1) < 1e-9 and got != plain and set(got) == set(plain)
+    assert all(abs(got[v] - plain[v]) < 0.1 for v in plain)
+    assert stored.where("not over and steps <> 3").isEmpty() and 0.5 < stored.where("over and steps = 0").count() / stored.where("over").count() < 0.65  # 0.5 / (1 - 0.5 ** 3) = 0.57
\ No newline at end of file

@@ -293,7 +293,8 @@ def hub_sampled_mc(spark, d):
 
 @query()
 def short_walks_mc(spark, d):
-    return mc.short_walks(Graph.load(spark, d, "geo"), 4, 3, 4)
+    g = Graph.load(spark, d, "geo")
+    return answer(mc.pipelined(g, [0], g.guarantee().omega, ALPHA, short=walks.ShortWalks(mc.short_walks(g, 4, 3, 4), 4, 4)))
 
 
 def _doubling_sql() -> str:

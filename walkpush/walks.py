@@ -9,7 +9,7 @@ from __future__ import annotations
 from dataclasses import dataclass
 from functools import reduce
 
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, Window, functions as F
 
 from walkpush.functions import uniform
 from walkpush.graph import Graph
@@ -65,15 +65,45 @@ def step(g: Graph, active: DataFrame, alpha: float, seed: int, rng: str = "md5")
     return finished, moved
 
 
-def walk(g: Graph, waves: list[DataFrame], alpha: float, seed: int, schedule: str = "rounds", most_active: int | None = None, rng: str = "md5", ledger: Ledger | None = None) -> tuple[DataFrame, int]:
+@dataclass
+class ShortWalks:
+    """rows: start, walk_no, end, steps, over, deg; `each` for every vertex of 1 ... most_degree out-edges. One that is over
+    drew its stop; another made its moves without and stands at `end`, which has `deg` out-edges.
+    """
+
+    rows: DataFrame
+    most_degree: int
+    each: int
+
+
+def jump(active: DataFrame, short: ShortWalks, used: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
+    """(finished, moved, walks left where they are, used): walks at vertices with short walks left take one each.
+
+    A short walk is taken once, so walks stay independent; used (v, taken) says how many of a vertex's are gone.
+    """
+    low = (F.col("deg") > 0) & (F.col("deg") <= short.most_degree)
+    at = active.where(low).join(used, F.col("cur") == F.col("v"), "left").withColumn("k", F.coalesce("taken", F.lit(0)) + F.row_number().over(Window.partitionBy("cur").orderBy("start", "walk_no")) - 1)
+    going = at.where(F.col("k") < short.each).select("start", "walk_no", "cur", "step", "k")
+    rows = short.rows.select(F.col("start").alias("from"), F.col("walk_no").alias("no"), "end", "steps", "over", "deg")
+    met = cut(going.join(rows, (going.cur == rows["from"]) & (going.k == rows.no)).withColumn("step", F.col("step") + F.col("steps")))
+    finished = met.where("over").select("start", "walk_no", "end", F.col("step").alias("steps"))
+    moved = met.where("not over").select("start", "walk_no", F.col("end").alias("cur"), "deg", "step")
+    left = active.where(~low).unionByName(at.where(F.col("k") >= short.each).select(*active.columns))
+    taken = met.groupBy(F.col("cur").alias("v")).agg(F.count(F.lit(1)).alias("taken"))
+    return finished, moved, left, cut(used.union(taken).groupBy("v").agg(F.sum("taken").alias("taken")))
+
+
+def walk(g: Graph, waves: list[DataFrame], alpha: float, seed: int, schedule: str = "rounds", most_active: int | None = None, rng: str = "md5", ledger: Ledger | None = None, short: ShortWalks | None = None) -> tuple[DataFrame, int]:
     """(finished walks, rounds taken) for waves of fresh walks.
 
     rounds: a wave starts when the one before has ended. pipelined: a wave a round; while more than `most_active`
-    walks are on their way, no new wave starts (the overloaded round drains instead of being thrown away).
+    walks are on their way, no new wave starts (the overloaded round drains instead of being thrown away). With short
+    walks, a round takes a walk at a low-degree vertex along a stored one.
     """
     spark = g.edges.sparkSession
     finished: list[DataFrame] = []
     rounds, waiting, active, count = 0, list(waves), None, 0
+    used = spark.createDataFrame([], "v long, taken long") if short else None
     with loop_settings(spark):
         while waiting or active is not None:
             if waiting and (active is None or schedule == "pipelined" and (most_active is None or count <= most_active)):
@@ -86,7 +116,13 @@ def walk(g: Graph, waves: list[DataFrame], alpha: float, seed: int, schedule: st
             if not count:
                 active = None
                 continue
-            over, active = step(g, active, alpha, seed, rng)
+            if short is None:
+                over, active = step(g, active, alpha, seed, rng)
+            else:
+                ended, moved, left, used = jump(active, short, used)
+                over, active = step(g, left, alpha, seed, rng)
+                finished.append(ended)
+                active = active.unionByName(moved)
             finished.append(over)
             rounds += 1
     return reduce(DataFrame.union, finished), rounds
