@@ -9,8 +9,11 @@ from pyspark.sql import functions as F
 from walkpush import partition, streaming, walks
 from walkpush.baselines import monte_carlo as mc
 from walkpush.graph import Graph
+from walkpush.llm import quality_rules
 from walkpush.operators import joins, windows
 
+quality_rules_lines = 150
+
 
 def test_every_user_of_the_stream_is_served(spark, tmp_path):
     began = datetime(2024, 1, 1)
@@ -59,4 +62,17 @@ def test_short_walks_carry_monte_carlo(spark):
     got = {r["v"]: r["ppr"] for r in mc.pipelined(g, [1], 600, alpha, inject=600, short=walks.ShortWalks(stored, 1, 300)).collect()}
     assert abs(sum(got.values()) - 1) < 1e-9 and got != plain and set(got) == set(plain)
     assert all(abs(got[v] - plain[v]) < 0.1 for v in plain)
-    assert stored.where("not over and steps <> 3").isEmpty() and 0.5 < stored.where("over and steps = 0").count() / stored.where("over").count() < 0.65  # 0.5 / (1 - 0.5 ** 3) = 0.57
\ No newline at end of file
+    assert stored.where("not over and steps <> 3").isEmpty() and 0.5 < stored.where("over and steps = 0").count() / stored.where("over").count() < 0.65  # 0.5 / (1 - 0.5 ** 3) = 0.57
+
+
+def test_the_field_is_fitted_on_all_lines(spark):
+    head, tail = "\n".join(f"line {i} of prose here" for i in range(quality_rules_lines)), "\n".join(["### $$$ |||"] * 60)
+    docs = spark.createDataFrame([(i, head + "\n" + tail if i % 2 else head) for i in range(8)], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, i % 2) for i in range(8)], "doc_id long, quality int")
+    seen = []
+    fit, quality_rules.fit_field = quality_rules.fit_field, lambda x, y: seen.extend(map(len, x)) or fit(x, y)
+    try:
+        quality_rules.learn(docs, labels)
+    finally:
+        quality_rules.fit_field = fit
+    assert sorted(seen) == [quality_rules_lines] * 4 + [quality_rules_lines + 60] * 4
\ No newline at end of file

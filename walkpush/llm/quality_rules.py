@@ -21,8 +21,6 @@ from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 from walkpush.llm.common import annotate, prepare, table
 
 MOST_LABELLED = 3000
-#: Lines of a document that the fit reads; decoding reads all.
-LINES_A_FIT = 120
 STEPS = 150
 LEAST_SHARE = 0.5
 LEAST_WORDS = 20
@@ -93,36 +91,18 @@ class Field:
 
 def fit_field(sequences: list[np.ndarray], labels: list[int], steps: int = STEPS) -> Field:
     """Maximum conditional likelihood by Adam; every line of sequence i has label i. Classes weigh alike."""
-    size = np.array([len(x) for x in sequences])
-    top = size.max()
-    x = np.zeros((len(sequences), top, _F))
-    for i, own in enumerate(sequences):
-        x[i, : len(own)] = own
     y = np.array(labels)
-    inside = np.arange(top)[None] < size[:, None]
+    size = np.array([len(x) for x in sequences])
     share = np.where(y == 1, 0.5 / max(1, (y == 1).sum()), 0.5 / max(1, (y == 0).sum()))
     gold = np.stack([1 - y, y], axis=1).astype(float)
-    seen_x = np.einsum("itf,it->if", x, inside)
-    emit_gold = np.einsum("if,ic,i->fc", seen_x, gold, share)
+    emit_gold = np.einsum("if,ic,i->fc", np.stack([own.sum(axis=0, dtype=float) for own in sequences]), gold, share)
     move_gold = np.einsum("i,ic,id->cd", share * np.maximum(size - 1, 0), gold, gold)
+    groups = [(_padded([sequences[i] for i in own]), size[own], share[own]) for own in _by_length(size)]
     w, m = np.zeros((_F, 2)), np.zeros((2, 2))
     state = [np.zeros_like(v) for v in (w, m, w, m)]
     for step in range(1, steps + 1):
-        s = x @ w
-        alpha = np.zeros((len(y), top, 2))
-        beta = np.zeros((len(y), top, 2))
-        alpha[:, 0] = s[:, 0]
-        for t in range(1, top):
-            new = s[:, t] + np.logaddexp(alpha[:, t - 1, :1] + m[0], alpha[:, t - 1, 1:] + m[1])
-            alpha[:, t] = np.where(inside[:, t, None], new, alpha[:, t - 1])
-        for t in range(top - 2, -1, -1):
-            ahead = s[:, t + 1] + beta[:, t + 1]
-            new = np.logaddexp(m[:, 0][None] + ahead[:, :1], m[:, 1][None] + ahead[:, 1:])
-            beta[:, t] = np.where(inside[:, t + 1, None], new, 0)
-        z = np.logaddexp(alpha[:, -1, 0], alpha[:, -1, 1])
-        node = np.where(inside[:, :, None], np.exp(np.minimum(alpha + beta - z[:, None, None], 0)), 0)
-        edge = np.exp(np.minimum(alpha[:, :-1, :, None] + m + (s + beta)[:, 1:, None, :] - z[:, None, None, None], 0)) * inside[:, 1:, None, None]
-        grads = (emit_gold - np.einsum("itf,itc,i->fc", x, node, share) - 1e-4 * w, move_gold - np.einsum("itcd,i->cd", edge, share) - 1e-4 * m)
+        found = [_expected(x, n, own, w, m) for x, n, own in groups]
+        grads = (emit_gold - sum(a for a, _ in found) - 1e-4 * w, move_gold - sum(b for _, b in found) - 1e-4 * m)
         for k, (v, g) in enumerate(zip((w, m), grads, strict=True)):
             state[k] = 0.9 * state[k] + 0.1 * g
             state[k + 2] = 0.99 * state[k + 2] + 0.01 * g * g
@@ -130,6 +110,40 @@ def fit_field(sequences: list[np.ndarray], labels: list[int], steps: int = STEPS
     return Field(w, m)
 
 
+def _by_length(size: np.ndarray) -> list[np.ndarray]:
+    """Sequences of like length together: a group's longest has fewer than twice the lines of its shortest."""
+    kind = np.frexp(size)[1]
+    return [np.flatnonzero(kind == k) for k in np.unique(kind)]
+
+
+def _padded(sequences: list[np.ndarray]) -> np.ndarray:
+    x = np.zeros((len(sequences), max(map(len, sequences)), _F))
+    for i, own in enumerate(sequences):
+        x[i, : len(own)] = own
+    return x
+
+
+def _expected(x: np.ndarray, size: np.ndarray, share: np.ndarray, w: np.ndarray, m: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Expected counts of (feature, label) and of moves between labels in padded sequences."""
+    top = x.shape[1]
+    inside = np.arange(top)[None] < size[:, None]
+    s = x @ w
+    alpha = np.zeros((len(x), top, 2))
+    beta = np.zeros((len(x), top, 2))
+    alpha[:, 0] = s[:, 0]
+    for t in range(1, top):
+        new = s[:, t] + np.logaddexp(alpha[:, t - 1, :1] + m[0], alpha[:, t - 1, 1:] + m[1])
+        alpha[:, t] = np.where(inside[:, t, None], new, alpha[:, t - 1])
+    for t in range(top - 2, -1, -1):
+        ahead = s[:, t + 1] + beta[:, t + 1]
+        new = np.logaddexp(m[:, 0][None] + ahead[:, :1], m[:, 1][None] + ahead[:, 1:])
+        beta[:, t] = np.where(inside[:, t + 1, None], new, 0)
+    z = np.logaddexp(alpha[:, -1, 0], alpha[:, -1, 1])
+    node = np.where(inside[:, :, None], np.exp(np.minimum(alpha + beta - z[:, None, None], 0)), 0)
+    edge = np.exp(np.minimum(alpha[:, :-1, :, None] + m + (s + beta)[:, 1:, None, :] - z[:, None, None, None], 0)) * inside[:, 1:, None, None]
+    return np.einsum("itf,itc,i->fc", x, node, share), np.einsum("itcd,i->cd", edge, share)
+
+
 def content_share(text: bytes, field: Field | None) -> float:
     """Share of the non-space characters (bytes) that stand in content lines."""
     lines = text.split(b"\n")
@@ -193,7 +207,7 @@ def learn(docs: DataFrame, labels: DataFrame, most: int = MOST_LABELLED) -> Fiel
 
     def make():
         def rows(texts):
-            return [[line_features((t or b"").split(b"\n")[:LINES_A_FIT]).tobytes() for t in texts]]
+            return [[line_features((t or b"").split(b"\n")).tobytes() for t in texts]]
 
         return rows
 
