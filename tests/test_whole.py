@@ -6,11 +6,12 @@ from datetime import datetime, timedelta
 
 from pyspark.sql import functions as F
 
-from walkpush import partition, streaming, walks
+from walkpush import partition, streaming, walks, workloads
 from walkpush.baselines import monte_carlo as mc
 from walkpush.graph import Graph
 from walkpush.llm import quality_rules
 from walkpush.operators import joins, windows
+from walkpush.sources.graphs import pendant
 
 quality_rules_lines = 150
 
@@ -75,4 +76,14 @@ def test_the_field_is_fitted_on_all_lines(spark):
         quality_rules.learn(docs, labels)
     finally:
         quality_rules.fit_field = fit
-    assert sorted(seen) == [quality_rules_lines] * 4 + [quality_rules_lines + 60] * 4
\ No newline at end of file
+    assert sorted(seen) == [quality_rules_lines] * 4 + [quality_rules_lines + 60] * 4
+
+
+def test_workloads_cover_the_survey(spark, small):
+    g = Graph.load(spark, small, "handoff")
+    ids = workloads.spaced(g, 10)
+    assert len(ids) == 10 and g.vertices.where(F.col("v").isin(ids) & (F.col("out_deg") > 0)).count() == 10
+    assert {r["method"] for r in workloads.compare_methods(spark, small, ("handoff",), ids[:1]).collect()} == {"sweep_and_settle", "power", "pipelined_mc", "monte_carlo", "push_then_walk", "push_then_walk_indexed"}
+    assert {r["parameter"] for r in workloads.parameter_sensitivity(spark, small, ("handoff",), 2).collect()} == {"eps", "alpha", "gamma"}
+    assert workloads.part_load(spark, small, ("handoff",), (4, 8)).count() == 2
+    assert workloads.adversarial_load(spark, 12, rounds=2, shape=pendant).count() == 4

@@ -14,7 +14,7 @@ from walkpush.plans import oracle_graphs as og, oracle_methods as om
 from walkpush.push import SLACK, sweep_batch, sweeps
 from walkpush.session import once, table
 from walkpush.single_source import batch, batches, push_for, single_source
-from walkpush.sources.graphs import BUILDERS, two_cycle
+from walkpush.sources.graphs import BUILDERS, pendant, two_cycle
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -507,21 +507,21 @@ def workload_methods(spark, d):
 def workload_top_k_rounds(spark, d):
     from walkpush import workloads
 
-    return workloads.top_k_rounds(spark, d, ids=[0], ks=(1, 10, 50))
+    return workloads.top_k_rounds(spark, d)
 
 
 @query()
 def workload_gamma(spark, d):
     from walkpush import workloads
 
-    return workloads.gamma_rounds(spark, d, sources=3)
+    return workloads.gamma_rounds(spark, d)
 
 
 @query()
 def workload_parameters(spark, d):
     from walkpush import workloads
 
-    return workloads.parameter_sensitivity(spark, d, "handoff", 0)
+    return workloads.parameter_sensitivity(spark, d)
 
 
 @query()
@@ -531,6 +531,34 @@ def workload_adversarial(spark, d):
     return workloads.adversarial_load(spark)
 
 
+@query()
+def workload_adversarial_pendant(spark, d):
+    from walkpush import workloads
+
+    return workloads.adversarial_load(spark, n=200, shape=pendant)
+
+
+@query()
+def workload_batch_seconds(spark, d):
+    from walkpush import workloads
+
+    return workloads.batch_seconds(spark, d)
+
+
+@query()
+def workload_part_load(spark, d):
+    from walkpush import workloads
+
+    return workloads.part_load(spark, d)
+
+
+@query()
+def workload_index_cost(spark, d):
+    from walkpush import workloads
+
+    return workloads.index_cost(spark, d)
+
+
 @query(om.single_source("handoff", PLAIN, last=om.ranked("ans", 5)))
 def udtf_ppr_topk(spark, d):
     """The k largest by a table function over saved answers, from SQL."""

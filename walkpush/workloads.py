@@ -6,17 +6,19 @@ Every function returns rows; seconds are wall time on this machine and are the o
 from __future__ import annotations
 
 import time
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from walkpush import batch_ids, measures, params, topk, walks
+from walkpush import measures, params, partition, topk, walks
 from walkpush.baselines import monte_carlo as mc, power as pw, push_then_walk as ptw
 from walkpush.graph import Graph
 from walkpush.push import SLACK, push_rounds, sweep_batch
 from walkpush.single_source import batch, push_for, single_source
-from walkpush.sources.graphs import two_cycle
+from walkpush.sources.graphs import pendant, two_cycle
 
 ALPHA = 0.2
+GRAPHS = ("basket", "supplychain", "handoff", "props", "docsrc", "activity")
 
 
 def _timed(make) -> tuple[DataFrame, float]:
@@ -26,20 +28,30 @@ def _timed(make) -> tuple[DataFrame, float]:
     return df, round(time.time() - began, 3)
 
 
-def compare_methods(spark: SparkSession, d: str, graphs: tuple[str, ...] = ("handoff",), ids: list[int] | None = None) -> DataFrame:
-    """Single-source answers of all methods on each graph: rounds, seconds, worst relative error, violations."""
+def spaced(g: Graph, count: int) -> list[int]:
+    """`count` sources evenly spaced in id order among the vertices with out-edges, or all where there are fewer."""
+    ids = [r["v"] for r in g.vertices.where("out_deg > 0").orderBy("v").select("v").collect()]
+    return [ids[i * len(ids) // count] for i in range(count)] if len(ids) > count else ids
+
+
+def compare_methods(spark: SparkSession, d: str, graphs: tuple[str, ...] = GRAPHS, ids: list[int] | None = None) -> DataFrame:
+    """Single-source answers of all methods on each graph (10 spaced sources): rounds, seconds, worst relative error, violations."""
     rows = []
     for name in graphs:
         g = Graph.load(spark, d, name)
         q = g.guarantee()
-        own = ids or [g.vertices.where("out_deg > 0").agg(F.min("v")).first()[0]]
+        own = ids or spaced(g, 10)
         exact = pw.exact(g, own, ALPHA).persist()
-        index = walks.index_of(g, ALPHA, q.walks_each)
+        index, enough = walks.index_of(g, ALPHA, q.walks_each), ptw.sufficient_index(g, q)
+        pushes = ptw.threshold_push(g, own, ALPHA, q.push_threshold)[1]
+        each = lambda *held: reduce(DataFrame.union, [ptw.push_then_walk(g, s, q, *held) for s in own])  # noqa: B023, E731
         methods = {
             "sweep_and_settle": (lambda: single_source(g, own, q, index), max(push_for(g, own, q).ends.values()) + 1),
             "power": (lambda: pw.power(g, own, ALPHA, q.power_rounds), q.power_rounds),
             "pipelined_mc": (lambda: mc.pipelined(g, own, q.omega, ALPHA), params.injection_rounds(q) + round(params.walk_steps_bound(q))),
-            "push_then_walk": (lambda: ptw.push_then_walk(g, own[0], q), ptw.threshold_push(g, own[:1], ALPHA, q.push_threshold)[1] + 1),
+            "monte_carlo": (lambda: mc.monte_carlo(g, own, q.omega, ALPHA), round(params.walk_steps_bound(q))),
+            "push_then_walk": (lambda: each(), pushes + round(params.walk_steps_bound(q))),
+            "push_then_walk_indexed": (lambda: each(enough), pushes + 1),
         }
         for method, (make, rounds) in methods.items():
             df, seconds = _timed(make)
@@ -51,7 +63,7 @@ def compare_methods(spark: SparkSession, d: str, graphs: tuple[str, ...] = ("han
 def top_k_rounds(spark: SparkSession, d: str, name: str = "basket", ids: list[int] | None = None, ks: tuple[int, ...] = (1, 10, 50, 100)) -> DataFrame:
     """Sweeps that top-k needs for each k beside the single source's, for each source."""
     g = Graph.load(spark, d, name)
-    own = ids or batch_ids(g, 3)
+    own = ids or spaced(g, 10)
     whole = push_for(g, own, g.guarantee()).ends
     rows = []
     for k in ks:
@@ -61,10 +73,10 @@ def top_k_rounds(spark: SparkSession, d: str, name: str = "basket", ids: list[in
     return spark.createDataFrame(rows, "k int, s long, top_k_sweeps int, single_source_sweeps int")
 
 
-def gamma_rounds(spark: SparkSession, d: str, name: str = "basket", gammas: tuple[int, ...] = (1, 4, 10, 50, 200), sources: int = 5) -> DataFrame:
+def gamma_rounds(spark: SparkSession, d: str, name: str = "basket", gammas: tuple[int, ...] = (1, 4, 10, 50, 200), sources: int = 200) -> DataFrame:
     """Sweeps of a source as the cluster and the index grow gamma times; the bound beside them."""
     g = Graph.load(spark, d, name)
-    ids, rows = batch_ids(g, sources), []
+    ids, rows = spaced(g, sources), []
     for gamma in gammas:
         q = g.guarantee(gamma=gamma)
         limit = g.m / q.omega
@@ -73,19 +85,22 @@ def gamma_rounds(spark: SparkSession, d: str, name: str = "basket", gammas: tupl
     return spark.createDataFrame(rows, "gamma int, s long, sweeps int, bound int")
 
 
-def parameter_sensitivity(spark: SparkSession, d: str, name: str = "basket", source: int = 0) -> DataFrame:
-    """Sweeps and walks a vertex as eps and alpha move from their defaults."""
-    g, rows = Graph.load(spark, d, name), []
-    for label, values in (("eps", (0.1, 0.3, 0.5, 1.0)), ("alpha", (0.1, 0.15, 0.2, 0.5))):
-        for v in values:
-            q = g.guarantee(**{label: v})
-            rows.append((label, v, push_for(g, [source], q).ends[source], q.walks_each, q.omega, q.power_rounds))
-    return spark.createDataFrame(rows, "parameter string, value double, sweeps int, walks_each long, omega long, power_rounds int")
+def parameter_sensitivity(spark: SparkSession, d: str, graphs: tuple[str, ...] = GRAPHS, count: int = 10) -> DataFrame:
+    """Sweeps of each source and walks a vertex as eps, alpha and gamma move from their defaults; k is top_k_rounds'."""
+    rows = []
+    for name in graphs:
+        g = Graph.load(spark, d, name)
+        ids = spaced(g, count)
+        for label, values in (("eps", (0.1, 0.3, 0.5, 1.0)), ("alpha", (0.1, 0.15, 0.2, 0.5)), ("gamma", (1, 4, 10, 50, 200))):
+            for v in values:
+                q = g.guarantee(**{label: v})
+                rows += [(name, label, float(v), s, n, q.walks_each, q.omega, q.power_rounds) for s, n in push_for(g, ids, q).ends.items()]
+    return spark.createDataFrame(rows, "graph string, parameter string, value double, s long, sweeps int, walks_each long, omega long, power_rounds int")
 
 
-def adversarial_load(spark: SparkSession, n: int = 1000, parts: int = 8, rounds: int = 10) -> DataFrame:
-    """Busy parts and the busiest part's share on the graph where all edges lead to two vertices: walks against sweeps."""
-    g = Graph.of(two_cycle(spark, n))
+def adversarial_load(spark: SparkSession, n: int = 1000, parts: int = 8, rounds: int = 10, shape=two_cycle) -> DataFrame:
+    """Busy parts and the busiest part's share on the graph where all edges lead to two vertices (or another shape): walks against sweeps."""
+    g = Graph.of(shape(spark, n))
     rows = []
     active = walks.seeds(g.vertices.where("v = 3"), 0, 200)
     for i in range(rounds):
@@ -99,11 +114,39 @@ def adversarial_load(spark: SparkSession, n: int = 1000, parts: int = 8, rounds:
     return spark.createDataFrame(rows, "method string, round int, busy_parts int, busiest long")
 
 
-def batch_seconds(spark: SparkSession, d: str, name: str = "handoff", gammas: tuple[int, ...] = (1, 10)) -> DataFrame:
-    """Average seconds a query in batches of gamma."""
+def batch_seconds(spark: SparkSession, d: str, name: str = "basket", gammas: tuple[int, ...] = (1, 4, 10, 50, 200), sources: int = 200) -> DataFrame:
+    """Average seconds a query as `sources` queries are answered in batches of gamma."""
     g, rows = Graph.load(spark, d, name), []
+    ids = spaced(g, sources)
     for gamma in gammas:
-        ids = [r["v"] for r in g.vertices.where("out_deg > 0").orderBy("v").limit(gamma).collect()]
-        _, seconds = _timed(lambda ids=ids, gamma=gamma: batch(g, ids, g.guarantee(gamma=gamma))[0])
+        q, seconds = g.guarantee(gamma=gamma), 0.0
+        for i in range(0, len(ids), gamma):
+            seconds += _timed(lambda own=ids[i : i + gamma], q=q: batch(g, own, q)[0])[1]
         rows.append((gamma, len(ids), seconds / len(ids)))
     return spark.createDataFrame(rows, "gamma int, queries int, seconds_a_query double")
+
+
+def part_load(spark: SparkSession, d: str, graphs: tuple[str, ...] = GRAPHS, counts: tuple[int, ...] = (4, 8, 16, 32)) -> DataFrame:
+    """The largest and the mean load of a part as the same graph is dealt to more parts, longest first."""
+    rows = []
+    for name in graphs:
+        g = Graph.load(spark, d, name)
+        for parts in counts:
+            top, total = partition.balance(partition.lpt_assign(g, parts)).agg(F.max("edges"), F.sum("edges")).first()
+            rows.append((name, parts, top, total / parts))
+    return spark.createDataFrame(rows, "graph string, parts int, largest long, mean double")
+
+
+def index_cost(spark: SparkSession, d: str, graphs: tuple[str, ...] = GRAPHS, waves: int = 4) -> DataFrame:
+    """Rounds and seconds that the walk index costs under each schedule."""
+    rows = []
+    for name in graphs:
+        g = Graph.load(spark, d, name)
+        each = g.guarantee().walks_each
+        for schedule in ("rounds", "pipelined"):
+            began = time.time()
+            index = walks.presample(g, ALPHA, each, waves, schedule=schedule)
+            count = index.walks.count()
+            rows.append((name, schedule, index.rounds, count, round(time.time() - began, 3)))
+            index.walks.unpersist()
+    return spark.createDataFrame(rows, "graph string, schedule string, rounds int, walks long, seconds double")
