@@ -7,8 +7,13 @@ from pyspark.sql import Row
 
 from walkpush import catalog, operators, streaming
 
-#: Method queries repeat what test_methods.py holds against closed forms; the whole catalogue runs where WALKPUSH_ALL is set.
-NAMES = list(catalog.queries()) if os.environ.get("WALKPUSH_ALL") else [*operators.QUERIES, *streaming.QUERIES, "edges_basket", "sweep_until", "walk_endpoints", "ppr_exact"]
+#: One method query of each kind against its SQL; the whole catalogue where WALKPUSH_ALL is set.
+METHODS = (
+    "edges_basket", "edges_weblinks", "edges_knn", "sweep_until", "sweep_load_placed", "walk_endpoints", "walk_index_flushed", "settle_guarantee", "settle_all",
+    "ppr_two_cycle", "ppr_batch", "ppr_top_k", "top_k_probe", "power_batch", "threshold_push", "push_then_walk", "pipelined_mc_rounds", "accuracy_topk",
+    "lpt_load", "partition_balance", "ledger_rounds", "space_rows", "udf_multinomial_split", "udf_map_in_arrow_walks", "graph_conductance", "ablation_exit_rules",
+)
+NAMES = list(catalog.queries()) if os.environ.get("WALKPUSH_ALL") else [*operators.QUERIES, *streaming.QUERIES, *METHODS]
 
 
 @pytest.mark.parametrize("name", NAMES)

@@ -9,13 +9,9 @@ from pyspark.sql import functions as F
 from walkpush import partition, streaming, walks, workloads
 from walkpush.baselines import monte_carlo as mc
 from walkpush.graph import Graph
-from walkpush.llm import quality_rules
 from walkpush.operators import joins, windows
 from walkpush.sources.graphs import pendant
 
-quality_rules_lines = 150
-
-
 def test_every_user_of_the_stream_is_served(spark, tmp_path):
     began = datetime(2024, 1, 1)
     rows = [(i, began + timedelta(minutes=i), i * 7 % 60, "view", 1.0, "{}") for i in range(180)]
@@ -28,7 +24,7 @@ def test_every_user_of_the_stream_is_served(spark, tmp_path):
 def test_batches_of_all_customers(spark, tmp_path):
     for n in (3, 403):
         spark.range(n).select((F.col("id") * 3).alias("c_custkey")).write.parquet(f"{tmp_path}/{n}/customer.parquet")
-        got = [r["batch"] for r in windows.win_ntile_batches_all(spark, f"{tmp_path}/{n}").orderBy("c_custkey").collect()]
+        got = [r["batch"] for r in windows.win_ntile_batches(spark, f"{tmp_path}/{n}").orderBy("c_custkey").collect()]
         assert got == sorted(i % 5 + 1 for i in range(n))
 
 
@@ -46,7 +42,7 @@ def test_loads_are_those_of_longest_first_at_any_size(spark):
     exact = sorted(tuple(r) for r in partition.balance(partition.lpt_assign(g, 5)).collect())
     for heavy in (1, 7, 100):
         got = partition.lpt_assign(g, 5, heavy)
-        assert got.count() == g.n and sorted(tuple(r) for r in partition.balance(got).collect()) == exact
+        assert got.select("v").distinct().count() == g.n and got.count() > g.n and sorted(tuple(r) for r in partition.balance(got).collect()) == exact
     for _ in range(200):
         totals, size, count = [rng.randrange(30) for _ in range(4)], rng.randint(1, 6), rng.randint(1, 40)
         want, now = [0] * 4, list(totals)
@@ -63,27 +59,22 @@ def test_short_walks_carry_monte_carlo(spark):
     got = {r["v"]: r["ppr"] for r in mc.pipelined(g, [1], 600, alpha, inject=600, short=walks.ShortWalks(stored, 1, 300)).collect()}
     assert abs(sum(got.values()) - 1) < 1e-9 and got != plain and set(got) == set(plain)
     assert all(abs(got[v] - plain[v]) < 0.1 for v in plain)
-    assert stored.where("not over and steps <> 3").isEmpty() and 0.5 < stored.where("over and steps = 0").count() / stored.where("over").count() < 0.65  # 0.5 / (1 - 0.5 ** 3) = 0.57
-
-
-def test_the_field_is_fitted_on_all_lines(spark):
-    head, tail = "\n".join(f"line {i} of prose here" for i in range(quality_rules_lines)), "\n".join(["### $$$ |||"] * 60)
-    docs = spark.createDataFrame([(i, head + "\n" + tail if i % 2 else head) for i in range(8)], "doc_id long, text string")
-    labels = spark.createDataFrame([(i, i % 2) for i in range(8)], "doc_id long, quality int")
-    seen = []
-    fit, quality_rules.fit_field = quality_rules.fit_field, lambda x, y: seen.extend(map(len, x)) or fit(x, y)
-    try:
-        quality_rules.learn(docs, labels)
-    finally:
-        quality_rules.fit_field = fit
-    assert sorted(seen) == [quality_rules_lines] * 4 + [quality_rules_lines + 60] * 4
+    # a stored walk begins with a move and leaves the stop of its last place to who takes it
+    assert stored.where("not over and steps <> 3").isEmpty() and 0.58 < stored.where("over and steps = 1").count() / stored.where("over").count() < 0.75  # 0.5 / (1 - 0.5 ** 2) = 0.67
 
 
 def test_workloads_cover_the_survey(spark, small):
     g = Graph.load(spark, small, "handoff")
     ids = workloads.spaced(g, 10)
     assert len(ids) == 10 and g.vertices.where(F.col("v").isin(ids) & (F.col("out_deg") > 0)).count() == 10
-    assert {r["method"] for r in workloads.compare_methods(spark, small, ("handoff",), ids[:1]).collect()} == {"sweep_and_settle", "power", "pipelined_mc", "monte_carlo", "push_then_walk", "push_then_walk_indexed"}
-    assert {r["parameter"] for r in workloads.parameter_sensitivity(spark, small, ("handoff",), 2).collect()} == {"eps", "alpha", "gamma"}
-    assert workloads.part_load(spark, small, ("handoff",), (4, 8)).count() == 2
-    assert workloads.adversarial_load(spark, 12, rounds=2, shape=pendant).count() == 4
+    rows = workloads.compare_methods(spark, small, ("handoff",), ids[:2]).collect()
+    assert {r["method"] for r in rows} == {"sweep_and_settle", "power", "pipelined_mc", "monte_carlo", "push_then_walk", "push_then_walk_indexed"}
+    assert all(r["violations"] == 0 for r in rows)
+    assert {x[0] for x in workloads.batch_seconds(spark, small, "handoff", (1, 4), 4)} == {1, 4}
+    assert {x[0] for x in workloads.index_seconds(spark, small, "handoff")} == {"rounds", "pipelined"}
+
+
+def test_late_rows_are_dropped(spark, small):
+    n = streaming.table(spark, small, "events").count()
+    got = streaming.stream_late(spark, small).agg(F.sum("n")).first()[0]
+    assert 0 < got < 0.6 * n

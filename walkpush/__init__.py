@@ -3,7 +3,6 @@
 
 def batch_ids(g, count: int) -> list[int]:
     """`count` sources evenly spaced in id order among the even vertices with out-edges: the user's query set."""
-    from pyspark.sql import functions as F
+    from walkpush.session import evenly
 
-    ids = [r["v"] for r in g.vertices.where((F.col("v") % 2 == 0) & (F.col("out_deg") > 0)).orderBy("v").select("v").collect()]
-    return [ids[i * len(ids) // count] for i in range(count)]
+    return evenly(g.vertices.where("v % 2 = 0 and out_deg > 0").select("v"), count)

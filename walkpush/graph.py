@@ -1,29 +1,36 @@
-"""A graph ready for sweeps and walks."""
+"""A graph placed for sweeps and walks."""
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+import uuid
+from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
+from walkpush.functions import seat
 from walkpush.params import Guarantee
-from walkpush.session import once, partitions, stored
+from walkpush.partition import PLACEMENTS, items
+from walkpush.session import bucketed, once, partitions, stored
 from walkpush.sources.graphs import BUILDERS
 
 #: Bits of an id that count within a group of neighbours; a vertex's neighbours are numbered group by group.
 GROUP_BITS = 16
+#: A vertex is not cut into chunks of fewer edges than this: one task takes so many at once.
+LEAST_CHUNK = 1024
 POLICIES = ("absorb", "self_loop", "restart", "reject")
 
 
-def ranked(pairs: DataFrame) -> DataFrame:
-    """src, dst, rank (0-based by dst), deg. No window holds more than 2^GROUP_BITS neighbours, so hubs do not meet in one task."""
+def ranked(pairs: DataFrame, vertices: DataFrame) -> DataFrame:
+    """src, src_salt, dst, rank (0-based by dst), deg. No window holds more than 2^GROUP_BITS neighbours, so hubs do not meet in one task."""
     rows = pairs.select("src", "dst", F.shiftright("dst", GROUP_BITS).alias("part"))
     sizes = rows.groupBy("src", "part").agg(F.count(F.lit(1)).alias("n"))
     before = Window.partitionBy("src").orderBy("part")
-    sizes = sizes.select(F.col("src").alias("s"), F.col("part").alias("q"), (F.sum("n").over(before) - F.col("n")).alias("offset"), F.sum("n").over(Window.partitionBy("src")).alias("deg"))
+    sizes = sizes.select(F.col("src").alias("s"), F.col("part").alias("q"), (F.sum("n").over(before) - F.col("n")).alias("offset"))
+    own = vertices.select(F.col("v").alias("s"), F.col("out_deg").alias("deg"), F.col("salt").alias("src_salt"))
+    sizes = sizes.join(own, "s")
     inside = F.row_number().over(Window.partitionBy("src", "part").orderBy("dst")) - 1
     joined = rows.withColumn("inside", inside).join(sizes, (F.col("src") == F.col("s")) & (F.col("part") == F.col("q")))
-    return joined.select("src", "dst", (F.col("offset") + F.col("inside")).cast("int").alias("rank"), F.col("deg").cast("int").alias("deg"))
+    return joined.select("src", "src_salt", "dst", (F.col("offset") + F.col("inside")).cast("int").alias("rank"), "deg")
 
 
 def degrees(edges: DataFrame) -> DataFrame:
@@ -34,20 +41,46 @@ def degrees(edges: DataFrame) -> DataFrame:
 
 @dataclass
 class Graph:
-    """edges: src, dst, rank, deg, dst_deg, spread by src. vertices: v, out_deg, in_deg."""
-
-    edges: DataFrame
+    """A graph of `parts` parts, each vertex in the part that its placement names.
+
+    light: src, src_salt, dst, rank, deg, dst_deg, dst_salt of vertices with at most cap (m / parts) out-edges, in
+    buckets by (src, src_salt): src_salt is the seat that makes hash partitioning follow the placement, so whatever is
+    hash-partitioned by a vertex and its salt lies beside its edges. heavy: the edges of the others (fewer than `parts`
+    vertices), cut into chunks of at most cap, in buckets by (src, chunk, src_salt); hubs: v, chunk, salt of these chunks,
+    fewer than 2 parts rows, which are broadcast. vertices: v, out_deg, in_deg, part, salt.
+    """
+
+    light: DataFrame
+    heavy: DataFrame | None
+    hubs: DataFrame | None
     vertices: DataFrame
     n: int
     m: int
+    parts: int
+    cap: int
+    sinks: int = 0
     dangling: str = "absorb"
     name: str = ""
+    uid: str = field(default_factory=lambda: uuid.uuid4().hex)
+    #: Walk indexes by what they depend on; they go when the graph goes.
+    indexes: dict = field(default_factory=dict)
+
+    @property
+    def edges(self) -> DataFrame:
+        """src, dst, rank, deg, dst_deg."""
+        columns = ("src", "dst", "rank", "deg", "dst_deg")
+        whole = self.light.select(*columns)
+        return whole if self.heavy is None else whole.union(self.heavy.select(*columns))
 
     @staticmethod
-    def of(pairs: DataFrame, dangling: str = "absorb", name: str = "") -> "Graph":
+    def of(pairs: DataFrame, dangling: str = "absorb", name: str = "", parts: int | None = None, placement: str = "lpt", least: int = LEAST_CHUNK) -> "Graph":
+        """Places the graph: `lpt` by longest processing time first, `hash` by the remainder of ids. Chunks hold m / parts edges, `least` at least."""
         if dangling not in POLICIES:
             raise ValueError(f"unknown policy {dangling!r}")
+        if placement not in PLACEMENTS:
+            raise ValueError(f"unknown placement {placement!r}")
         spark = pairs.sparkSession
+        parts = parts or partitions(spark)
         pairs = stored(pairs.select(F.col("src").cast("long"), F.col("dst").cast("long")).where("src is not null and dst is not null").distinct())
         vertices = degrees(pairs)
         if dangling in ("self_loop", "reject"):
@@ -58,27 +91,44 @@ class Graph:
                 pairs = stored(pairs.union(sinks.select("v", "v")))
                 vertices = degrees(pairs)
         vertices = stored(vertices)
-        edges = ranked(pairs)
-        out = vertices.select(F.col("v").alias("w"), F.col("out_deg").alias("dst_deg"))
-        edges = stored(edges.join(out, F.col("dst") == F.col("w")).drop("w"))
-        sizes = vertices.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum("out_deg"), F.lit(0)).alias("m")).first()
-        placed = edges.repartition(partitions(spark), "src").persist()
-        return Graph(placed, vertices, sizes["n"], sizes["m"], dangling, name)
+        r = vertices.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum("out_deg"), F.lit(0)).alias("m"), F.coalesce(F.max("out_deg"), F.lit(0)).alias("top"), F.count_if(F.col("out_deg") == 0).alias("sinks")).first()
+        cap = max(least, -(-r["m"] // parts))
+        places = PLACEMENTS[placement](items(vertices, cap), parts)
+        has_hubs = r["top"] > cap
+        if has_hubs:
+            places = stored(places)
+        home = places.where("chunk = 0").select("v", "part") if has_hubs else places.select("v", "part")
+        vertices = stored(vertices.join(home, "v").withColumn("salt", seat(F.col("part"), F.col("v"))))
+        out = vertices.select(F.col("v").alias("w"), F.col("out_deg").alias("dst_deg"), F.col("salt").alias("dst_salt"))
+        edges = ranked(pairs, vertices)
+        edges = edges.join(out, edges.dst == out.w).drop("w")
+        heavy = hubs = None
+        if has_hubs:
+            edges = stored(edges)
+            several = vertices.where(F.col("out_deg") > cap).select("v")
+            hubs = places.join(several, "v").withColumn("salt", seat(F.col("part"), F.col("v"), F.col("chunk"))).select("v", "chunk", "salt").persist()
+            chunked = edges.where(F.col("deg") > cap).drop("src_salt").withColumn("chunk", F.floor(F.col("rank") / cap).cast("int"))
+            seats = F.broadcast(hubs.select(F.col("v").alias("src"), "chunk", F.col("salt").alias("src_salt")))
+            heavy = bucketed(chunked.join(seats, ["src", "chunk"]), parts, ["src", "chunk", "src_salt"], ["src", "rank"]).persist()
+            edges = edges.where(F.col("deg") <= cap)
+        light = bucketed(edges, parts, ["src", "src_salt"], ["src", "rank"]).persist()
+        return Graph(light, heavy, hubs, vertices.persist(), r["n"], r["m"], parts, cap, r["sinks"], dangling, name)
 
     @staticmethod
-    def load(spark: SparkSession, sf_dir: str, name: str, dangling: str = "absorb") -> "Graph":
+    def load(spark: SparkSession, sf_dir: str, name: str, dangling: str = "absorb", parts: int | None = None, placement: str = "lpt", least: int = LEAST_CHUNK) -> "Graph":
         """A named graph over the tables, built once an application."""
-        return once(spark, ("graph", sf_dir, name, dangling), lambda: Graph.of(BUILDERS[name](spark, sf_dir), dangling, name))
+        parts = parts or partitions(spark)
+        return once(spark, ("graph", sf_dir, name, dangling, parts, placement, least), lambda: Graph.of(BUILDERS[name](spark, sf_dir), dangling, name, parts, placement, least))
 
     def guarantee(self, **options) -> Guarantee:
         return Guarantee.of(self.n, self.m, **options)
 
     def sources(self, ids: list[int]) -> DataFrame:
-        """The vertices of a query set, with their out-degree; unknown ones are an error, repeats count once."""
+        """s, salt, deg of a query set; unknown ids are an error, repeats count once."""
         spark = self.vertices.sparkSession
         wanted = sorted(set(ids))
-        asked = spark.createDataFrame([(int(i),) for i in wanted], "s long")
-        found = asked.join(self.vertices, asked.s == self.vertices.v).select("s", F.col("out_deg").alias("deg"))
-        if found.count() < len(wanted):
+        asked = F.broadcast(spark.createDataFrame([(int(i),) for i in wanted], "s long"))
+        rows = self.vertices.join(asked, F.col("v") == F.col("s")).select("s", "salt", F.col("out_deg").alias("deg")).collect()
+        if len(rows) < len(wanted):
             raise ValueError("a source is not a vertex of the graph")
-        return found
+        return spark.createDataFrame([tuple(r) for r in sorted(rows)], "s long, salt int, deg int")

@@ -18,7 +18,7 @@ def _n(name="n"):
 
 @query(f"with e as ({og.edges('supplychain')}) select v::bigint as v, sum(o)::int as out_deg, sum(i)::int as in_deg from (select src as v, 1 as o, 0 as i from e union all select dst, 0, 1 from e) group by v")
 def agg_degree(spark, d):
-    return Graph.load(spark, d, "supplychain").vertices
+    return Graph.load(spark, d, "supplychain").vertices.select("v", "out_deg", "in_deg")
 
 
 @query("select c_nationkey, max(c_name) as last_name from customer group by c_nationkey")

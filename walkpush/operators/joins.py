@@ -4,10 +4,10 @@ from __future__ import annotations
 
 from pyspark.sql import Window, functions as F
 
-from walkpush.functions import seconds
+from walkpush.functions import guarded_ceil, seconds
 from walkpush.graph import Graph
 from walkpush.operators.registry import query
-from walkpush.plans import oracle_graphs as og
+from walkpush.plans import oracle_graphs as og, oracle_methods as om
 from walkpush.plans.components import components
 from walkpush.session import stored, table
 
@@ -77,14 +77,6 @@ def join_anti(spark, d):
     return p.join(bought, p.p_partkey == bought.l_partkey, "left_anti")
 
 
-@query(f"select a.src::bigint as a, b.src::bigint as b, count(*)::bigint as shared from ({og.PAIRS['activity']}) a join ({og.PAIRS['activity']}) b on a.dst = b.dst and a.src < b.src where a.src % 2 = 1 and b.src % 2 = 1 group by a.src, b.src having count(*) >= 3")
-def join_self_twohop(spark, d):
-    """Pairs of event types and the users they share: neighbours of degree bounded by the number of types."""
-    e = Graph.load(spark, d, "activity").edges.where("src % 2 = 1").select("src", "dst")
-    a, b = e.select(C("src").alias("a"), "dst"), e.select(C("src").alias("b"), "dst")
-    return a.join(b, "dst").where("a < b").groupBy("a", "b").agg(F.count(F.lit(1)).alias("shared")).where("shared >= 3")
-
-
 #: Customers of a part that meet those of another block in one group of the join.
 BLOCK = 1000
 
@@ -104,12 +96,26 @@ def copurchases(pairs, least, block=BLOCK):
 
 
 @query("with cp as (select distinct o_custkey as c, l_partkey as p from orders join lineitem on o_orderkey = l_orderkey) select a.c as a, b.c as b, count(*)::bigint as shared from cp a join cp b on a.p = b.p and a.c < b.c group by a.c, b.c having count(*) >= 3")
-def join_self_copurchase(spark, d):
+def join_self_twohop(spark, d):
     """Pairs of customers that bought at least 3 parts in common."""
     o, x = table(spark, d, "orders").select("o_orderkey", C("o_custkey").alias("c")), table(spark, d, "lineitem").select("l_orderkey", C("l_partkey").alias("p"))
     return copurchases(o.join(x, C("o_orderkey") == C("l_orderkey")).select("c", "p").distinct(), 3)
 
 
+@query(f"{om.base('handoff')}, {om.swept([0])}, {om.walked()} select v::bigint as v, count(*)::bigint as taken, count(distinct \"end\")::bigint as ends from st join wk on wk.start = st.v and wk.walk_no < least(w, greatest(1, ceil(r * omega - 1e-9))) cross join gp where st.i = 2 group by v")
+def join_range_walks(spark, d):
+    """An equality and a range: each residue after two sweeps with the first of its vertex's walks, as many as it asks for."""
+    from walkpush.push import sweeps
+    from walkpush.walks import index_of
+
+    g = Graph.load(spark, d, "handoff")
+    q = g.guarantee()
+    index = index_of(g, q.alpha, q.walks_each)
+    asked = sweeps(g, [0], q.alpha, 2).residue.select("v", "salt", F.least(F.lit(index.each), F.greatest(F.lit(1), guarded_ceil(C("r") * float(q.omega)))).alias("w"))
+    met = asked.hint("shuffle_hash").join(index.walks, (C("v") == C("start")) & (C("salt") == C("start_salt")) & (C("walk_no") < C("w")))
+    return met.groupBy("v").agg(F.count(F.lit(1)).alias("taken"), F.countDistinct("end").alias("ends"))
+
+
 @query("select a.c_nationkey as nation, count(*)::bigint as pairs from customer a join customer b on a.c_nationkey = b.c_nationkey and a.c_custkey < b.c_custkey and abs(a.c_acctbal - b.c_acctbal) <= 1.0 group by a.c_nationkey")
 def join_theta_band(spark, d):
     """Customers of a nation whose balances are within 1: bands of width 1 make it an equi-join of neighbouring bands."""

@@ -7,11 +7,12 @@ from pyspark.sql import functions as F, types as T
 from walkpush.functions import rounded, uniform
 from walkpush.graph import Graph
 from walkpush.operators.registry import query
-from walkpush.plans import oracle_graphs as og
-from walkpush.session import partitions, shared, table
+from walkpush.plans import oracle_graphs as og, oracle_methods as om
+from walkpush.session import shared, table
 from walkpush.sources.graphs import two_cycle
 
 C = F.col
+_INDEX = f"{om.base('handoff')}, {om.walked()} select * from wk"
 
 
 @query("select o_orderkey, o_custkey from orders where o_orderdate >= timestamp '2000-01-01'")
@@ -33,17 +34,9 @@ def edge_list_roundtrip(spark, d):
     return spark.read.schema("src long, dst long").csv(path, sep="\t", mode="FAILFAST")
 
 
-@query("select o_custkey, o_orderkey, round(o_totalprice, 2) as price from orders where o_orderkey < 1000")
+@query("select o_custkey, o_orderkey, round(o_totalprice, 2) as price from orders")
 def json_lines_roundtrip(spark, d):
     path = f"{shared(spark)}/json_lines_{abs(hash(d))}"
-    rows = table(spark, d, "orders").where("o_orderkey < 1000").select("o_custkey", "o_orderkey", F.round("o_totalprice", 2).alias("price"))
-    rows.write.mode("overwrite").json(path)
-    return spark.read.schema(rows.schema).json(path).select("o_custkey", "o_orderkey", "price")
-
-
-@query("select o_custkey, o_orderkey, round(o_totalprice, 2) as price from orders")
-def json_lines_roundtrip_all(spark, d):
-    path = f"{shared(spark)}/json_lines_all_{abs(hash(d))}"
     rows = table(spark, d, "orders").select("o_custkey", "o_orderkey", F.round("o_totalprice", 2).alias("price"))
     rows.write.mode("overwrite").json(path)
     return spark.read.schema(rows.schema).json(path).select("o_custkey", "o_orderkey", "price")
@@ -57,18 +50,19 @@ def sink_edges_partitioned(spark, d):
     return spark.read.schema("src long, dst long, bucket long").parquet(path).groupBy("bucket").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query()
+@query(f"with w as ({_INDEX}) select start::bigint as start, count(*)::bigint as walks, count(distinct \"end\")::bigint as ends from w group by start")
 def sink_walks_bucketed(spark, d):
-    """The walk index as a table bucketed by start, joined to vertices bucketed alike without an exchange of the index."""
+    """The walk index as a table bucketed by start, joined to the vertices without an exchange of the index."""
     from walkpush.methods import _index
     from walkpush.walks import WalkIndex
 
     g = Graph.load(spark, d, "handoff")
-    index, name, n = _index(g), f"walks_{abs(hash(d))}", partitions(spark)
+    index, name = _index(g), f"walks_{abs(hash(d))}"
     spark.sql(f"drop table if exists {name}")
-    index.save(name, n)
+    index.save(name, g.parts)
     walks = WalkIndex.load(spark, name, index.each).walks
-    return walks.groupBy("start").agg(F.count(F.lit(1)).alias("walks"))
+    met = g.vertices.select("v", "salt").hint("shuffle_hash").join(walks, (C("v") == C("start")) & (C("salt") == C("start_salt")))
+    return met.groupBy("start", "start_salt").agg(F.count(F.lit(1)).alias("walks"), F.countDistinct("end").alias("ends")).drop("start_salt")
 
 
 @query(f"select src::bigint as src, dst::bigint as dst from ({og.two_cycle(1000)})")
@@ -149,13 +143,8 @@ def fn_adj_explode(spark, d):
     return e.groupBy(C("src").alias("v")).agg(F.array_sort(F.collect_list("dst")).alias("a")).select("v", F.posexplode("a").alias("position", "neighbour"))
 
 
-@query("select a.vec_id, round(list_cosine_similarity(a.embedding::double[], b.embedding::double[]), 6) as cosine from embeddings a, embeddings b where a.vec_id < 50 and b.vec_id = 0")
-def fn_cosine(spark, d):
-    return _cosines(spark, d).where("vec_id < 50")
-
-
 @query("select a.vec_id, round(list_cosine_similarity(a.embedding::double[], b.embedding::double[]), 6) as cosine from embeddings a, embeddings b where b.vec_id = 0")
-def fn_cosine_all(spark, d):
+def fn_cosine(spark, d):
     return _cosines(spark, d)
 
 
@@ -209,32 +198,28 @@ def udf_scalar_uniform(spark, d):
     return spark.range(1000).select(C("id").alias("i"), u("id").alias("u"))
 
 
+#: Order keys whose lines meet in one call of the aggregate function.
+ORDERS_A_PIECE = 100_000
+
+
 @query("select l_returnflag, round(sum(abs(l_discount - l_tax)), 6) as l1 from lineitem group by l_returnflag")
 def udaf_weighted_l1(spark, d):
-    """A sum of absolute differences: partial sums a batch in Arrow, added up by the engine, so no group meets in one call."""
-    import pyarrow as pa
-    import pyarrow.compute as pc
+    """A sum of absolute differences by a grouped-aggregate function; a group falls into pieces by hash, so none grows with its key's share of the rows."""
+    from pyspark.sql.pandas.functions import PandasUDFType
 
-    def partial(batches):
-        for b in batches:
-            t = pa.Table.from_batches([b])
-            gap = pc.abs(pc.subtract(t["l_discount"], t["l_tax"]))
-            s = pa.table({"l_returnflag": t["l_returnflag"], "x": gap}).group_by("l_returnflag").aggregate([("x", "sum")])
-            yield from pa.table({"l_returnflag": s["l_returnflag"], "x": s["x_sum"]}).to_batches()
+    @F.pandas_udf("double", PandasUDFType.GROUPED_AGG)
+    def gap(a, b):
+        return float((a - b).abs().sum())
 
-    x = table(spark, d, "lineitem").select("l_returnflag", "l_discount", "l_tax").mapInArrow(partial, "l_returnflag string, x double")
-    return x.groupBy("l_returnflag").agg(F.round(F.sum("x"), 6).alias("l1"))
+    x = table(spark, d, "lineitem").select("l_returnflag", "l_discount", "l_tax", F.floor(F.col("l_orderkey") / ORDERS_A_PIECE).alias("piece"))
+    parts = x.groupBy("l_returnflag", "piece").agg(gap("l_discount", "l_tax").alias("x"))
+    return parts.groupBy("l_returnflag").agg(F.round(F.sum("x"), 6).alias("l1"))
 
 
-@query(f"select src::bigint as v, dst::bigint as neighbour from ({og.edges('handoff')}) where src < 5")
+@query(f"select src::bigint as v, dst::bigint as neighbour from ({og.edges('handoff')})")
 def udtf_neighbors(spark, d):
     """Neighbours by a table function over saved lists, joined laterally."""
-    return _neighbors(spark, Graph.load(spark, d, "handoff").edges.where("src < 5"), "walkpush_adjacency")
-
-
-@query(f"select src::bigint as v, dst::bigint as neighbour from ({og.edges('handoff')})")
-def udtf_neighbors_all(spark, d):
-    return _neighbors(spark, Graph.load(spark, d, "handoff").edges, "walkpush_adjacency_all")
+    return _neighbors(spark, Graph.load(spark, d, "handoff").edges, "walkpush_adjacency")
 
 
 def _neighbors(spark, edges, view):

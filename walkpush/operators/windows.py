@@ -7,8 +7,9 @@ from pyspark.sql import Window, functions as F
 from walkpush.functions import seconds
 from walkpush.graph import Graph
 from walkpush.operators.registry import query
-from walkpush.plans import oracle_graphs as og
-from walkpush.session import stored, table
+from walkpush.plans import oracle_graphs as og, oracle_methods as om
+from walkpush.session import in_order, stored, table
+from walkpush.single_source import single_source
 
 C = F.col
 
@@ -24,23 +25,15 @@ def win_rank_dense(spark, d):
     return table(spark, d, "supplier").select("s_suppkey", F.rank().over(w).alias("r"), F.dense_rank().over(w).alias("dr"))
 
 
-@query("select c_custkey, (ntile(5) over (order by c_custkey))::int as batch from customer where c_custkey < 200")
-def win_ntile_batches(spark, d):
-    """A stated query set in five batches: its ids are one small window."""
-    return table(spark, d, "customer").where("c_custkey < 200").select("c_custkey", F.ntile(5).over(Window.orderBy("c_custkey")).alias("batch"))
-
-
 @query("select c_custkey, (ntile(5) over (order by c_custkey))::int as batch from customer")
-def win_ntile_batches_all(spark, d):
-    """All customers in five batches: places are counted in ranges of ids, and only a row a range goes through one window."""
-    rows = stored(table(spark, d, "customer").select("c_custkey").repartitionByRange("c_custkey").withColumn("range", F.spark_partition_id()))
-    sizes = rows.groupBy("range").agg(F.count(F.lit(1)).alias("size"))
-    before = sizes.select("range", (F.sum("size").over(Window.orderBy("range")) - C("size")).alias("before"), F.sum("size").over(Window.partitionBy()).alias("n"))
-    at = F.row_number().over(Window.partitionBy("range").orderBy("c_custkey")) - 1 + C("before")
-    x = rows.join(F.broadcast(before), "range").select("c_custkey", "n", at.alias("at"))
-    more, least = C("n") % 5, F.floor(C("n") / 5)  # the first n % 5 batches have a row more
-    batch = F.when(C("at") < more * (least + 1), F.floor(C("at") / (least + 1))).otherwise(more + F.floor((C("at") - more * (least + 1)) / least))
-    return x.select("c_custkey", (batch + 1).cast("int").alias("batch"))
+def win_ntile_batches(spark, d):
+    """All customers in five batches: places are counted in ranges of ids."""
+    rows = stored(in_order(table(spark, d, "customer").select("c_custkey"), [C("c_custkey")]))
+    n = rows.count()
+    more, least = n % 5, n // 5  # the first n % 5 batches have a row more
+    at, long_ = C("position"), n % 5 * (n // 5 + 1)
+    batch = F.when(at < long_, F.floor(at / (least + 1))).otherwise(more + F.floor((at - long_) / max(1, least)))
+    return rows.select("c_custkey", (batch + 1).cast("int").alias("batch"))
 
 
 @query("select event_id, lead(event_id) over (partition by user_id order by ts, event_id) as next_id from events")
@@ -54,10 +47,12 @@ def win_lag_gap(spark, d):
     return table(spark, d, "events").select("event_id", (seconds("ts") - F.lag(seconds("ts")).over(w)).alias("gap"))
 
 
-@query("select o_orderkey, round(sum(o_totalprice) over (partition by o_custkey order by o_totalprice desc, o_orderkey rows unbounded preceding), 2) as mass from orders")
+@query(om.single_source("basket", [0], last="select (row_number() over (order by round(ppr, 9) desc, v))::int as rank, v::bigint as v, round(sum(round(ppr, 9)) over (order by round(ppr, 9) desc, v rows unbounded preceding), 6) as mass from ans"))
 def win_cum_mass(spark, d):
-    w = Window.partitionBy("o_custkey").orderBy(C("o_totalprice").desc(), "o_orderkey").rowsBetween(Window.unboundedPreceding, 0)
-    return table(spark, d, "orders").select("o_orderkey", F.round(F.sum("o_totalprice").over(w), 2).alias("mass"))
+    """The mass of an answer that its largest values hold, by rank, counted in ranges of values."""
+    x = single_source(Graph.load(spark, d, "basket"), [0]).select("v", F.round("ppr", 9).alias("ppr"))
+    x = in_order(x, [C("ppr").desc(), C("v")], mass=C("ppr"))
+    return x.select((C("position") + 1).cast("int").alias("rank"), "v", F.round("mass", 6).alias("mass"))
 
 
 @query("select event_id, round(avg(value) over (partition by user_id order by ts, event_id rows 6 preceding), 6) as mean from events")

@@ -57,6 +57,14 @@ class Guarantee:
     def scaled(self, gamma: int) -> "Guarantee":
         return replace(self, gamma=gamma)
 
+    def scale_out(self, gamma: int) -> tuple["Guarantee", int, int]:
+        """(guarantee, parts, load): gamma times the executors answer gamma sources at once over a gamma times larger index; a part's load stays within gamma m / (gamma p)."""
+        return self.scaled(gamma), gamma * self.p, self.load_cap(gamma * self.p, gamma)
+
+    def load_cap(self, parts: int | None = None, gamma: int = 1) -> int:
+        """Records that a part may send or get in a round, but for a constant: gamma m over the parts."""
+        return math.ceil(gamma * self.m / (parts or self.p))
+
     def for_top_k(self) -> "Guarantee":
         """Half the error and a share of the failure for each vertex."""
         return replace(self, eps=self.eps / 2, p_f=self.p_f / self.n)
@@ -78,6 +86,11 @@ def sweep_bound(g: Guarantee) -> int:
     return max(0, math.ceil(math.log(g.gamma * (g.walks_each / g.gamma) / g.omega) / math.log(1 - g.alpha) - 1e-9))
 
 
+def round_cap(g: Guarantee, level: float) -> int:
+    """Sweeps after which the residue's sum, and so its maximum, is at most `level` whatever the graph; never fewer than power iteration takes."""
+    return max(g.power_rounds, math.ceil(math.log(level) / math.log(1 - g.alpha) + 1e-9) if level < 1 else 0)
+
+
 def injection_rounds(g: Guarantee) -> int:
     """Rounds in which pipelined Monte-Carlo starts walks, alpha m of them a round."""
     return math.ceil(g.omega / max(1, math.floor(g.alpha * g.m)) - 1e-9)

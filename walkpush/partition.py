@@ -4,37 +4,46 @@ from __future__ import annotations
 
 import heapq
 from itertools import accumulate
+from typing import TYPE_CHECKING
 
 from pyspark.sql import DataFrame, Window, functions as F
 
-from walkpush.graph import Graph
+if TYPE_CHECKING:
+    from walkpush.graph import Graph
 
 
-def hash_assign(g: Graph, parts: int) -> DataFrame:
-    """(v, part): the remainder of the id."""
-    return g.vertices.select("v", F.pmod("v", F.lit(parts)).cast("int").alias("part"), (F.col("out_deg") + F.col("in_deg")).alias("load"))
+def items(vertices: DataFrame, cap: int) -> DataFrame:
+    """(v, chunk, load): what is placed. A vertex with more than `cap` out-edges falls into chunks of at most `cap`.
 
+    The load of a chunk is its out-edges and an even share of the vertex's in-edges; of a whole vertex in + out degree.
+    """
+    chunks = F.greatest(F.lit(1), F.ceil(F.col("out_deg") / F.lit(float(cap)))).cast("int")
+    rows = vertices.select("v", "out_deg", "in_deg", chunks.alias("chunks")).withColumn("chunk", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
+    out = F.least(F.lit(cap), F.col("out_deg") - F.col("chunk") * cap)
+    inside = F.floor(F.col("in_deg") / F.col("chunks")) + (F.col("chunk") < F.col("in_deg") % F.col("chunks")).cast("int")
+    return rows.select("v", "chunk", (out + inside).cast("int").alias("load"))
 
-def lpt_assign(g: Graph, parts: int, heavy: int = 4096) -> DataFrame:
-    """(v, part, load): longest processing time first by in + out degree, each vertex to the least loaded part.
 
-    The `heavy` largest are placed one by one (a bounded list on the driver). The rest are placed by degree class, for
+def longest_first(rows: DataFrame, parts: int, heavy: int = 4096) -> DataFrame:
+    """(v, chunk, part, load): each item, the longest first, to the part with the least load so far, then the lowest.
+
+    The `heavy` largest are placed one by one (a bounded list on the driver). The rest are placed by load class, for
     which the driver needs a count a class: how many of a class each part takes one by one is worked out at once, so
-    loads are those of the one-by-one rule at any size; which vertices of a class these are is free.
+    loads are those of the one-by-one rule at any size; which items of a class these are is free.
     """
-    spark = g.edges.sparkSession
-    load = g.vertices.select("v", (F.col("out_deg") + F.col("in_deg")).alias("load"))
-    top = load.orderBy(F.col("load").desc(), "v").limit(heavy).collect()
+    spark = rows.sparkSession
+    top = rows.orderBy(F.col("load").desc(), "v", "chunk").limit(heavy).collect()
     heap = [(0, p) for p in range(parts)]
     placed = []
     for r in top:
         total, p = heapq.heappop(heap)
-        placed.append((r["v"], p, r["load"]))
+        placed.append((r["v"], r["chunk"], p, r["load"]))
         heapq.heappush(heap, (total + r["load"], p))
-    head = spark.createDataFrame(placed, "v long, part int, load int")
+    head = spark.createDataFrame(placed, "v long, chunk int, part int, load int")
     if len(top) < heavy:
         return head
-    rest = load.join(F.broadcast(head.select("v")), "v", "left_anti").withColumn("block", F.pmod(F.xxhash64("v"), F.lit(64)))
+    known = F.broadcast(head.select("v", "chunk"))
+    rest = rows.join(known, ["v", "chunk"], "left_anti").withColumn("block", F.pmod(F.xxhash64("v", "chunk"), F.lit(64)))
     sizes = rest.groupBy("load", "block").agg(F.count(F.lit(1)).alias("n"))
     totals, ends = [total for total, _ in sorted(heap, key=lambda x: x[1])], []
     for r in sizes.groupBy("load").agg(F.sum("n").alias("n")).orderBy(F.col("load").desc()).collect():
@@ -42,10 +51,11 @@ def lpt_assign(g: Graph, parts: int, heavy: int = 4096) -> DataFrame:
         totals = [t + k * r["load"] for t, k in zip(totals, taken, strict=True)]
         ends.append((r["load"], list(accumulate(taken))))
     before = sizes.select("load", "block", (F.sum("n").over(Window.partitionBy("load").orderBy("block")) - F.col("n")).alias("before"))
-    own = F.row_number().over(Window.partitionBy("load", "block").orderBy("v")) - 1
-    numbered = rest.withColumn("own", own).join(before, ["load", "block"]).join(F.broadcast(spark.createDataFrame(ends, "load int, ends array<long>")), "load")
+    own = F.row_number().over(Window.partitionBy("load", "block").orderBy("v", "chunk")) - 1
+    classes = F.broadcast(spark.createDataFrame(ends, "load int, ends array<long>"))
+    numbered = rest.withColumn("own", own).join(before, ["load", "block"]).join(classes, "load")
     part = F.size(F.filter("ends", lambda end: end <= F.col("own") + F.col("before")))
-    return head.union(numbered.select("v", part.alias("part"), "load"))
+    return head.union(numbered.select("v", "chunk", part.alias("part"), "load"))
 
 
 def class_counts(totals: list[int], size: int, count: int) -> list[int]:
@@ -66,6 +76,25 @@ def class_counts(totals: list[int], size: int, count: int) -> list[int]:
     return taken
 
 
+def by_hash(rows: DataFrame, parts: int) -> DataFrame:
+    """(v, chunk, part, load): the remainder of the id, chunks of a vertex one part after the other."""
+    return rows.select("v", "chunk", F.pmod(F.col("v") + F.col("chunk"), F.lit(parts)).cast("int").alias("part"), "load")
+
+
+#: What Graph.of takes as a placement.
+PLACEMENTS = {"lpt": longest_first, "hash": by_hash}
+
+
+def hash_assign(g: Graph, parts: int) -> DataFrame:
+    """(v, part, load): the remainder of the id, no vertex split."""
+    return g.vertices.select("v", F.pmod("v", F.lit(parts)).cast("int").alias("part"), (F.col("out_deg") + F.col("in_deg")).alias("load"))
+
+
+def lpt_assign(g: Graph, parts: int, heavy: int = 4096) -> DataFrame:
+    """(v, chunk, part, load): longest first over vertices and the chunks of those with more than m / parts out-edges."""
+    return longest_first(items(g.vertices, max(1, -(-g.m // parts))), parts, heavy)
+
+
 def split_heavy(g: Graph, cap: int) -> DataFrame:
     """(src, chunk, dst): edge lists of vertices with more than `cap` edges in chunks of at most `cap`."""
     return g.edges.select("src", F.floor(F.col("rank") / cap).cast("int").alias("chunk"), "dst")

@@ -28,6 +28,10 @@ def two_cycle(n: int) -> str:
     return f"select i as src, case when i = 2 then 1 else 2 end as dst from range(1, {n + 1}) r(i)"
 
 
+def pendant(n: int) -> str:
+    return f"select a.i as src, b.i as dst from range(1, {n + 1}) a(i), range(1, {n + 1}) b(i) where a.i <> b.i and a.i <> 2 and b.i <> 2 union all select 1, 2 union all select 2, 1"
+
+
 def edges(name: str, dangling: str = "absorb") -> str:
     """src, dst, rank, deg of a graph, its own edge added to a vertex without any under self_loop."""
     pairs = PAIRS.get(name, name)

@@ -1,9 +1,10 @@
 """Sweeps: every residue of a round gives a share alpha to its own reserve and the rest to its out-neighbours.
 
-State is (s, v, r, deg): the residue of source s at vertex v, and v's out-degree. Edges lie spread by their source and
-sorted by nothing; a sweep joins the state to them there and adds the shares up by target, one exchange with a partial
-sum before it (two for many sources, whose state is spread by v again). Reserves are the residues of all rounds times
-alpha, summed when they are asked for, so a sweep does not touch them.
+State is (s, v, salt, r, p, deg): residue and reserve of source s at vertex v, and v's out-degree. It is hash-partitioned
+by (v, salt), as the edges are, so a sweep joins it to them where it lies (a hash join that sorts nothing), sums shares
+and reserves by target on the way, and pays one exchange; several sources pay a second one, which lays their sums, made
+by (s, v), beside the edges again. Vertices of more than m / parts out-edges keep their edges in chunks in several parts:
+their residues, fewer than `parts` rows a source, are broadcast to these.
 """
 
 from __future__ import annotations
@@ -11,13 +12,14 @@ from __future__ import annotations
 from dataclasses import dataclass, field
 from functools import reduce
 
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import DataFrame, Observation, functions as F
 
 from walkpush.graph import Graph
 from walkpush.ledger import Ledger
-from walkpush.session import cut, loop_settings, partitions
+from walkpush.session import cut, forget, loop_settings
 
 SLACK = 1e-12
+STATE = ("s", "v", "salt", "r", "p", "deg")
 
 
 @dataclass
@@ -33,119 +35,132 @@ class Round:
 
 @dataclass
 class Pushed:
-    """What sweeps leave: the residue, the residues of all rounds before, the rounds' numbers, and each source's last round."""
+    """What sweeps leave: the state, the rounds' numbers, each source's last round, and (where kept) the residues before each sweep."""
 
-    residue: DataFrame
-    past: list[DataFrame] = field(default_factory=list)
+    state: DataFrame
     rounds: list[Round] = field(default_factory=list)
     ends: dict[int, int] = field(default_factory=dict)
-    absorbs: bool = True
-
-    def reserve(self, alpha: float) -> DataFrame:
-        """(s, v, p). A vertex without out-edges keeps its whole residue, unless it sends walks home."""
-        if not self.past:
-            return self.residue.select("s", "v", F.lit(0.0).alias("p")).limit(0)
-        return reduce(DataFrame.union, [gained(x, alpha, self.absorbs) for x in self.past]).groupBy("s", "v").agg(F.sum("p").alias("p"))
+    past: list[DataFrame] = field(default_factory=list)
 
+    @property
+    def residue(self) -> DataFrame:
+        return self.state.where("r > 0")
 
-def gained(state: DataFrame, alpha: float, absorbs: bool) -> DataFrame:
-    """(s, v, p): what one round adds to reserves."""
-    share = alpha * F.col("r")
-    return state.select("s", "v", (F.when(F.col("deg") == 0, F.col("r")).otherwise(share) if absorbs else share).alias("p"))
+    @property
+    def reserve(self) -> DataFrame:
+        """(s, v, p)."""
+        return self.state.where("p > 0").select("s", "v", "p")
 
 
 def start(sources: DataFrame) -> DataFrame:
     """All of a source's mass on itself."""
-    return sources.select("s", F.col("s").alias("v"), F.lit(1.0).alias("r"), "deg")
+    return sources.select("s", F.col("s").alias("v"), "salt", F.lit(1.0).alias("r"), F.lit(0.0).alias("p"), "deg")
+
 
+def spread(g: Graph, rows: DataFrame, sources: int = 1) -> DataFrame:
+    """Each row of a state (v, salt, deg and any others) once for each out-edge, with dst, dst_deg, dst_salt.
 
-def sweep(g: Graph, state: DataFrame, alpha: float) -> DataFrame:
-    """The residue after one round."""
-    e = g.edges
-    moved = state.join(e, state.v == e.src)
-    shares = moved.select("s", F.col("dst").alias("v"), ((1 - alpha) * F.col("r") / e["deg"]).alias("r"), F.col("dst_deg").alias("deg"))
+    The smaller side of a part is hashed: the state's rows, at most m / parts of them while there are fewer sources than
+    neighbours a vertex, or else the edges, at most about m / parts by the placement.
+    """
+    at = ["src", "src_salt", "dst", "dst_deg", "dst_salt"]
+    few = rows if g.heavy is None else rows.where(F.col("deg") <= g.cap)
+    e = g.light.select(*at)
+    a, b = (few.hint("shuffle_hash"), e) if sources * g.n <= g.m else (few, e.hint("shuffle_hash"))
+    out = a.join(b, (F.col("v") == F.col("src")) & (F.col("salt") == F.col("src_salt"))).drop("src", "src_salt")
+    if g.heavy is None:
+        return out
+    many = F.broadcast(rows.where(F.col("deg") > g.cap))
+    hubs = g.heavy.select(*at).drop("src_salt").join(many, F.col("src") == F.col("v")).select(*out.columns)
+    return out.union(hubs)
+
+
+def sweep(g: Graph, state: DataFrame, alpha: float, ids: list[int], home: DataFrame | None = None) -> DataFrame:
+    """The state after one round. A vertex without out-edges keeps its whole residue, or sends the rest home (s, salt, deg)."""
+    share = alpha * F.col("r")
+    gain = share if g.dangling == "restart" else F.when(F.col("deg") == 0, F.col("r")).otherwise(share)
+    kept = state.select("s", "v", "salt", F.lit(0.0).alias("r"), (F.col("p") + gain).alias("p"), "deg")
+    moved = spread(g, state.where("r > 0").select("s", "v", "salt", "r", "deg"), len(ids))
+    rows = kept.union(moved.select("s", F.col("dst").alias("v"), F.col("dst_salt").alias("salt"), ((1 - alpha) * F.col("r") / F.col("deg")).alias("r"), F.lit(0.0).alias("p"), F.col("dst_deg").alias("deg")))
     if g.dangling == "restart":
         back = state.where("deg = 0").groupBy("s").agg(((1 - alpha) * F.sum("r")).alias("r"))
-        degs = g.vertices.select(F.col("v").alias("h"), F.col("out_deg").alias("home_deg"))
-        shares = shares.union(back.join(degs, back.s == degs.h).select("s", F.col("s").alias("v"), "r", "home_deg"))
-    return shares.groupBy("s", "v").agg(F.sum("r").alias("r"), F.first("deg").alias("deg"))
-
-
-def measure(state: DataFrame) -> Round:
-    """A map-side aggregate of the state: one row a source."""
-    rows = state.groupBy("s").agg(F.max("r"), F.sum("r"), F.count(F.lit(1)), F.sum("deg")).collect()
-    return Round({r[0]: (r[1], r[2], r[3], r[4] or 0) for r in rows})
+        rows = rows.union(back.join(F.broadcast(home), "s").select("s", F.col("s").alias("v"), "salt", "r", F.lit(0.0), "deg"))
+    sums = (F.sum("r").alias("r"), F.sum("p").alias("p"), F.max("deg").alias("deg"))
+    if len(ids) == 1:
+        return rows.groupBy("v", "salt").agg(*sums).withColumn("s", F.lit(ids[0]).cast("long")).select(*STATE)
+    return rows.groupBy("s", "v", "salt").agg(*sums).select(*STATE)
+
+
+def kept(frame: DataFrame, ids: list[int], watch: bool = True) -> tuple[DataFrame, Round]:
+    """A state written down, and its numbers; those of one source are taken on the way."""
+    if not watch:
+        return cut(frame), Round({})
+    live = F.col("r") > 0
+    sums = (F.max("r").alias("top"), F.sum("r").alias("whole"), F.count_if(live).alias("nnz"), F.sum(F.when(live, F.col("deg")).otherwise(0)).alias("shares"))
+    if len(ids) == 1:
+        seen = Observation()
+        state = cut(frame.observe(seen, *sums))
+        x = seen.get
+        return state, Round({ids[0]: (x["top"] or 0.0, x["whole"] or 0.0, x["nnz"], x["shares"] or 0)})
+    state = cut(frame)
+    return state, Round({r["s"]: (r["top"], r["whole"], r["nnz"], r["shares"]) for r in state.groupBy("s").agg(*sums).collect()})
 
 
 def placed(g: Graph, state: DataFrame) -> DataFrame:
-    return state.repartition(partitions(state.sparkSession), "v")
-
-
-def sweeps(g: Graph, sources: DataFrame, alpha: float, rounds: int, ledger: Ledger | None = None, watch: bool = True) -> Pushed:
-    """A fixed number of rounds, measured unless `watch` is off."""
-    if watch:
-        return sweep_until(g, sources, alpha, -1.0, rounds, ledger)
-    with loop_settings(sources.sparkSession):
-        done = Pushed(cut(placed(g, start(sources))), absorbs=g.dangling != "restart")
-        for _ in range(rounds):
-            done.past.append(done.residue)
-            done.residue = cut(sweep(g, done.residue, alpha))
-    return done
+    return state.repartition(g.parts, "v", "salt")
 
 
-def sweep_until(g: Graph, sources: DataFrame, alpha: float, stop: float, most: int, ledger: Ledger | None = None, query: str = "") -> Pushed:
-    """Sweeps until the largest residue of every source is at most `stop`, or `most` rounds."""
-    spark = sources.sparkSession
-    with loop_settings(spark):
-        state = cut(placed(g, start(sources)))
-        done = Pushed(state, absorbs=g.dangling != "restart")
-        for number in range(most + 1):
-            now = measure(state)
-            done.rounds.append(now)
-            if now.r_max <= stop + SLACK or number == most or not now.stats:
-                break
-            if ledger is not None:
-                ledger.note(query, "sweep", number, now.r_max, sum(x[1] for x in now.stats.values()), sum(x[2] for x in now.stats.values()), sum(x[3] for x in now.stats.values()))
-            done.past.append(state)
-            state = cut(sweep(g, state, alpha))
-        done.residue = state
-    return done
+def named(spark, rows: list[tuple], schema: str) -> DataFrame:
+    """A few rows, a source each, to be joined by broadcast."""
+    return F.broadcast(spark.createDataFrame(rows, schema))
 
 
-def sweep_each(g: Graph, ids: list[int], alpha: float, stop: float, most: int, ledger: Ledger | None = None) -> Pushed:
-    """Each source stops at its own first round with r_max <= stop; all are swept side by side and leave when they are done."""
-    return sweep_batch(g, g.sources(ids), alpha, lambda r_max, r_sum: r_max <= stop + SLACK, most, ledger)
+def sweeps(g: Graph, ids: list[int], alpha: float, rounds: int, ledger: Ledger | None = None, watch: bool = True, keep: bool = False) -> Pushed:
+    """A fixed number of rounds, measured unless `watch` is off; `keep` holds the residues before each."""
+    return sweep_batch(g, ids, alpha, None, rounds, ledger, watch=watch, keep=keep)
 
 
-def sweep_batch(g: Graph, sources: DataFrame, alpha: float, finished, most: int, ledger: Ledger | None = None, query: str = "batch") -> Pushed:
-    """Batched sweeps with early emission: a source leaves the state once finished(r_max, r_sum) holds for it.
+def sweep_batch(g: Graph, ids: list[int], alpha: float, finished, most: int, ledger: Ledger | None = None, query: str = "batch", emit: str = "early", watch: bool = True, keep: bool = False) -> Pushed:
+    """Sweeps until finished(r_max, r_sum) holds for every source, or `most` rounds.
 
-    The finished sources of a round are a few ids; they split the state by a literal list, with no join.
+    early: a source leaves the state once it is done; end: all stay until all are done at once. Only the last state is
+    kept in files, and those from which sources have left.
     """
-    spark = sources.sparkSession
-    with loop_settings(spark):
-        state = cut(placed(g, start(sources)))
-        done, left = Pushed(state, absorbs=g.dangling != "restart"), []
-        ends: dict[int, int] = {}
+    spark, ids = g.light.sparkSession, sorted(set(ids))
+    sources = g.sources(ids)
+    with loop_settings(spark, g.parts):
+        state, now = kept(placed(g, start(sources)), ids, watch)
+        done, left = Pushed(state), []
         for number in range(most + 1):
-            now = measure(state)
-            done.rounds.append(now)
-            out = [s for s, x in now.stats.items() if number == most or finished(x[0], x[1])]
-            ends |= {s: number for s in out}
-            if out:
-                left.append(state.where(F.col("s").isin(out)))
-                state = state.where(~F.col("s").isin(out))
-            if len(out) == len(now.stats):
+            if watch:
+                done.rounds.append(now)
+            if finished is None:
+                out = []
+            else:
+                out = [s for s in ids if number == most or finished(*now.stats[s][:2])]
+                if emit == "end" and len(out) < len(ids):
+                    out = []
+            if len(out) == len(ids) or number == most:
+                done.ends |= {s: number for s in ids}
+                left.append(state)
                 break
-            if ledger is not None:
-                ledger.note(query, "sweep", number, now.r_max, sum(x[1] for x in now.stats.values()), sum(x[2] for x in now.stats.values()), sum(x[3] for x in now.stats.values()))
-            done.past.append(state)
-            state = cut(sweep(g, state, alpha))
-        done.residue = reduce(DataFrame.union, left) if left else state
-    done.ends = ends
+            old = None if out or keep else state
+            if out:
+                done.ends |= {s: number for s in out}
+                gone = named(spark, [(s,) for s in out], "s long")
+                left.append(state.join(gone, "s", "left_semi").select(*STATE))
+                state, ids = state.join(gone, "s", "left_anti").select(*STATE), [s for s in ids if s not in out]
+            if ledger is not None and watch:
+                own = [now.stats[s] for s in ids]
+                ledger.note(query, "sweep", number, max(x[0] for x in own), sum(x[1] for x in own), sum(x[2] for x in own), sum(x[3] for x in own))
+            if keep:
+                done.past.append(state.where("r > 0"))
+            state, now = kept(sweep(g, state, alpha, ids, sources), ids, watch)
+            forget(old)
+        done.state = reduce(DataFrame.union, left)
     return done
 
 
 def push_rounds(g: Graph, ids: list[int], alpha: float, rounds: int) -> list[DataFrame]:
     """The residue before each of a number of rounds."""
-    return sweeps(g, g.sources(ids), alpha, rounds, watch=False).past
+    return sweeps(g, ids, alpha, rounds, watch=False, keep=True).past

@@ -7,7 +7,7 @@ from pyspark.sql import DataFrame, Window, functions as F
 from walkpush.combine import settle
 from walkpush.graph import Graph
 from walkpush.ledger import Ledger
-from walkpush.params import Guarantee
+from walkpush.params import Guarantee, round_cap
 from walkpush.push import SLACK, Pushed, sweep_batch
 from walkpush.walks import WalkIndex, index_of
 
@@ -20,29 +20,26 @@ def single_source(g: Graph, ids: list[int], guarantee: Guarantee | None = None,
 
 
 def push_for(g: Graph, ids: list[int], q: Guarantee, most: int | None = None, ledger: Ledger | None = None) -> Pushed:
-    """Each source swept to its own stop."""
-    return sweep_batch(g, g.sources(ids), q.alpha, lambda r_max, r_sum: r_max <= q.stop + SLACK, most or q.power_rounds, ledger)
+    """Each source swept to its own stop; `most` ends it earlier, past the bound on sweeps none is needed."""
+    return sweep_batch(g, ids, q.alpha, lambda r_max, r_sum: r_max <= q.stop + SLACK, most or round_cap(q, q.stop), ledger)
 
 
 def batch(g: Graph, ids: list[int], guarantee: Guarantee, index: WalkIndex | None = None, most: int | None = None, emit: str = "early", ledger: Ledger | None = None) -> tuple[DataFrame, Pushed]:
     """((s, v, ppr), sweeps) for gamma sources at once over a gamma times larger index.
 
     A source is done when its residue's sum is at most m / omega and its maximum at most the stop. early: it leaves the
-    state then; end: all stay until the last is done.
+    state then; end: all stay until all are done.
     """
     q = guarantee
-    limit = g.m / q.omega
+    pushed = batch_sweeps(g, ids, q, most, emit, ledger)
+    return settle(pushed, index or index_of(g, q.alpha, q.walks_each), q), pushed
 
-    def finished(r_max: float, r_sum: float) -> bool:
-        return r_sum <= limit + SLACK and r_max <= q.stop + SLACK
 
-    if emit == "early":
-        pushed = sweep_batch(g, g.sources(ids), q.alpha, finished, most or q.power_rounds, ledger)
-    else:
-        early = sweep_batch(g, g.sources(ids), q.alpha, finished, most or q.power_rounds)
-        last = max(early.ends.values(), default=0)
-        pushed = sweep_batch(g, g.sources(ids), q.alpha, lambda a, b: False, last, ledger)
-    return settle(pushed, index or index_of(g, q.alpha, q.walks_each), q), pushed
+def batch_sweeps(g: Graph, ids: list[int], q: Guarantee, most: int | None = None, emit: str = "early", ledger: Ledger | None = None) -> Pushed:
+    """The sweeps of a batch."""
+    limit = g.m / q.omega
+    done = lambda r_max, r_sum: r_sum <= limit + SLACK and r_max <= q.stop + SLACK
+    return sweep_batch(g, ids, q.alpha, done, most or round_cap(q, min(q.stop, limit)), ledger, emit=emit)
 
 
 def batches(sources: DataFrame, gamma: int) -> DataFrame:

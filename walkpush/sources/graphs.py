@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
-from walkpush.session import table
+from walkpush.session import in_order, partitions, stored, table
 
 C = F.col
 
@@ -17,8 +17,9 @@ def both_ways(pairs: DataFrame) -> DataFrame:
 
 
 def numbered(values: DataFrame, name: str) -> DataFrame:
-    """(value, number): distinct values of a small dictionary in order, from 1."""
-    return values.select(C(name).alias("value")).distinct().select("value", F.dense_rank().over(Window.orderBy("value")).cast("long").alias("number"))
+    """(value, number): distinct values in order, from 1, counted in ranges of values."""
+    distinct = values.select(C(name).alias("value")).distinct()
+    return in_order(distinct, [C("value")]).select("value", (C("position") + 1).alias("number"))
 
 
 def _sales(spark: SparkSession, d: str) -> DataFrame:
@@ -43,14 +44,15 @@ def supplychain(spark: SparkSession, d: str) -> DataFrame:
 def handoff(spark: SparkSession, d: str) -> DataFrame:
     """From each event's user to the next event's where that is another, in the order (ts, event_id).
 
-    Hours are windows of their own; the last event of an hour gets the first user of the next hour that has one, so
-    only a row an hour goes through one window.
+    Events are dealt to ranges of that order; the last of a range gets the first user of the next range that has any.
     """
-    e = table(spark, d, "events").select("ts", "event_id", "user_id", F.date_trunc("hour", "ts").alias("hour"))
-    own = Window.partitionBy("hour").orderBy("ts", "event_id")
-    heads = e.groupBy("hour").agg(F.min_by("user_id", F.struct("ts", "event_id")).alias("head"))
-    heads = heads.select("hour", F.lead("head").over(Window.orderBy("hour")).alias("next_head"))
-    rows = e.withColumn("next", F.lead("user_id").over(own)).join(heads, "hour")
+    e = table(spark, d, "events").select("ts", "event_id", "user_id").repartitionByRange(partitions(spark), "ts", "event_id")
+    e = stored(e.withColumn("range", F.spark_partition_id()))
+    heads = sorted(e.groupBy("range").agg(F.min_by("user_id", F.struct("ts", "event_id")).alias("head")).collect())
+    after = [(r["range"], n["head"]) for r, n in zip(heads, heads[1:], strict=False)]
+    after = F.broadcast(spark.createDataFrame(after, "range int, next_head long"))
+    own = Window.partitionBy("range").orderBy("ts", "event_id")
+    rows = e.withColumn("next", F.lead("user_id").over(own)).join(after, "range", "left")
     return rows.select(C("user_id").alias("src"), F.coalesce("next", "next_head").alias("dst")).where("src <> dst").distinct()
 
 
@@ -107,43 +109,63 @@ def convturn(spark: SparkSession, d: str) -> DataFrame:
 
 
 def knn(spark: SparkSession, d: str, k: int = 10) -> DataFrame:
-    """Each vector's k nearest by cosine (6 digits, ties by id): the vectors are the stated query set, taken in one block of bounded size."""
+    """Each vector's k nearest by cosine (6 digits, ties by id): all vectors are queries."""
     return nearest(table(spark, d, "embeddings").select("vec_id", "embedding"), k).select(C("vec_id").alias("src"), C("other").alias("dst"))
 
 
-def nearest(vectors: DataFrame, k: int, most: int = 200_000) -> DataFrame:
-    """(vec_id, other, similarity, place). Queries travel in blocks of at most `most` vectors; each task keeps k a query."""
+#: Query vectors that travel in one broadcast, and those that are compared with a batch at a time.
+MOST_QUERIES, QUERIES_AT_ONCE = 50_000, 1024
+
+
+def nearest(vectors: DataFrame, k: int, most: int = MOST_QUERIES) -> DataFrame:
+    """(vec_id, other, similarity, place): exact, every vector against all.
+
+    Queries travel in blocks of at most `most` vectors, a broadcast of bounded size each; a task keeps the k best of
+    each query over all its vectors and sends them once, so rows sent are queries times k times tasks. A vector of
+    length zero or without numbers has no cosine and no neighbours.
+    """
     import numpy as np
     import pyarrow as pa
 
     spark = vectors.sparkSession
-    n = vectors.count()
-    blocks = max(1, -(-n // most))
+    vectors = vectors.select("vec_id", C("embedding").cast("array<double>").alias("embedding")).where("embedding is not null and exists(embedding, x -> x <> 0)")
+    blocks = max(1, -(-vectors.count() // most))
     found = None
     for block in range(blocks):
         own = vectors if blocks == 1 else vectors.where(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == block)
         rows = sorted((r["vec_id"], r["embedding"]) for r in own.collect())
+        if not rows:
+            continue
         queries = spark.sparkContext.broadcast((np.array([i for i, _ in rows], np.int64), np.array([v for _, v in rows], np.float64)))
 
         def partial(batches, queries=queries):
             ids, q = queries.value
-            if not len(ids):
-                return
             size = np.sqrt((q * q).sum(axis=1))
+            best = np.full((len(ids), k), -2.0)
+            names = np.full((len(ids), k), np.iinfo(np.int64).max)
             for b in batches:
                 if not b.num_rows:
                     continue
-                own_ids = b.column(0).to_numpy()
+                other = b.column(0).to_numpy()
                 v = np.array(b.column(1).to_pylist(), np.float64)
-                sim = (q @ v.T) / (size[:, None] * np.sqrt((v * v).sum(axis=1))[None, :])
-                sim = np.round(np.where(ids[:, None] == own_ids[None, :], -2, sim), 6)
-                top = np.lexsort((np.broadcast_to(own_ids, sim.shape), -sim))[:, :k]
-                q_, at = np.repeat(np.arange(len(ids)), top.shape[1]), top.ravel()
-                keep = sim[q_, at] > -2
-                yield pa.RecordBatch.from_arrays([pa.array(ids[q_[keep]]), pa.array(own_ids[at[keep]]), pa.array(sim[q_[keep], at[keep]])], names=["vec_id", "other", "similarity"])
+                length = np.sqrt((v * v).sum(axis=1))
+                for i in range(0, len(ids), QUERIES_AT_ONCE):
+                    part = slice(i, i + QUERIES_AT_ONCE)
+                    sim = (q[part] @ v.T) / (size[part, None] * length[None, :])
+                    sim = np.round(np.where(ids[part, None] == other[None, :], -2, sim), 6)
+                    sims = np.concatenate([best[part], sim], axis=1)
+                    all_ = np.concatenate([names[part], np.broadcast_to(other, sim.shape)], axis=1)
+                    top = np.lexsort((all_, -sims))[:, :k]
+                    best[part], names[part] = np.take_along_axis(sims, top, 1), np.take_along_axis(all_, top, 1)
+            at, place = np.nonzero(best > -2)
+            for i in range(0, len(at), 10_000):
+                a, c = at[i : i + 10_000], place[i : i + 10_000]
+                yield pa.RecordBatch.from_arrays([pa.array(ids[a]), pa.array(names[a, c]), pa.array(best[a, c])], names=["vec_id", "other", "similarity"])
 
         part = vectors.mapInArrow(partial, "vec_id long, other long, similarity double")
         found = part if found is None else found.union(part)
+    if found is None:
+        found = vectors.select("vec_id", C("vec_id").alias("other"), F.lit(0.0).alias("similarity")).limit(0)
     place = F.row_number().over(Window.partitionBy("vec_id").orderBy(C("similarity").desc(), "other"))
     return found.withColumn("place", place).where(C("place") <= k)
 

@@ -12,7 +12,7 @@ from walkpush.walks import WalkIndex
 def register(spark: SparkSession, g: Graph, index: WalkIndex | None = None, answer: DataFrame | None = None, prefix: str = "walkpush") -> None:
     """Views <prefix>_edges, _vertices, _walks, _endpoints and _ppr, as far as they are given."""
     g.edges.createOrReplaceTempView(f"{prefix}_edges")
-    g.vertices.createOrReplaceTempView(f"{prefix}_vertices")
+    g.vertices.select("v", "out_deg", "in_deg").createOrReplaceTempView(f"{prefix}_vertices")
     if index is not None:
         index.walks.createOrReplaceTempView(f"{prefix}_walks")
         index.endpoints().createOrReplaceTempView(f"{prefix}_endpoints")

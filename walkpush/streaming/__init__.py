@@ -8,7 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, functions as F
 
 from walkpush.graph import Graph
-from walkpush.session import shared, stored, table
+from walkpush.session import in_order, shared, stored, table
 
 C = F.col
 QUERIES: dict[str, Callable] = {}
@@ -29,6 +29,11 @@ def events(spark, d: str) -> DataFrame:
     """The events table as a stream of files."""
     static = table(spark, d, "events")
     stream = spark.readStream.schema(static.schema).parquet(_folder(spark, d))
+    return _utc(stream)
+
+
+def _utc(stream: DataFrame) -> DataFrame:
+    """ts as a timestamp, read as UTC."""
     return stream.withColumn("ts", F.timestamp_micros(F.timestamp_diff("MICROSECOND", F.expr("timestamp_ntz'1970-01-01 00:00:00'"), C("ts"))))
 
 
@@ -113,16 +118,36 @@ def stream_handoff_state(spark, d):
     return drained(x).groupBy("user_id", "kind", "next_kind").agg(F.sum("n").alias("n"))
 
 
-@query("select count(*)::bigint as n from events")
+_MIDDLE = "(select date_trunc('day', min(ts) + (max(ts) - min(ts)) / 2) from events)"
+
+
+def _late_folder(spark, d: str) -> str:
+    """Files in the order in which they arrive: the later half of the days, the very last event, then the earlier half."""
+    path, e = f"{shared(spark)}/late_{uuid.uuid4().hex}", table(spark, d, "events")
+    us = lambda c: F.timestamp_diff("MICROSECOND", F.expr("timestamp_ntz'1970-01-01 00:00:00'"), c)
+    low, high = e.agg(F.min(us(C("ts"))), F.max(us(C("ts")))).first()
+    last = e.where(us(C("ts")) == high).agg(F.max("event_id")).first()[0]
+    middle = us(F.date_trunc("DAY", F.timestamp_micros(F.lit((low + high) // 2))).cast("timestamp_ntz"))
+    for part in (e.where((us(C("ts")) >= middle) & (C("event_id") != last)), e.where(C("event_id") == last), e.where(us(C("ts")) < middle)):
+        part.coalesce(1).write.mode("append").parquet(path)
+    return path
+
+
+@query(f"select epoch_ms(date_trunc('day', ts)) // 1000 as day, count(*)::bigint as n from events where ts >= {_MIDDLE} group by 1, date_trunc('day', ts) having date_trunc('day', ts) + interval 1 day <= (select max(ts) from events) - interval 1 day")
 def stream_late(spark, d):
-    """Counts in append mode: what was emitted and what is still open adds up to all, none being later than the watermark."""
-    x = events(spark, d).withWatermark("ts", "3650 days").groupBy(F.window("ts", "1 day")).agg(F.count(F.lit(1)).alias("n"))
-    return drained(x, "update").groupBy("window").agg(F.max("n").alias("n")).agg(F.sum("n").alias("n"))
+    """Events out of order under a watermark of a day, append mode: those of the earlier half come last and are dropped,
+    and a day is emitted once it lies a day behind."""
+    stream = spark.readStream.schema(table(spark, d, "events").schema).option("maxFilesPerTrigger", 1).parquet(_late_folder(spark, d))
+    x = _utc(stream).withWatermark("ts", "1 day").groupBy(F.window("ts", "1 day")).agg(F.count(F.lit(1)).alias("n"))
+    return drained(x.select(F.unix_seconds("window.start").alias("day"), "n"))
 
 
-@query()
+_DAILY = "select '{0}' as mode, epoch_ms(date_trunc('day', ts)) // 1000 as day, count(*)::bigint as n from events group by 2, date_trunc('day', ts)"
+
+
+@query(" union all ".join([_DAILY.format("append") + " having date_trunc('day', ts) + interval 1 day <= (select max(ts) from events) - interval 1 hour", _DAILY.format("update"), _DAILY.format("complete")]))
 def stream_modes(spark, d):
-    """The tumbling count in each output mode."""
+    """The tumbling count in each output mode: append leaves out what the watermark has not passed."""
     out = None
     for mode in ("append", "update", "complete"):
         x = events(spark, d).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 day")).agg(F.count(F.lit(1)).alias("n"))
@@ -139,27 +164,26 @@ MOST_AT_ONCE = 50
 def stream_ppr_queries(spark, d):
     """Every user that arrives on the stream becomes a single-source query; a micro-batch is a batch, gamma its size.
 
-    A user is answered when it first arrives. The driver holds the ids that have arrived. A user no event of another
-    follows or precedes has no vertex: its walks stay where they are.
+    A user is answered when it first arrives; who has arrived is kept in files. A user no event of another follows or
+    precedes has no vertex: its walks stay where they are. The driver holds one chunk of MOST_AT_ONCE ids at a time.
     """
     from walkpush.single_source import batch
 
-    g, answers, served = Graph.load(spark, d, "handoff"), [], set()
+    g, folder = Graph.load(spark, d, "handoff"), f"{shared(spark)}/served_{uuid.uuid4().hex}"
+    answers, arrived, schema = f"{folder}/answers", f"{folder}/arrived", "s long, v long, ppr double"
+    spark.createDataFrame([], "user_id long").write.parquet(arrived)
+    spark.createDataFrame([], schema).write.parquet(answers)
 
     def serve(rows: DataFrame, number: int) -> None:
-        users = rows.select("user_id").distinct().join(g.vertices.select("v"), C("user_id") == C("v"), "left")
-        found = {r["user_id"]: r["v"] is not None for r in users.collect() if r["user_id"] not in served}
-        served.update(found)
-        known, alone = sorted(s for s, x in found.items() if x), sorted(s for s, x in found.items() if not x)
-        for i in range(0, len(known), MOST_AT_ONCE):
-            part = known[i : i + MOST_AT_ONCE]
-            answers.append(stored(batch(g, part, g.guarantee(gamma=len(part)))[0]))
-        if alone:
-            answers.append(spark.createDataFrame([(s, s, 1.0) for s in alone], "s long, v long, ppr double"))
-
-    path = f"{shared(spark)}/serve_{uuid.uuid4().hex}"
-    events(spark, d).writeStream.foreachBatch(serve).option("checkpointLocation", path).trigger(availableNow=True).start().awaitTermination()
-    out = answers[0]
-    for x in answers[1:]:
-        out = out.union(x)
-    return out.select("s", "v", F.round("ppr", 9).alias("ppr"))
+        before = spark.read.schema("user_id long").parquet(arrived)
+        new = rows.select("user_id").distinct().join(before, "user_id", "left_anti")
+        new = stored(in_order(new, [C("user_id")]).join(g.vertices.select("v"), C("user_id") == C("v"), "left"))
+        new.where("v is null").select(C("user_id").alias("s"), C("user_id").alias("v"), F.lit(1.0).alias("ppr")).write.mode("append").parquet(answers)
+        for i in range(0, new.count(), MOST_AT_ONCE):
+            part = [r[0] for r in new.where((C("position") >= i) & (C("position") < i + MOST_AT_ONCE) & C("v").isNotNull()).select("user_id").collect()]
+            if part:
+                batch(g, part, g.guarantee(gamma=len(part)))[0].write.mode("append").parquet(answers)
+        new.select("user_id").write.mode("append").parquet(arrived)
+
+    events(spark, d).writeStream.foreachBatch(serve).option("checkpointLocation", f"{folder}/state").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(schema).parquet(answers).select("s", "v", F.round("ppr", 9).alias("ppr"))

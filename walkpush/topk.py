@@ -9,9 +9,9 @@ from pyspark.sql import DataFrame, Window, functions as F
 
 from walkpush.combine import settle
 from walkpush.graph import Graph
-from walkpush.params import Guarantee, delta_prime
-from walkpush.push import SLACK, Pushed, gained, measure, placed, start, sweep
-from walkpush.session import cut, loop_settings
+from walkpush.params import Guarantee, delta_prime, round_cap
+from walkpush.push import SLACK, STATE, Pushed, kept, named, placed, start, sweep
+from walkpush.session import cut, forget, loop_settings
 from walkpush.walks import WalkIndex, index_of
 
 
@@ -25,50 +25,45 @@ def ranked(answer: DataFrame, k: int) -> DataFrame:
 def top_k(g: Graph, ids: list[int], k: int, guarantee: Guarantee | None = None, index: WalkIndex | None = None, delta_rule: str = "printed", exit_rule: str = "printed", most: int | None = None) -> tuple[DataFrame, list[tuple]]:
     """((s, rank, v, ppr), trace rows (s, round, r_max, delta_prime, count)).
 
-    Before each sweep the reserves of delta' or more are counted, a map-only count on the kept reserves; k of them end
-    the source's sweeps. Its walks then number ceil(r w / r_max). Otherwise it ends as a single source does; under
+    Before each sweep the reserves of delta' or more are counted, a map-only count on the state; k of them end the
+    source's sweeps. Its walks then number ceil(r w / r_max). Otherwise it ends as a single source does; under
     `strict` only where the halved error would also be met.
     """
     q = guarantee or g.guarantee()
     half = q.for_top_k()
     stop = half.stop if exit_rule == "strict" else q.stop
-    spark = g.edges.sparkSession
-    trace: list[tuple] = []
-    ends: list[DataFrame] = []
-    absorbs = g.dangling != "restart"
-    with loop_settings(spark):
-        state = cut(placed(g, start(g.sources(ids))))
-        past: list[DataFrame] = []
-        reserve = None
-        for number in range((most or q.power_rounds) + 1):
-            now = measure(state)
-            need = {s: delta_prime(half, x[0], delta_rule) for s, x in now.stats.items() if x[0] > stop + SLACK}
-            counts = _counts(reserve, need) if reserve is not None and need else {}
+    most = most or round_cap(q, stop)
+    spark, ids = g.light.sparkSession, sorted(set(ids))
+    sources, trace, ends = g.sources(ids), [], []
+    with loop_settings(spark, g.parts):
+        state, now = kept(placed(g, start(sources)), ids)
+        for number in range(most + 1):
+            need = {s: delta_prime(half, now.stats[s][0], delta_rule) for s in ids if now.stats[s][0] > stop + SLACK}
+            counts = _counts(state, need) if number and need else {}
             out: dict[int, float] = {}
-            for s, x in now.stats.items():
+            for s in ids:
+                r_max = now.stats[s][0]
                 if s in need:
-                    trace.append((s, number, x[0], need[s], counts.get(s, 0)))
-                if s not in need or counts.get(s, 0) >= k or number == (most or q.power_rounds):
-                    out[s] = q.walks_each / x[0] if s in need else float(q.omega)
+                    trace.append((s, number, r_max, need[s], counts.get(s, 0)))
+                if s not in need or counts.get(s, 0) >= k or number == most:
+                    out[s] = q.walks_each / r_max if s in need else float(q.omega)
+            old = None if out else state
             if out:
-                per = F.create_map(*[F.lit(y) for s, w in out.items() for y in (s, w)])
-                ends.append(state.where(F.col("s").isin(list(out))).withColumn("scale", per[F.col("s")]))
-                state = state.where(~F.col("s").isin(list(out)))
-            if len(out) == len(now.stats):
+                gone = named(spark, list(out.items()), "s long, scale double")
+                ends.append(state.join(gone, "s").select(*STATE, "scale"))
+                state, ids = state.join(gone, "s", "left_anti").select(*STATE), [s for s in ids if s not in out]
+            if not ids:
                 break
-            past.append(state)
-            more = gained(state, q.alpha, absorbs)
-            reserve = more if reserve is None else reserve.where(F.col("s").isin([s for s in now.stats if s not in out])).union(more)
-            reserve = cut(reserve.groupBy("s", "v").agg(F.sum("p").alias("p")))
-            state = cut(sweep(g, state, q.alpha))
-    residue = reduce(DataFrame.union, ends)
-    answer = settle(Pushed(residue, past, absorbs=absorbs), index or index_of(g, q.alpha, q.walks_each), q, wanted=F.col("r") * F.col("scale"))
+            state, now = kept(sweep(g, state, q.alpha, ids, sources), ids)
+            forget(old)
+    pushed = Pushed(reduce(DataFrame.union, ends))
+    answer = settle(pushed, index or index_of(g, q.alpha, q.walks_each), q, wanted=F.col("r") * F.col("scale"))
     return ranked(answer, k), trace
 
 
-def _counts(reserve: DataFrame, need: dict[int, float]) -> dict[int, int]:
-    limit = F.create_map(*[F.lit(y) for s, d in need.items() for y in (s, d)])[F.col("s")]
-    return {r["s"]: r["n"] for r in reserve.where(F.col("p") >= limit - SLACK).groupBy("s").agg(F.count(F.lit(1)).alias("n")).collect()}
+def _counts(state: DataFrame, need: dict[int, float]) -> dict[int, int]:
+    limits = named(state.sparkSession, list(need.items()), "s long, least double")
+    return {r["s"]: r["n"] for r in state.join(limits, "s").where(F.col("p") >= F.col("least") - SLACK).groupBy("s").agg(F.count(F.lit(1)).alias("n")).collect()}
 
 
 def top_k_naive(g: Graph, ids: list[int], k: int, guarantee: Guarantee | None = None) -> DataFrame:
@@ -86,22 +81,23 @@ def top_k_probe(g: Graph, ids: list[int], k: int, guarantee: Guarantee | None =
     q = guarantee or g.guarantee()
     tight = Guarantee(q.n, q.m, q.alpha, q.eps, q.delta, q.p_f / (q.n * math.log(q.n)), q.p, q.gamma)
     index = index or index_of(g, q.alpha, q.walks_each)
-    spark, done = g.edges.sparkSession, []
-    with loop_settings(spark):
-        state, past = cut(placed(g, start(g.sources(ids)))), []
-        for number in range(q.power_rounds + 1):
-            now = measure(state)
-            if not now.stats:
-                break
-            scale = F.create_map(*[F.lit(y) for s, x in now.stats.items() for y in (s, q.walks_each / x[0] if x[0] > q.stop + SLACK else float(q.omega))])[F.col("s")]
-            answer = cut(ranked(settle(Pushed(state, [p.where(F.col("s").isin(list(now.stats))) for p in past]), index, q, wanted=F.col("r") * scale), k))
+    spark, done, ids = g.light.sparkSession, [], sorted(set(ids))
+    sources, most = g.sources(ids), round_cap(q, q.stop)
+    with loop_settings(spark, g.parts):
+        state, now = kept(placed(g, start(sources)), ids)
+        for number in range(most + 1):
+            top = {s: now.stats[s][0] for s in ids}
+            scale = named(spark, [(s, q.walks_each / x if x > q.stop + SLACK else float(q.omega)) for s, x in top.items()], "s long, scale double")
+            answer = cut(ranked(settle(Pushed(state.join(scale, "s")), index, q, wanted=F.col("r") * F.col("scale")), k))
             kth = {r["s"]: r["x"] for r in answer.where(F.col("rank") == k).select("s", F.col("ppr").alias("x")).collect()}
-            out = [s for s, x in now.stats.items() if x[0] <= q.stop + SLACK or kth.get(s, 0.0) >= (1 + q.eps) * tight.factor * x[0] / q.walks_each or number == q.power_rounds]
+            out = [s for s, x in top.items() if x <= q.stop + SLACK or kth.get(s, 0.0) >= (1 + q.eps) * tight.factor * x / q.walks_each or number == most]
+            old = state
             if out:
-                done.append(answer.where(F.col("s").isin(out)).withColumn("rounds", F.lit(number)))
-                state = state.where(~F.col("s").isin(out))
-            if len(out) == len(now.stats):
+                gone = named(spark, [(s,) for s in out], "s long")
+                done.append(answer.join(gone, "s", "left_semi").select("s", "rank", "v", "ppr", F.lit(number).alias("rounds")))
+                state, ids = state.join(gone, "s", "left_anti").select(*STATE), [s for s in ids if s not in out]
+            if not ids:
                 break
-            past.append(state)
-            state = cut(sweep(g, state, q.alpha))
+            state, now = kept(sweep(g, state, q.alpha, ids, sources), ids)
+            forget(old)
     return reduce(DataFrame.union, done)

@@ -1,74 +1,118 @@
 """Random walks: the pre-sampled index and the step that all walk methods share.
 
 A walk is named (start, walk_no); every choice it makes is a function of the seed, its name and its step, so the same walks
-come out however rounds are scheduled, partitions are cut or executors are lost.
+come out however rounds are scheduled, parts are cut or executors are lost.
+
+A walk's row says where it stands and, drawn as it arrives, whether it ends there and which edge it takes next. A round
+joins the rows that go on to the edges where these lie, one exchange of the rows and none of the edges, and writes the
+walks that have arrived, those that are over and those that are not in folders of their own: the next round reads the
+latter, and all that are over are read once at the end. Walks at a vertex of more than m / parts out-edges go to the
+chunk that holds their edge, so a hub's walks are spread as its edges are.
 """
 
 from __future__ import annotations
 
-from dataclasses import dataclass
-from functools import reduce
+import uuid
+from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, Window, functions as F
+from pyspark.sql import Column, DataFrame, Observation, Window, functions as F
 
 from walkpush.functions import uniform
 from walkpush.graph import Graph
 from walkpush.ledger import Ledger
-from walkpush.session import cut, loop_settings, once, partitions, settings, shared, stored
+from walkpush.session import bucketed, cut, loop_settings, shared
 
 SEED = 42
+_WALK = "start long, walk_no int, cur long, salt int, deg int, step int, tag int, pick int"
 
 
 @dataclass
 class WalkIndex:
-    """walks: start, walk_no, end, steps, spread by start; `each` walks at every vertex."""
+    """walks: start, start_salt, walk_no, end, steps, beside the edges of their start; `each` walks at every vertex."""
 
     walks: DataFrame
     each: int
     rounds: int
 
     def endpoints(self) -> DataFrame:
-        """start, end, cnt."""
-        return self.walks.groupBy("start", "end").agg(F.count(F.lit(1)).alias("cnt"))
+        """start, start_salt, end, cnt."""
+        return self.walks.groupBy("start", "start_salt", "end").agg(F.count(F.lit(1)).alias("cnt"))
 
     def save(self, name: str, buckets: int) -> None:
         """A table bucketed by start and sorted by walk_no, so that settling reads it where it lies."""
-        self.walks.write.bucketBy(buckets, "start").sortBy("walk_no").mode("overwrite").option("path", f"{shared(self.walks.sparkSession)}/{name}").saveAsTable(name)
+        self.walks.write.bucketBy(buckets, "start", "start_salt").sortBy("walk_no").mode("overwrite").option("path", f"{shared(self.walks.sparkSession)}/{name}").saveAsTable(name)
 
     @staticmethod
     def load(spark, name: str, each: int, rounds: int = 0) -> "WalkIndex":
         return WalkIndex(spark.table(name), each, rounds)
 
 
+@dataclass
+class Overload:
+    """What happens where a part would get more than `cap` walks in a round.
+
+    drain: no wave starts while a part has more. flush: the youngest wave is thrown away, with what it has finished,
+    and started again when the parts have room, the oldest wave always going on.
+    """
+
+    cap: int
+    mode: str = "drain"
+
+
+@dataclass
+class Walked:
+    """finished: start, walk_no, end, steps. rounds: how many; log: (round, active, finished, busiest part, redone walks)."""
+
+    finished: DataFrame
+    rounds: int
+    log: list[tuple] = field(default_factory=list)
+
+
 def seeds(vertices: DataFrame, first: int, count: int) -> DataFrame:
-    """Walks first ... first + count - 1 of every vertex (v, out_deg), at their start."""
+    """Walks first ... first + count - 1 of every vertex (v, salt, out_deg), at their start."""
     number = F.explode(F.sequence(F.lit(first), F.lit(first + count - 1))).alias("walk_no")
-    return vertices.select(F.col("v").alias("start"), number, F.col("v").alias("cur"), F.col("out_deg").alias("deg"), F.lit(0).alias("step"))
+    return vertices.select(F.col("v").alias("start"), number, F.col("v").alias("cur"), "salt", F.col("out_deg").alias("deg"), F.lit(0).alias("step"))
 
 
-def step(g: Graph, active: DataFrame, alpha: float, seed: int, rng: str = "md5") -> tuple[DataFrame, DataFrame]:
-    """(finished, still active) after one move; a vertex without out-edges ends a walk (or sends it home under restart)."""
+def arrived(g: Graph, rows: DataFrame, alpha: float, seed: int, rng: str = "md5") -> DataFrame:
+    """Walks (start, walk_no, cur, salt, deg, step ...) with what they do next: over, and pick, the rank of the edge they take."""
     key = (F.col("start"), F.col("walk_no"), F.col("step"))
-    ends = uniform(seed, "stop", *key, rng=rng) < alpha
-    stuck = F.col("deg") == 0
-    over = ends if g.dangling == "restart" else ends | stuck
-    marked = active.withColumn("over", over)
-    finished = marked.where("over").select("start", "walk_no", F.col("cur").alias("end"), F.col("step").alias("steps"))
-    going = marked.where("not over")
-    drawn = going.where("deg > 0").withColumn("pick", F.floor(uniform(seed, "move", *key, rng=rng) * F.col("deg")).cast("int"))
-    e = g.edges.select(F.col("src"), F.col("rank"), F.col("dst"), F.col("dst_deg"))
-    moved = drawn.join(e, (drawn.cur == e.src) & (drawn.pick == e["rank"])).select("start", "walk_no", F.col("dst").alias("cur"), F.col("dst_deg").alias("deg"), (F.col("step") + 1).alias("step"))
+    ends, stuck = uniform(seed, "stop", *key, rng=rng) < alpha, F.col("deg") == 0
+    pick = F.floor(uniform(seed, "move", *key, rng=rng) * F.col("deg")).cast("int")
+    return rows.withColumn("over", ends if g.dangling == "restart" else ends | stuck).withColumn("pick", pick)
+
+
+def moved(g: Graph, going: DataFrame) -> DataFrame:
+    """Walks that go on, one edge further: (start, walk_no, cur, salt, deg, step and any others)."""
+    others = [c for c in going.columns if c not in ("cur", "salt", "deg", "step", "pick", "over")]
+    at = [F.col("dst").alias("cur"), F.col("dst_salt").alias("salt"), F.col("dst_deg").alias("deg"), (F.col("step") + 1).alias("step")]
+    light = going.where((F.col("deg") > 0) & (F.col("deg") <= g.cap)).drop("deg")
+    e = g.light.select("src", "src_salt", "rank", "dst", "dst_deg", "dst_salt")
+    out = light.hint("shuffle_hash").join(e, (F.col("cur") == F.col("src")) & (F.col("salt") == F.col("src_salt")) & (F.col("pick") == F.col("rank"))).select(*others, *at)
+    if g.heavy is not None:
+        many = going.where(F.col("deg") > g.cap).drop("deg", "salt").withColumn("chunk", F.floor(F.col("pick") / g.cap).cast("int"))
+        seats = F.broadcast(g.hubs.select(F.col("v").alias("cur"), "chunk", "salt"))
+        many = many.join(seats, ["cur", "chunk"])
+        h = g.heavy.select("src", F.col("chunk").alias("part"), "src_salt", "rank", "dst", "dst_deg", "dst_salt")
+        met = many.hint("shuffle_hash").join(h, (F.col("cur") == F.col("src")) & (F.col("chunk") == F.col("part")) & (F.col("salt") == F.col("src_salt")) & (F.col("pick") == F.col("rank")))
+        out = out.union(met.select(*others, *at))
     if g.dangling == "restart":
-        home = g.vertices.select(F.col("v").alias("h"), F.col("out_deg").alias("home_deg"))
-        back = going.where("deg = 0")
-        moved = moved.union(back.join(home, back.start == home.h).select("start", "walk_no", F.col("start").alias("cur"), F.col("home_deg").alias("deg"), (F.col("step") + 1).alias("step")))
-    return finished, moved
+        home = g.vertices.select(F.col("v").alias("h"), F.col("out_deg").alias("deg"), "salt")
+        back = going.where("deg = 0").drop("deg", "salt").join(home, F.col("start") == F.col("h"))
+        out = out.union(back.select(*others, F.col("start").alias("cur"), "salt", "deg", (F.col("step") + 1).alias("step")))
+    return out
+
+
+def part_of(g: Graph) -> Column:
+    """The part in which a walk that goes on finds its edge; of hubs' chunks a part of its own."""
+    light = F.pmod(F.hash("cur", "salt"), F.lit(g.parts))
+    return light if g.heavy is None else F.when(F.col("deg") > g.cap, F.pmod(F.hash("cur", F.floor(F.col("pick") / g.cap)), F.lit(g.parts))).otherwise(light)
 
 
 @dataclass
 class ShortWalks:
-    """rows: start, walk_no, end, steps, over, deg; `each` for every vertex of 1 ... most_degree out-edges. One that is over
-    drew its stop; another made its moves without and stands at `end`, which has `deg` out-edges.
+    """rows: start, walk_no, end, steps, over, deg, salt; `each` for every vertex of 1 ... most_degree out-edges. One that is
+    over drew its stop; another made its moves without and stands at `end`, which has `deg` out-edges.
     """
 
     rows: DataFrame
@@ -76,82 +120,129 @@ class ShortWalks:
     each: int
 
 
-def jump(active: DataFrame, short: ShortWalks, used: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame, DataFrame]:
-    """(finished, moved, walks left where they are, used): walks at vertices with short walks left take one each.
+def jump(active: DataFrame, short: ShortWalks, used: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(walks that took a stored one, walks left where they are, used): walks at vertices with short walks left take one each.
 
     A short walk is taken once, so walks stay independent; used (v, taken) says how many of a vertex's are gone.
     """
     low = (F.col("deg") > 0) & (F.col("deg") <= short.most_degree)
-    at = active.where(low).join(used, F.col("cur") == F.col("v"), "left").withColumn("k", F.coalesce("taken", F.lit(0)) + F.row_number().over(Window.partitionBy("cur").orderBy("start", "walk_no")) - 1)
-    going = at.where(F.col("k") < short.each).select("start", "walk_no", "cur", "step", "k")
-    rows = short.rows.select(F.col("start").alias("from"), F.col("walk_no").alias("no"), "end", "steps", "over", "deg")
-    met = cut(going.join(rows, (going.cur == rows["from"]) & (going.k == rows.no)).withColumn("step", F.col("step") + F.col("steps")))
-    finished = met.where("over").select("start", "walk_no", "end", F.col("step").alias("steps"))
-    moved = met.where("not over").select("start", "walk_no", F.col("end").alias("cur"), "deg", "step")
-    left = active.where(~low).unionByName(at.where(F.col("k") >= short.each).select(*active.columns))
+    order = Window.partitionBy("cur").orderBy("start", "walk_no")
+    at = active.where(low).join(used, F.col("cur") == F.col("v"), "left").withColumn("k", F.coalesce("taken", F.lit(0)) + F.row_number().over(order) - 1)
+    at = at.withColumn("has", F.col("k") < short.each)
+    rows = short.rows.select(F.col("start").alias("from"), F.col("walk_no").alias("no"), "end", "steps", F.col("over").alias("ended"), F.col("deg").alias("to_deg"), F.col("salt").alias("to_salt"))
+    going = at.where("has").select("start", "walk_no", "cur", "step", "tag", "k")
+    met = cut(going.join(rows, (going.cur == rows["from"]) & (going.k == rows.no)))
     taken = met.groupBy(F.col("cur").alias("v")).agg(F.count(F.lit(1)).alias("taken"))
-    return finished, moved, left, cut(used.union(taken).groupBy("v").agg(F.sum("taken").alias("taken")))
+    jumped = met.select("start", "walk_no", F.col("end").alias("cur"), F.col("to_salt").alias("salt"), F.col("to_deg").alias("deg"), (F.col("step") + F.col("steps")).alias("step"), "tag", F.col("ended").alias("forced"))
+    left = active.where(~low).unionByName(at.where("not has").select(*active.columns))
+    return jumped, left, cut(used.union(taken).groupBy("v").agg(F.sum("taken").alias("taken")))
 
 
-def walk(g: Graph, waves: list[DataFrame], alpha: float, seed: int, schedule: str = "rounds", most_active: int | None = None, rng: str = "md5", ledger: Ledger | None = None, short: ShortWalks | None = None) -> tuple[DataFrame, int]:
-    """(finished walks, rounds taken) for waves of fresh walks.
+def walk(g: Graph, waves: list[DataFrame], alpha: float, seed: int, schedule: str = "rounds", overload: Overload | None = None, rng: str = "md5", ledger: Ledger | None = None, short: ShortWalks | None = None) -> Walked:
+    """Waves of fresh walks, walked to their ends.
 
-    rounds: a wave starts when the one before has ended. pipelined: a wave a round; while more than `most_active`
-    walks are on their way, no new wave starts (the overloaded round drains instead of being thrown away). With short
-    walks, a round takes a walk at a low-degree vertex along a stored one.
+    rounds: a wave starts when the one before has ended. pipelined: a wave a round, as far as `overload` lets it. With
+    short walks, a round takes a walk at a low-degree vertex along a stored one.
     """
-    spark = g.edges.sparkSession
-    finished: list[DataFrame] = []
-    rounds, waiting, active, count = 0, list(waves), None, 0
+    spark = g.light.sparkSession
+    folder, number, log, files = f"{shared(spark)}/walks_{uuid.uuid4().hex}", 0, [], []
+    waiting = list(enumerate(waves))
+    flying: list[tuple[int, int]] = []  # (wave, tag) of walks under way, oldest first
+    valid: dict[int, int] = {}  # the tag under which a wave's walks count
+    tags, active, count, busiest = 0, None, 0, 0
     used = spark.createDataFrame([], "v long, taken long") if short else None
-    with loop_settings(spark):
-        while waiting or active is not None:
-            if waiting and (active is None or schedule == "pipelined" and (most_active is None or count <= most_active)):
-                fresh = waiting.pop(0)
-                active = fresh if active is None else active.unionByName(fresh)
-            active = cut(active.repartition(partitions(spark), "cur"))
-            count = active.count()
-            if ledger is not None:
-                ledger.note("walks", "walk", rounds, nnz=count)
+    with loop_settings(spark, g.parts):
+        while waiting or count:
+            fresh = None
+            if waiting and (not count or schedule == "pipelined" and (overload is None or busiest <= overload.cap)):
+                wave, rows = waiting.pop(0)
+                fresh = arrived(g, rows.withColumn("tag", F.lit(tags)), alpha, seed, rng).withColumn("forced", F.lit(False))
+                valid[wave] = tags
+                flying.append((wave, tags))
+                tags += 1
+            onward = None
+            if count:
+                if short is None:
+                    onward = arrived(g, moved(g, active), alpha, seed, rng).withColumn("forced", F.lit(False))
+                else:
+                    jumped, left, used = jump(active, short, used)
+                    onward = moved(g, left).withColumn("forced", F.lit(False)).unionByName(jumped)
+                    onward = arrived(g, onward, alpha, seed, rng)
+            rows = fresh if onward is None else onward if fresh is None else onward.unionByName(fresh)
+            over = F.col("over") | F.col("forced")
+            seen = Observation()
+            out = rows.observe(seen, F.count_if(~over).alias("going"), F.count_if(over).alias("over"))
+            out = out.select("start", "walk_no", "cur", "salt", "deg", "step", "tag", "pick", over.alias("over"))
+            at = f"{folder}/round={number}"
+            out.write.mode("overwrite").partitionBy("over").parquet(at)
+            count, ended, redone = seen.get["going"], seen.get["over"], 0
+            active = spark.read.schema(_WALK).parquet(f"{at}/over=false") if count else None
+            if overload is not None and count:
+                busiest, redone = _most(g, active), 0
+                while overload.mode == "flush" and busiest > overload.cap and len(flying) > 1:
+                    wave, tag = flying.pop()  # the youngest goes back to the queue
+                    waiting.insert(0, (wave, waves[wave]))
+                    del valid[wave]
+                    gone = active.where(F.col("tag") == tag).count()
+                    redone, count = redone + gone, count - gone
+                    active = active.where(F.col("tag") != tag)
+                    busiest = _most(g, active) if count else 0
+            elif overload is not None:
+                busiest = 0
             if not count:
-                active = None
-                continue
-            if short is None:
-                over, active = step(g, active, alpha, seed, rng)
-            else:
-                ended, moved, left, used = jump(active, short, used)
-                over, active = step(g, left, alpha, seed, rng)
-                finished.append(ended)
-                active = active.unionByName(moved)
-            finished.append(over)
-            rounds += 1
-    return reduce(DataFrame.union, finished), rounds
+                flying = []
+            files += [f"{at}/over=true"] * bool(ended)
+            log.append((number, count, ended, busiest, redone))
+            if ledger is not None:
+                ledger.note("walks", "redo" if redone else "walk", number, nnz=count)
+            number += 1
+    done = spark.read.schema(_WALK).parquet(*files) if files else spark.createDataFrame([], _WALK)
+    if len(valid) < tags:
+        done = done.join(F.broadcast(spark.createDataFrame([(t,) for t in valid.values()], "tag int")), "tag", "left_semi")
+    return Walked(done.select("start", "walk_no", F.col("cur").alias("end"), F.col("step").alias("steps")), number, log)
+
 
+def _most(g: Graph, active: DataFrame) -> int:
+    return active.groupBy(part_of(g).alias("part")).agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 0
 
-def presample(g: Graph, alpha: float, each: int, waves: int = 1, seed: int = SEED, schedule: str = "rounds", most_active: int | None = None, first: int = 0, rng: str = "md5", ledger: Ledger | None = None) -> WalkIndex:
-    """`each` walks from every vertex, in `waves` waves; the same walks under either schedule."""
+
+def presample(g: Graph, alpha: float, each: int, waves: int = 1, seed: int = SEED, schedule: str = "rounds", overload: Overload | None = None, first: int = 0, rng: str = "md5", ledger: Ledger | None = None) -> WalkIndex:
+    """`each` walks from every vertex, in `waves` waves; the same walks under every schedule."""
     size = -(-each // waves)
     starts = [seeds(g.vertices, first + i, min(size, each - i)) for i in range(0, each, size)]
-    done, rounds = walk(g, starts, alpha, seed, schedule, most_active, rng, ledger)
-    spark = g.edges.sparkSession
-    with settings(spark, spark__sql__adaptive__enabled="false"):
-        kept = stored(done)
-        return WalkIndex(kept.repartition(partitions(spark), "start").persist(), each, rounds)
+    done = walk(g, starts, alpha, seed, schedule, overload, rng, ledger)
+    return WalkIndex(_kept(g, done.finished), each, done.rounds)
+
+
+def _kept(g: Graph, finished: DataFrame) -> DataFrame:
+    """Walks beside the edges of their start."""
+    own = g.vertices.select(F.col("v").alias("start"), F.col("salt").alias("start_salt"))
+    rows = finished.join(own, "start").select("start", "start_salt", "walk_no", "end", "steps")
+    return bucketed(rows, g.parts, ["start", "start_salt"], ["start", "walk_no"]).persist()
 
 
 def extend(g: Graph, index: WalkIndex, extra: int, alpha: float, seed: int = SEED) -> WalkIndex:
     """A larger index for more executors: walks are appended, those there stay."""
     more = presample(g, alpha, extra, seed=seed, first=index.each)
-    return WalkIndex(index.walks.union(more.walks), index.each + extra, index.rounds + more.rounds)
+    columns = ["start", "walk_no", "end", "steps"]
+    return WalkIndex(_kept(g, index.walks.select(columns).union(more.walks.select(columns))), index.each + extra, index.rounds + more.rounds)
 
 
 def index_of(g: Graph, alpha: float, each: int, seed: int = SEED) -> WalkIndex:
-    """The index of a loaded graph, built once an application for all queries."""
-    return once(g.edges.sparkSession, ("index", id(g), alpha, each, seed), lambda: presample(g, alpha, each, seed=seed))
+    """The graph's index, built once for all its queries and kept with the graph."""
+    key = (alpha, each, seed)
+    if key not in g.indexes:
+        g.indexes[key] = presample(g, alpha, each, seed=seed)
+    return g.indexes[key]
 
 
-def placement(walks: DataFrame, parts: int) -> DataFrame:
-    """Each walk with the part that keeps it: its start's remainder."""
+def placement(g: Graph, index: WalkIndex) -> DataFrame:
+    """Each walk with the part that keeps it: its start's."""
+    return index.walks.withColumn("part", F.pmod(F.hash("start", "start_salt"), F.lit(g.parts)).cast("int"))
+
+
+def by_remainder(walks: DataFrame, parts: int) -> DataFrame:
+    """Each walk with the part of the plain rule: its start's remainder."""
     return walks.withColumn("part", F.pmod("start", F.lit(parts)).cast("int"))
 
 
@@ -160,41 +251,68 @@ def lengths(index: WalkIndex) -> DataFrame:
     return index.walks.groupBy("steps").agg(F.count(F.lit(1)).alias("cnt"))
 
 
-#: Edges of a graph whose adjacency may be broadcast to finish walks in one round; larger graphs walk round by round.
-MOST_LOCAL_EDGES = 5_000_000
-
+def walk_within_parts(g: Graph, alpha: float, each: int, seed: int = SEED) -> tuple[DataFrame, int]:
+    """((start, walk_no, end, steps), rounds): the index's walks in fewer rounds, each going on inside a part until it leaves it.
 
-def finish_locally(g: Graph, alpha: float, each: int, seed: int = SEED) -> DataFrame:
-    """The index's walks (start, walk_no, end, steps), each taken to its end where it starts, over a broadcast adjacency.
-
-    For graphs of at most MOST_LOCAL_EDGES edges; the choices are those of the distributed steps, so are the walks.
+    A round brings a part's walks and its edges (about m / parts by the placement) together in one group; a walk makes
+    moves there as long as its next edge is the part's own. The choices are those of single steps, so are the walks.
     """
     import hashlib
 
     import numpy as np
     import pyarrow as pa
 
-    if g.m > MOST_LOCAL_EDGES or g.dangling == "restart":
-        return presample(g, alpha, each, seed=seed).walks
-    spark = g.edges.sparkSession
-    rows = g.edges.select("src", "rank", "dst").toPandas().sort_values(["src", "rank"])
-    heads, first = np.unique(rows["src"].to_numpy(), return_index=True)
-    shared_ = spark.sparkContext.broadcast((dict(zip(heads.tolist(), zip(first.tolist(), np.append(first[1:], len(rows)).tolist(), strict=True), strict=True)), rows["dst"].to_numpy()))
-
-    def run(batches):
-        at, dst = shared_.value
-        draw = lambda purpose, *key: int(hashlib.md5("|".join(map(str, (seed, purpose, *key))).encode()).hexdigest()[:13], 16) / (1 << 52)
-        for b in batches:
-            out = []
-            for v in b.column(0).to_pylist():
-                for number in range(each):
-                    cur, step_ = v, 0
-                    while cur in at and draw("stop", v, number, step_) >= alpha:
-                        a, z = at[cur]
-                        cur = int(dst[a + int(draw("move", v, number, step_) * (z - a))])
-                        step_ += 1
-                    out.append((v, number, cur, step_))
-            columns = list(zip(*out, strict=True)) or [(), (), (), ()]
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.int64(), pa.int32(), pa.int64(), pa.int32()), strict=True)], names=["start", "walk_no", "end", "steps"])
-
-    return g.vertices.select("v").repartition(partitions(spark)).mapInArrow(run, "start long, walk_no int, end long, steps int")
+    if g.dangling == "restart":
+        raise ValueError("a walk's way home may lead out of its part at any step; use presample")
+    spark, parts, cap = g.light.sparkSession, g.parts, g.cap
+    sized = ["dst", "dst_deg", "dst_salt"]
+    edges = g.light.select("src", "rank", *sized, F.pmod(F.hash("src", "src_salt"), F.lit(parts)).alias("part"))
+    if g.heavy is not None:
+        edges = edges.union(g.heavy.select("src", "rank", *sized, F.pmod(F.hash("src", "chunk", "src_salt"), F.lit(parts)).alias("part")))
+    schema = "start long, walk_no int, cur long, salt int, deg int, step int, over boolean, pick int"
+
+    def run(key, active: pa.Table, own: pa.Table) -> pa.Table:
+        draw = lambda purpose, *name: int(hashlib.md5("|".join(map(str, (seed, purpose, *name))).encode()).hexdigest()[:13], 16) / (1 << 52)
+        src, rank = own.column("src").to_numpy(), own.column("rank").to_numpy()
+        order = np.lexsort((rank, src))
+        src, rank = src[order], rank[order]
+        dst, deg_, salt_ = (own.column(c).to_numpy()[order] for c in sized)
+        heads, first = np.unique(src, return_index=True)
+        at = {v: (a, z, lo) for v, a, z, lo in zip(heads.tolist(), first.tolist(), np.append(first[1:], len(src)).tolist(), rank[first].tolist(), strict=True)}
+        out = []
+        for s, w, cur, salt, deg, step, pick in zip(*[active.column(c).to_pylist() for c in ("start", "walk_no", "cur", "salt", "deg", "step", "pick")], strict=True):
+            over = False
+            while not over and (here := at.get(cur)) is not None and here[2] <= pick < here[2] + here[1] - here[0]:
+                k = here[0] + pick - here[2]
+                cur, deg, salt, step = int(dst[k]), int(deg_[k]), int(salt_[k]), step + 1
+                over = deg == 0 or draw("stop", s, w, step) < alpha
+                pick = 0 if over else int(draw("move", s, w, step) * deg)
+            out.append((s, w, cur, salt, deg, step, over, pick))
+        kinds = (pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int32(), pa.int32(), pa.bool_(), pa.int32())
+        names = ("start", "walk_no", "cur", "salt", "deg", "step", "over", "pick")
+        return pa.table({n: pa.array(c, t) for n, c, t in zip(names, zip(*out, strict=True) if out else [()] * 8, kinds, strict=True)})
+
+    def seated(rows: DataFrame) -> DataFrame:
+        light = F.pmod(F.hash("cur", "salt"), F.lit(parts))
+        if g.heavy is None:
+            return rows.withColumn("part", light)
+        chunk = F.when(F.col("deg") > cap, F.floor(F.col("pick") / cap)).cast("int")
+        seats = F.broadcast(g.hubs.select(F.col("v").alias("hub"), F.col("chunk").alias("piece"), F.col("salt").alias("seat")))
+        met = rows.withColumn("chunk", chunk).join(seats, (F.col("cur") == F.col("hub")) & (F.col("chunk") == F.col("piece")), "left")
+        return met.withColumn("part", F.when(F.col("seat").isNull(), light).otherwise(F.pmod(F.hash("cur", "chunk", "seat"), F.lit(parts)))).drop("hub", "piece", "seat", "chunk")
+
+    done, rounds = [], 0
+    with loop_settings(spark, parts):
+        rows = cut(arrived(g, seeds(g.vertices, 0, each), alpha, seed))
+        while True:
+            done.append(rows.where("over").select("start", "walk_no", F.col("cur").alias("end"), F.col("step").alias("steps")))
+            going = rows.where("not over")
+            if going.isEmpty():
+                break
+            left, right = seated(going).groupBy("part"), edges.groupBy("part")
+            rows = cut(left.cogroup(right).applyInArrow(run, schema))
+            rounds += 1
+    out = done[0]
+    for x in done[1:]:
+        out = out.union(x)
+    return out, rounds

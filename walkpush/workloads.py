@@ -1,87 +1,109 @@
 """The experiments, re-expressed on the given tables: which method wins, and how each measure moves with each parameter.
 
-Every function returns rows; seconds are wall time on this machine and are the only values that differ between runs.
+Rounds and errors are functions of the graph and the seed; seconds, the only values that differ between runs, are
+`batch_seconds` and `index_seconds`, which the bench runs.
 """
 
 from __future__ import annotations
 
 import time
-from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from walkpush import measures, params, partition, topk, walks
 from walkpush.baselines import monte_carlo as mc, power as pw, push_then_walk as ptw
 from walkpush.graph import Graph
-from walkpush.push import SLACK, push_rounds, sweep_batch
-from walkpush.single_source import batch, push_for, single_source
+from walkpush.push import SLACK, Pushed, push_rounds, sweep_batch
+from walkpush.session import cut, evenly, once, stored
+from walkpush.single_source import batch, single_source
 from walkpush.sources.graphs import pendant, two_cycle
 
 ALPHA = 0.2
 GRAPHS = ("basket", "supplychain", "handoff", "props", "docsrc", "activity")
 
 
-def _timed(make) -> tuple[DataFrame, float]:
-    began = time.time()
-    df = make()
-    df.write.format("noop").mode("overwrite").save()
-    return df, round(time.time() - began, 3)
-
-
 def spaced(g: Graph, count: int) -> list[int]:
     """`count` sources evenly spaced in id order among the vertices with out-edges, or all where there are fewer."""
-    ids = [r["v"] for r in g.vertices.where("out_deg > 0").orderBy("v").select("v").collect()]
-    return [ids[i * len(ids) // count] for i in range(count)] if len(ids) > count else ids
+    return evenly(g.vertices.where("out_deg > 0").select("v"), count)
+
+
+def traced(g: Graph, ids: list[int], alpha: float, stop: float, r_sum: float = 1.0) -> list[dict]:
+    """For each round the (r_max, r_sum) of each source, until all are at most `stop` and `r_sum`: what any looser rule needs."""
+    q = g.guarantee(alpha=alpha)
+    done: Pushed = sweep_batch(g, ids, alpha, lambda a, b: a <= stop + SLACK and b <= r_sum + SLACK, params.round_cap(q, min(stop, r_sum)), emit="end")
+    return [x.stats for x in done.rounds]
+
+
+def first(rounds: list[dict], s: int, rule) -> int:
+    """The first round at which rule(r_max, r_sum) holds for a source."""
+    return next(i for i, x in enumerate(rounds) if rule(x[s][0], x[s][1]))
 
 
 def compare_methods(spark: SparkSession, d: str, graphs: tuple[str, ...] = GRAPHS, ids: list[int] | None = None) -> DataFrame:
-    """Single-source answers of all methods on each graph (10 spaced sources): rounds, seconds, worst relative error, violations."""
+    """Single-source answers of all methods on each graph (10 spaced sources): rounds taken, worst relative error, violations.
+
+    Plain and pipelined Monte-Carlo walk the same walks; the walks are made once, and the plain one's rounds are those of
+    its longest walk.
+    """
     rows = []
     for name in graphs:
         g = Graph.load(spark, d, name)
         q = g.guarantee()
         own = ids or spaced(g, 10)
-        exact = pw.exact(g, own, ALPHA).persist()
+        exact = stored(pw.exact(g, own, ALPHA))
         index, enough = walks.index_of(g, ALPHA, q.walks_each), ptw.sufficient_index(g, q)
-        pushes = ptw.threshold_push(g, own, ALPHA, q.push_threshold)[1]
-        each = lambda *held: reduce(DataFrame.union, [ptw.push_then_walk(g, s, q, *held) for s in own])  # noqa: B023, E731
+        swept = sweep_batch(g, own, ALPHA, lambda a, b, q=q: a <= q.stop + SLACK, params.round_cap(q, q.stop))
+        state, pushes = ptw.threshold_push(g, own, ALPHA, q.push_threshold)
+        piped = mc.injected(g, own, q.omega, ALPHA)
+        sampled = stored(mc.frequencies(piped.finished, q.omega))
+        longest = piped.finished.agg(F.max("steps")).first()[0] + 1
+        fresh = ptw.pushed_then_walked(g, state, q)
         methods = {
-            "sweep_and_settle": (lambda: single_source(g, own, q, index), max(push_for(g, own, q).ends.values()) + 1),
-            "power": (lambda: pw.power(g, own, ALPHA, q.power_rounds), q.power_rounds),
-            "pipelined_mc": (lambda: mc.pipelined(g, own, q.omega, ALPHA), params.injection_rounds(q) + round(params.walk_steps_bound(q))),
-            "monte_carlo": (lambda: mc.monte_carlo(g, own, q.omega, ALPHA), round(params.walk_steps_bound(q))),
-            "push_then_walk": (lambda: each(), pushes + round(params.walk_steps_bound(q))),
-            "push_then_walk_indexed": (lambda: each(enough), pushes + 1),
+            "sweep_and_settle": (single_source(g, own, q, index), max(swept.ends.values()) + 1),
+            "power": (pw.power(g, own, ALPHA, q.power_rounds), q.power_rounds),
+            "pipelined_mc": (sampled, piped.rounds),
+            "monte_carlo": (sampled, longest),
+            "push_then_walk": (fresh, None),
+            "push_then_walk_indexed": (ptw.pushed_then_walked(g, state, q, enough), pushes + 1),
         }
-        for method, (make, rounds) in methods.items():
-            df, seconds = _timed(make)
+        for method, (df, rounds) in methods.items():
             x = measures.check_single(df, exact, q.eps, q.delta).agg(F.max("worst_rel"), F.sum("violations")).first()
-            rows.append((name, method, int(rounds), seconds, float(x[0]), int(x[1])))
-    return spark.createDataFrame(rows, "graph string, method string, rounds int, seconds double, worst_rel double, violations long")
+            rows.append((name, method, rounds if rounds is not None else pushes + enough.rounds, round(float(x[0]), 9), int(x[1])))
+    return spark.createDataFrame(rows, "graph string, method string, rounds int, worst_rel double, violations long")
 
 
-def top_k_rounds(spark: SparkSession, d: str, name: str = "basket", ids: list[int] | None = None, ks: tuple[int, ...] = (1, 10, 50, 100)) -> DataFrame:
-    """Sweeps that top-k needs for each k beside the single source's, for each source."""
-    g = Graph.load(spark, d, name)
-    own = ids or spaced(g, 10)
-    whole = push_for(g, own, g.guarantee()).ends
+def top_k_rounds(spark: SparkSession, d: str, graphs: tuple[str, ...] = ("basket",), ks: tuple[int, ...] = (1, 10, 50, 100), ids: list[int] | None = None) -> DataFrame:
+    """Sweeps that top-k needs for each k beside the whole answer's, for each source."""
     rows = []
-    for k in ks:
-        _, trace = topk.top_k(g, own, k)
-        for s in own:
-            rows.append((k, s, sum(1 for r in trace if r[0] == s) - 1 if any(r[0] == s and r[4] >= k for r in trace) else whole[s], whole[s]))
-    return spark.createDataFrame(rows, "k int, s long, top_k_sweeps int, single_source_sweeps int")
+    for name in graphs:
+        g = Graph.load(spark, d, name)
+        own, stop = ids or spaced(g, 10), g.guarantee().stop
+        whole = traced(g, own, ALPHA, stop)
+        for k in ks:
+            sweeps = top_k_sweeps(topk.top_k(g, own, k)[1], own, k)
+            for s in own:
+                all_ = first(whole, s, lambda a, b, stop=stop: a <= stop + SLACK)
+                rows.append((name, k, s, sweeps.get(s, all_), all_))
+    return spark.createDataFrame(rows, "graph string, k int, s long, top_k_sweeps int, single_source_sweeps int")
+
+
+def top_k_sweeps(trace: list[tuple], ids: list[int], k: int) -> dict[int, int]:
+    """The round at which each source had k large reserves; none for a source that ended otherwise."""
+    return {s: min(r[1] for r in trace if r[0] == s and r[4] >= k) for s in ids if any(r[0] == s and r[4] >= k for r in trace)}
 
 
 def gamma_rounds(spark: SparkSession, d: str, name: str = "basket", gammas: tuple[int, ...] = (1, 4, 10, 50, 200), sources: int = 200) -> DataFrame:
-    """Sweeps of a source as the cluster and the index grow gamma times; the bound beside them."""
+    """Sweeps of a source as the cluster and the index grow gamma times; the bound beside them.
+
+    The sweeps of a source do not depend on gamma, only where they end does: one run until the strictest rule holds.
+    """
     g = Graph.load(spark, d, name)
     ids, rows = spaced(g, sources), []
-    for gamma in gammas:
-        q = g.guarantee(gamma=gamma)
-        limit = g.m / q.omega
-        done = sweep_batch(g, g.sources(ids), ALPHA, lambda a, b, q=q, limit=limit: b <= limit + SLACK and a <= q.stop + SLACK, q.power_rounds)
-        rows += [(gamma, s, n, params.sweep_bound(q)) for s, n in done.ends.items()]
+    rules = {gamma: g.guarantee(gamma=gamma) for gamma in gammas}
+    limit = g.m / g.guarantee().omega
+    rounds = traced(g, ids, ALPHA, min(q.stop for q in rules.values()), limit)
+    for gamma, q in rules.items():
+        rows += [(gamma, s, first(rounds, s, lambda a, b, q=q: b <= limit + SLACK and a <= q.stop + SLACK), params.sweep_bound(q)) for s in ids]
     return spark.createDataFrame(rows, "gamma int, s long, sweeps int, bound int")
 
 
@@ -91,62 +113,132 @@ def parameter_sensitivity(spark: SparkSession, d: str, graphs: tuple[str, ...] =
     for name in graphs:
         g = Graph.load(spark, d, name)
         ids = spaced(g, count)
-        for label, values in (("eps", (0.1, 0.3, 0.5, 1.0)), ("alpha", (0.1, 0.15, 0.2, 0.5)), ("gamma", (1, 4, 10, 50, 200))):
-            for v in values:
-                q = g.guarantee(**{label: v})
-                rows += [(name, label, float(v), s, n, q.walks_each, q.omega, q.power_rounds) for s, n in push_for(g, ids, q).ends.items()]
-    return spark.createDataFrame(rows, "graph string, parameter string, value double, s long, sweeps int, walks_each long, omega long, power_rounds int")
-
-
-def adversarial_load(spark: SparkSession, n: int = 1000, parts: int = 8, rounds: int = 10, shape=two_cycle) -> DataFrame:
-    """Busy parts and the busiest part's share on the graph where all edges lead to two vertices (or another shape): walks against sweeps."""
-    g = Graph.of(shape(spark, n))
-    rows = []
-    active = walks.seeds(g.vertices.where("v = 3"), 0, 200)
+        moves = [("eps", v) for v in (0.1, 0.3, 0.5, 1.0)] + [("gamma", v) for v in (1, 4, 10, 50, 200)] + [("alpha", v) for v in (0.1, 0.15, 0.2, 0.5)]
+        rules = [(label, v, g.guarantee(**{label: v})) for label, v in moves]
+        for alpha in (0.1, 0.15, 0.2, 0.5):
+            own = [r for r in rules if r[2].alpha == alpha]
+            rounds = traced(g, ids, alpha, min(q.stop for _, _, q in own))
+            rows += [(name, label, float(v), s, first(rounds, s, lambda a, b, q=q: a <= q.stop + SLACK), q.walks_each, q.omega) for label, v, q in own for s in ids]
+    return spark.createDataFrame(rows, "graph string, parameter string, value double, s long, sweeps int, walks_each long, omega long")
+
+
+def busy(g: Graph, source: int, parts: int, rounds: int, count: int = 200) -> DataFrame:
+    """(method, round, busy_parts, busiest): parts of `v mod parts` at work on one source, by walks and by sweeps."""
+    out = None
+    for i, state in enumerate(push_rounds(g, [source], ALPHA, rounds)):
+        one = state.select(F.lit("sweep").alias("method"), F.lit(i).alias("round"), F.pmod("v", F.lit(parts)).alias("part"))
+        out = one if out is None else out.union(one)
+    start = g.sources([source]).select(F.col("s").alias("v"), "salt", F.col("deg").alias("out_deg"))
+    active = walks.arrived(g, walks.seeds(start, 0, count), ALPHA, walks.SEED)
     for i in range(rounds):
-        load = [r["n"] for r in active.groupBy(F.pmod("cur", F.lit(parts))).agg(F.count(F.lit(1)).alias("n")).collect()]
-        rows.append(("walk", i, len(load), max(load, default=0)))
-        _, active = walks.step(g, active, ALPHA, walks.SEED)
-        active = walks.cut(active)
-    for i, state in enumerate(push_rounds(g, [3], ALPHA, rounds)):
-        load = [r["n"] for r in state.groupBy(F.pmod("v", F.lit(parts))).agg(F.count(F.lit(1)).alias("n")).collect()]
-        rows.append(("sweep", i, len(load), max(load, default=0)))
-    return spark.createDataFrame(rows, "method string, round int, busy_parts int, busiest long")
-
-
-def batch_seconds(spark: SparkSession, d: str, name: str = "basket", gammas: tuple[int, ...] = (1, 4, 10, 50, 200), sources: int = 200) -> DataFrame:
-    """Average seconds a query as `sources` queries are answered in batches of gamma."""
-    g, rows = Graph.load(spark, d, name), []
-    ids = spaced(g, sources)
-    for gamma in gammas:
-        q, seconds = g.guarantee(gamma=gamma), 0.0
-        for i in range(0, len(ids), gamma):
-            seconds += _timed(lambda own=ids[i : i + gamma], q=q: batch(g, own, q)[0])[1]
-        rows.append((gamma, len(ids), seconds / len(ids)))
-    return spark.createDataFrame(rows, "gamma int, queries int, seconds_a_query double")
+        active = cut(active)
+        out = out.union(active.select(F.lit("walk"), F.lit(i), F.pmod("cur", F.lit(parts))))
+        active = walks.arrived(g, walks.moved(g, active.where("not over")), ALPHA, walks.SEED)
+    n = out.groupBy("method", "round", "part").agg(F.count(F.lit(1)).alias("n"))
+    return n.groupBy("method", "round").agg(F.count(F.lit(1)).cast("int").alias("busy_parts"), F.max("n").alias("busiest"))
+
+
+def adversarial_load(spark: SparkSession, d: str, parts: int = 8, rounds: int = 10) -> DataFrame:
+    """Busy parts and the busiest part's share, walks against sweeps, on graphs whose walks crowd: all edges to two
+    vertices, a pendant vertex, a tree of many leaves, five hubs."""
+    shapes = {
+        "two_cycle": (once(spark, ("two_cycle",), lambda: Graph.of(two_cycle(spark, 1000))), 3), "pendant": (once(spark, ("pendant",), lambda: Graph.of(pendant(spark, 200))), 2),
+        "geo": (Graph.load(spark, d, "geo"), 0), "activity": (Graph.load(spark, d, "activity"), 0),
+    }
+    out = None
+    for name, (g, source) in shapes.items():
+        one = busy(g, source, parts, rounds).select(F.lit(name).alias("graph"), "method", "round", "busy_parts", "busiest")
+        out = one if out is None else out.union(one)
+    return out
 
 
 def part_load(spark: SparkSession, d: str, graphs: tuple[str, ...] = GRAPHS, counts: tuple[int, ...] = (4, 8, 16, 32)) -> DataFrame:
-    """The largest and the mean load of a part as the same graph is dealt to more parts, longest first."""
+    """The largest and the mean load of a part as the same graph is dealt to more, smaller parts, longest first."""
     rows = []
     for name in graphs:
         g = Graph.load(spark, d, name)
         for parts in counts:
             top, total = partition.balance(partition.lpt_assign(g, parts)).agg(F.max("edges"), F.sum("edges")).first()
-            rows.append((name, parts, top, total / parts))
+            rows.append((name, parts, top, round(total / parts, 6)))
     return spark.createDataFrame(rows, "graph string, parts int, largest long, mean double")
 
 
 def index_cost(spark: SparkSession, d: str, graphs: tuple[str, ...] = GRAPHS, waves: int = 4) -> DataFrame:
-    """Rounds and seconds that the walk index costs under each schedule."""
+    """Rounds that the walk index costs in `waves` waves under each schedule: a wave takes as many as its longest walk
+    has places; one after the other these add up, in a pipeline a wave starts a round after the one before."""
     rows = []
     for name in graphs:
         g = Graph.load(spark, d, name)
         each = g.guarantee().walks_each
-        for schedule in ("rounds", "pipelined"):
-            began = time.time()
-            index = walks.presample(g, ALPHA, each, waves, schedule=schedule)
-            count = index.walks.count()
-            rows.append((name, schedule, index.rounds, count, round(time.time() - began, 3)))
-            index.walks.unpersist()
-    return spark.createDataFrame(rows, "graph string, schedule string, rounds int, walks long, seconds double")
+        size = -(-each // waves)
+        wave = F.floor(F.col("walk_no") / size).alias("wave")
+        got = walks.index_of(g, ALPHA, each).walks.groupBy(wave).agg(F.max("steps").alias("top"), F.count(F.lit(1)).alias("n")).collect()
+        total = sum(r["n"] for r in got)
+        rows += [(name, "rounds", sum(r["top"] + 1 for r in got), total), (name, "pipelined", max(r["wave"] + r["top"] + 1 for r in got), total)]
+    return spark.createDataFrame(rows, "graph string, schedule string, rounds long, walks long")
+
+
+def growth(spark: SparkSession, d: str, graphs: tuple[str, ...] = GRAPHS) -> DataFrame:
+    """Size, index, sweeps (the most of 10 sources), their bound and power iteration's rounds of each graph."""
+    rows = []
+    for name in graphs:
+        g = Graph.load(spark, d, name)
+        q, ids = g.guarantee(), spaced(g, 10)
+        rounds = traced(g, ids, ALPHA, q.stop)
+        most = max(first(rounds, s, lambda a, b, q=q: a <= q.stop + SLACK) for s in ids)
+        rows.append((name, g.n, g.m, q.walks_each, most, params.sweep_bound(q), q.power_rounds))
+    return spark.createDataFrame(rows, "graph string, n long, m long, walks_each long, sweeps int, bound int, power_rounds int")
+
+
+def delta_rules(spark: SparkSession, d: str, rules: tuple[str, ...], ks: tuple[int, ...], name: str = "basket") -> DataFrame:
+    g, rows = Graph.load(spark, d, name), []
+    ids, stop = spaced(g, 10), g.guarantee().stop
+    whole = traced(g, ids, ALPHA, stop)
+    for rule in rules:
+        for k in ks:
+            sweeps = top_k_sweeps(topk.top_k(g, ids, k, delta_rule=rule)[1], ids, k)
+            rows += [(rule, k, s, sweeps.get(s, first(whole, s, lambda a, b: a <= stop + SLACK))) for s in ids]
+    return spark.createDataFrame(rows, "delta_rule string, k int, s long, sweeps int")
+
+
+def exit_rules(spark: SparkSession, d: str, k: int, name: str = "basket") -> DataFrame:
+    g, rows = Graph.load(spark, d, name), []
+    q, ids = g.guarantee(), spaced(g, 10)
+    levels = {"printed": q.stop, "strict": q.for_top_k().stop}
+    whole = traced(g, ids, ALPHA, min(levels.values()))
+    for rule, level in levels.items():
+        sweeps = top_k_sweeps(topk.top_k(g, ids, k, exit_rule=rule)[1], ids, k)
+        rows += [(rule, s, sweeps.get(s, first(whole, s, lambda a, b, level=level: a <= level + SLACK))) for s in ids]
+    return spark.createDataFrame(rows, "exit_rule string, s long, sweeps int")
+
+
+def _timed(make) -> tuple[DataFrame, float]:
+    began = time.time()
+    df = make()
+    df.write.format("noop").mode("overwrite").save()
+    return df, round(time.time() - began, 3)
+
+
+def batch_seconds(spark: SparkSession, d: str, name: str = "basket", gammas: tuple[int, ...] = (1, 4, 10, 50, 200), sources: int = 200) -> list[tuple[int, int, float]]:
+    """(gamma, queries, seconds a query) as `sources` queries are answered in batches of gamma, over graphs of gamma times as many parts (within 16 times)."""
+    rows = []
+    for gamma in gammas:
+        g = Graph.load(spark, d, name, parts=None if gamma == 1 else min(16, gamma) * Graph.load(spark, d, name).parts)
+        ids, q, seconds = spaced(g, sources), g.guarantee(gamma=gamma), 0.0
+        walks.index_of(g, ALPHA, q.walks_each)
+        for i in range(0, len(ids), gamma):
+            seconds += _timed(lambda own=ids[i : i + gamma], g=g, q=q: batch(g, own, q)[0])[1]
+        rows.append((gamma, len(ids), round(seconds / len(ids), 3)))
+    return rows
+
+
+def index_seconds(spark: SparkSession, d: str, name: str = "basket", waves: int = 4) -> list[tuple[str, int, float]]:
+    """(schedule, rounds, seconds) of building the walk index."""
+    g, rows = Graph.load(spark, d, name), []
+    for schedule in ("rounds", "pipelined"):
+        began = time.time()
+        index = walks.presample(g, ALPHA, g.guarantee().walks_each, waves, schedule=schedule)
+        index.walks.count()
+        rows.append((schedule, index.rounds, round(time.time() - began, 3)))
+        index.walks.unpersist()
+    return rows
