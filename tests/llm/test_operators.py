@@ -204,6 +204,90 @@ def test_forward_sums_all_segmentations():
     assert langid.forward(lattice, ["é"], p)[0, 0] == pytest.approx(np.log(p[7, 0] * p[8, 0]))
 
 
+def test_long_words_are_fitted_by_logarithms():
+    pieces = ["<unk>", "<0x61>", "a", "b", "ab", "bab", "<0xC3>", "<0xA9>"]
+    lattice, p = langid.Lattice(pieces), np.full(8, 1 / 8)
+    words, counts = ["abab" * 20, "bab" * 3, "é" + "ab" * 40, "a"], np.array([2.0, 1.0, 3.0, 5.0])
+    plain, logs = np.zeros(8), np.zeros(8)
+    langid._expected(words, counts, lattice, p, plain, False)
+    langid._expected(words, counts, lattice, p, logs, True)
+    assert np.allclose(plain, logs) and np.allclose(langid.expected(lattice, words, counts, p), plain)
+    assert np.isfinite(langid.expected(lattice, ["ab" * 20_000], np.array([1.0]), p)).all()
+
+
+def test_one_round_of_the_fit_equals_brute_force():
+    pieces = ["<unk>", "a", "b", "ab", "ba", "aba"]
+    p = np.random.default_rng(3).dirichlet(np.ones(len(pieces)))
+
+    def ways(w):
+        return [[]] if not w else [[q, *rest] for q in range(1, 6) if w.startswith(pieces[q]) for rest in ways(w[len(pieces[q]) :])]
+
+    words, counts, want = ["abab", "bab", "aaba"], np.array([3.0, 1.0, 2.0]), np.zeros(6)
+    for w, c in zip(words, counts, strict=True):
+        chance = [np.prod(p[x]) for x in ways(w)]
+        for x, q in zip(ways(w), chance, strict=True):
+            np.add.at(want, x, c * q / sum(chance))
+    assert np.allclose(langid.expected(langid.Lattice(pieces), words, counts, p), want)
+
+
+def test_letters_are_those_of_unicode(spark):
+    machine = langid.Identifier(langid.pieces_of(), ["en"], np.full((32000, 1), 1 / 32000))
+    assert machine([t.encode() for t in ("½ ² Ⅷ 12 _", "é", "世", "a1")])[0] == ["und", "en", "en", "en"]
+
+
+def test_line_features_of_letters():
+    x = quality_rules.line_features([b"HELLOWORLD", b"Hello world", "ÉÉ a".encode()])
+    assert x[0, 4] == 1 and x[0, 5] == 1 and x[1, 4] == pytest.approx(0.1) and x[2, 4] == 0
+
+
+def test_the_gradient_of_the_field_is_that_of_its_likelihood():
+    from itertools import product
+
+    rng = np.random.default_rng(4)
+    x, w, m = rng.normal(size=(4, quality_rules._F)), rng.normal(size=(quality_rules._F, 2)), rng.normal(size=(2, 2))
+    score = lambda y: sum(x[i] @ w[:, c] for i, c in enumerate(y)) + sum(m[a, b] for a, b in zip(y, y[1:]))  # noqa: B905, E731
+    chance = {y: np.exp(score(y)) for y in product((0, 1), repeat=4)}
+    z, emit, move = sum(chance.values()), np.zeros_like(w), np.zeros_like(m)
+    for y, p in chance.items():
+        for i, c in enumerate(y):
+            emit[:, c] += p / z * x[i]
+        for a, b in zip(y, y[1:]):  # noqa: B905
+            move[a, b] += p / z
+    padded = np.zeros((1, 6, quality_rules._F))
+    padded[0, :4] = x
+    got = quality_rules._expected(padded, np.array([4]), np.ones(1), w, m)
+    assert np.allclose(got[0], emit) and np.allclose(got[1], move)
+
+
+def test_the_field_learns_lines_from_documents():
+    prose = [b"The river ran past the old mill and on to the sea that day.", b"People of the town came down to look at the water.", b"It had never been so high before, they said to each other."]
+    furniture = [b"HOME | ABOUT | MENU", b"click here | subscribe"]
+    rng = random.Random(8)
+    texts, quality = [], []
+    for i in range(60):
+        own = [rng.choice(prose) + b" %d" % rng.randrange(10**6) for _ in range(5)]
+        texts.append([furniture[0], *own, furniture[1]] if i % 2 else [b"$$$ ### %d !!!" % rng.randrange(10**6) for _ in range(4)] + [own[0]])
+        quality.append(i % 2)
+    names = [[hash(x) for x in own] for own in texts]
+    sequences = [quality_rules.line_features(own) for own in texts]
+    field = quality_rules.trained(sequences, names, [np.array([len(x) for x in own], float) for own in texts], quality)
+    good, poor = field.viterbi(sequences[1]), field.viterbi(sequences[0])
+    assert good.tolist() == [0, 1, 1, 1, 1, 1, 0] and poor[:4].sum() == 0
+    assert 0.5 < quality_rules.content_share(b"\n".join(texts[1]), field) < 1
+
+
+def test_the_field_is_fitted_on_all_lines(spark):
+    head, tail = "\n".join(f"line {i} of prose here" for i in range(150)), "\n".join(["### $$$ |||"] * 60)
+    docs = spark.createDataFrame([(i, head + "\n" + tail if i % 2 else head) for i in range(8)], "doc_id long, text string")
+    seen = []
+    fit, quality_rules.fit_field = quality_rules.fit_field, lambda x, y: seen.append(sorted(map(len, x))) or fit(x, y)
+    try:
+        quality_rules.learn(docs, spark.createDataFrame([(i, i % 2) for i in range(8)], "doc_id long, quality int"))
+    finally:
+        quality_rules.fit_field = fit
+    assert seen and all(x == [150] * 4 + [210] * 4 for x in seen)
+
+
 def test_rules_equal_brute_force(docs, labels, empty):
     got = by_id(quality_rules.judged(docs, labels, ["doc_id"]), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
     for i, t in TEXTS.items():
@@ -220,6 +304,34 @@ def test_rules_equal_brute_force(docs, labels, empty):
     assert quality_rules.judged(empty, labels, ["doc_id"]).count() == 0
 
 
+def _cheapest(machine, segment):
+    """The cheapest of all paths of the composition, by trying each."""
+    lattice, paths = machine.compose(segment), [(0.0, 0, [])]
+    done = []
+    while paths:
+        cost, at, own = paths.pop()
+        if at == len(segment):
+            done.append((cost, own))
+            continue
+        for end, piece, weight in lattice[at]:
+            between = 0.0 if not own or piece < 0 or own[-1] < 0 else machine.weight(own[-1], piece)
+            alone = 0.0 if piece < 0 or machine.whole(piece) else float("inf")
+            if cost + weight + between + alone < float("inf"):
+                paths.append((cost + weight + between + alone, end, [*own, piece]))
+    return done
+
+
+def test_shortest_path_of_the_composition():
+    machine = piece_fst.Transducer(piece_fst.vocabulary_of())
+    for segment in ("▁the", "▁hello", "▁internat", "▁①x", "abcab"):
+        found = _cheapest(machine, segment)
+        assert len(found) == 1  # what is not forbidden is one path
+        flat = [b for p, c in zip(found[0][1], segment if -1 in found[0][1] else found[0][1], strict=False) for b in ([p] if p >= 0 else [machine.fallback[x] for x in c.encode()])]
+        assert machine.path(segment) == flat or -1 in found[0][1]
+    free = piece_fst.Transducer([("▁", -1.0, "piece"), ("a", -5.0, "piece"), ("b", -5.0, "piece"), ("ab", -2.0, "piece")])
+    assert free.path("▁ab") == [0, 3]
+
+
 def test_viterbi_is_the_best_labelling():
     from itertools import product
 
@@ -235,36 +347,61 @@ def test_language_model_equals_brute_force(docs, empty, monkeypatch):
     from math import log10
 
     monkeypatch.setattr(lm, "BLOCK_BYTES", 20_000)
+    monkeypatch.setattr(lm, "STRETCH", 37)
     held = lambda i: zlib.crc32(("" if i is None else str(i)).encode()) % 10 == 0
     got = {}
     for r in lm.scored(docs, F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit("")).cast("binary")) % 10 != 0, ["doc_id"]).collect():
         got[r["doc_id"]] = r
     tokens = [(r[0], [*words(lower(r[1])), None]) for r in rows()]
-    one, two, starts = Counter(), Counter(), 0
+    one, two, three, starts = Counter(), Counter(), Counter(), 0
     for i, w in tokens:
         if not held(i):
             one.update(w)
             two.update(zip([0, *w], w, strict=False))
+            three.update(zip([0, *w], w, w[1:], strict=False))
             starts += 1
     n, v, k = sum(one.values()), len(one), lm.PRIOR
+
+    def probability(h, a):
+        """Of a after the history h, of at most two symbols."""
+        if not h:
+            return (one[a] + 0.1) / (n + 0.1 * (v + 1))
+        seen = {1: lambda: starts if h[0] == 0 else one[h[0]], 2: lambda: two[h]}[len(h)]()
+        return ({1: two, 2: three}[len(h)][(*h, a)] + k * probability(h[1:], a)) / (seen + k)
+
     for i, w in tokens:
-        if i == 1 or i is None:
-            continue
-        p = lambda a: (one[a] + 0.1) / (n + 0.1 * (v + 1))
-        c = lambda h: starts if h == 0 else one[h]
+        p = lambda a: probability((), a)
         r = got[i]
         assert (r["n_tokens"], r["n_known"], r["train_tokens"]) == (len(w), sum(one[a] > 0 for a in w), n)
         assert r["base_score"] == pytest.approx(sum(log10(p(a)) for a in w), abs=1e-6)
-        assert r["score"] == pytest.approx(sum(log10((two[h, a] + k * p(a)) / (c(h) + k)) for h, a in zip([0, *w], w, strict=False)), abs=1e-6)
+        read = [0, *w]
+        assert r["score"] == pytest.approx(sum(log10(probability(tuple(read[max(0, j - 1) : j + 1]), a)) for j, a in enumerate(w)), abs=1e-6), i
     assert lm.scored(empty, F.lit(True), ["doc_id"]).count() == 0
 
 
-def test_higher_orders_stay_proper():
-    texts = [b"a b a b c", b"a b c", b"c a"]
-    grams = lm.Grams(texts, 3)
-    counts = grams.counts(np.array([True, True, True]))
-    machine = lm.Automaton(grams, counts, int(grams.sizes.sum()), 4)
-    assert all(s <= 0 for s in machine.read()[0])
+@pytest.mark.parametrize("order", [1, 2, 3, 4])
+def test_the_automaton_is_proper_and_carries_its_state(order):
+    texts = [b"a b a b c", b"a b c", b"c a", b"x a b", b""]
+    grams = lm.Grams(texts, order)
+    counts = grams.counts(np.array([True, True, True, False, True]))
+    total, distinct = int(counts[0][1:].sum()), int((counts[0][1:] > 0).sum())
+    machine = lm.Automaton(grams, counts, total, distinct)
+    unseen = int((counts[0][1:] == 0).sum())
+    for state in range(len(machine.fail)):  # words seen, those not, and the rest of what nobody has seen add up to one
+        out = 10 ** machine.step(np.full(machine.words - 1, state), np.arange(1, machine.words))[1]
+        left = 1 - out.sum()
+        assert abs(left - (1 - unseen) * 10 ** machine.step(np.array([state]), np.array([_unseen(counts)]))[1][0]) < 1e-9
+    whole = machine.read()
+    for stretch in (1, 2, 3):
+        lm.STRETCH, was = stretch, lm.STRETCH
+        try:
+            assert np.allclose(machine.read()[0], whole[0])
+        finally:
+            lm.STRETCH = was
+
+
+def _unseen(counts):
+    return int(np.flatnonzero(counts[0] == 0)[-1])
 
 
 def test_packed_rows_and_keys():
@@ -335,6 +472,8 @@ def test_pieces_equal_the_library_and_decode(docs, empty):
     for _ in range(300):
         s = "".join(rng.choice("abcdeé ,.\n\tЖ世①'<0") for _ in range(rng.randint(0, 40)))
         assert machine.encode(s).tolist() == sp.encode(s) and machine.decode(machine.encode(s)) == s
+    lattice = machine.compose("▁the①")
+    assert (4, machine.ids["▁the"], machine.own[machine.ids["▁the"]]) in lattice[0] and lattice[4] == [(5, piece_fst._BYTES, 3 * machine.byte_weight)]
     back = by_id(piece_fst.decoded(piece_fst.encoded(docs, ["doc_id"]), ["doc_id"]), "text")
     assert back[17][0] == TEXTS[17] and piece_fst.encoded(empty, ["doc_id"]).count() == 0
 

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import os
 import tempfile
 import uuid
 import zipfile
@@ -52,9 +51,11 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """A new folder under spark.checkpoint.dir; a local one only where that is unset (tests, one machine)."""
+    """A new folder under spark.checkpoint.dir; a local one only where that is unset and all runs in one process."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         base = getattr(spark.sparkContext, "_walkpush_shared", None) or tempfile.mkdtemp(prefix="walkpush_")
         spark.sparkContext._walkpush_shared = base
     return f"{base.rstrip('/')}/walkpush_{uuid.uuid4().hex}"
@@ -137,7 +138,3 @@ def size_of(docs: DataFrame, text: str = "text") -> tuple[int, int]:
     """Rows and UTF-8 bytes of the texts."""
     r = docs.agg(F.count(F.lit(1)).alias("n"), F.coalesce(F.sum(F.octet_length(F.col(text))), F.lit(0)).alias("b")).first()
     return r["n"], r["b"]
-
-
-def is_local(spark: SparkSession) -> bool:
-    return os.path.isdir("/tmp") and spark.sparkContext.master.startswith("local[")

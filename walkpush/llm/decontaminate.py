@@ -4,9 +4,9 @@ Words are runs of ASCII letters and digits (A-Z lower-cased) and of all non-ASCI
 words, not characters: a window is ten consecutive words of an item (all its words, where it has fewer), so a match
 starts and ends at words by itself, and the automaton has a node for each distinct word prefix of a window.
 
-Items are collected to the driver because they are the stated query set; their size is measured first. Beyond
-`MOST_ITEM_BYTES` they are dealt into parts by a hash of the item's id, one automaton a part, and every text passes
-the parts one after the other (no shuffle): a packed bit a word and the ids found so far travel with the row.
+Items are collected to the driver because they are the stated query set, at most `MOST_ITEM_BYTES` of text at a time, one
+automaton and one broadcast each. Every text passes all automata, one after the other, without a shuffle; what those
+before have found travels with it as ranges of words and ids. Usually there is one.
 
 Cases: a null text has no words; an item without words has no window; an item_id that occurs in several rows is one
 item with the windows of all of them; a null item_id is the item "null"; with no items nothing is contaminated.
@@ -20,9 +20,10 @@ from collections import defaultdict
 
 import ahocorasick
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 
-from walkpush.llm.common import annotate, at_work, prepare, table, where_verdict
+from walkpush.llm.common import at_work, prepare, raw_texts, table, where_verdict
 
 WINDOW = 10
 #: Text bytes of the items of one automaton (one broadcast).
@@ -104,27 +105,53 @@ def parts_of(benchmark: DataFrame, window: int = WINDOW, most: int = MOST_ITEM_B
 
 def contamination(docs: DataFrame, benchmark: DataFrame, keep: list[str], window: int = WINDOW, most: int = MOST_ITEM_BYTES) -> DataFrame:
     """`keep` columns of docs and: n_words, n_hit, n_items, items_sha256, contaminated, spans (character ranges)."""
+    from pyspark.sql.pandas.types import to_arrow_schema
+
     prepare(docs.sparkSession)
+    fields = [("n_words", T.LongType()), ("n_hit", T.LongType()), ("n_items", T.LongType()), ("items_sha256", T.StringType()), ("contaminated", T.BooleanType()), ("spans", _RANGES)]
+    sent = docs.select(*[F.col(c).alias(f"k{i}") for i, c in enumerate(keep)], F.col("text").cast("string").alias("t"))
+    own, n = sent.schema.fields, len(keep)
+    found = T.StructType([*own, T.StructField("runs", _RANGES), T.StructField("names", T.ArrayType(T.StringType()))])
+    final = T.StructType([*own[:n], *[T.StructField(f"f{i}", t) for i, (_, t) in enumerate(fields)]])
     shared = parts_of(benchmark, window, most)
-    out = [("n_words", T.LongType()), ("n_hit", T.LongType()), ("n_items", T.LongType()), ("items_sha256", T.StringType()), ("contaminated", T.BooleanType()), ("spans", T.ArrayType(T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType())])))]
-    if len(shared) == 1:
-        part = shared[0]
-
-        def make():
-            scan = _scanner(part)
+    for number, part in enumerate(shared):
+        last = number == len(shared) - 1
 
-            def rows(texts):
+        def scan(batches, part=part, first=number == 0, last=last):
+            scanner, target = _scanner(part), to_arrow_schema(final if last else found)
+            for b in batches:
+                texts = raw_texts(b.column(n))
+                before = [([], ())] * len(texts) if first else zip(b.column(n + 1).to_pylist(), b.column(n + 2).to_pylist(), strict=True)
                 made = []
-                for t in texts:
-                    words = words_of(t)
-                    runs, names = scan.hits(words)
-                    made.append(_verdict(t, words, runs, names))
-                return [list(c) for c in zip(*made, strict=True)] if made else [[] for _ in out]
+                for text, (was, known) in zip(texts, before, strict=True):
+                    words = words_of(text)
+                    runs, names = scanner.hits(words)
+                    runs, names = _joined([(r["start"], r["end"]) for r in was], runs), names | set(known)
+                    made.append(_verdict(text, words, runs, names) if last else ([{"start": x, "end": y} for x, y in runs], sorted(names)))
+                columns = [b.column(i).cast(target.field(i).type) for i in range(n if last else n + 1)]
+                values = list(zip(*made, strict=True)) or [()] * (len(target) - len(columns))
+                columns += [pa.array(list(v), target.field(len(columns) + i).type) for i, v in enumerate(values)]
+                yield pa.RecordBatch.from_arrays(columns, schema=target)
 
-            return rows
+        sent = sent.mapInArrow(scan, final if last else found)
+    made = {name for name, _ in fields}
+    return sent.select(*[F.col(f"k{i}").alias(c) for i, c in enumerate(keep) if c not in made], *[F.col(f"f{i}").alias(name) for i, (name, _) in enumerate(fields)])
 
-        return annotate(docs, keep, "text", out, make)
-    return _by_parts(docs, shared, keep, out)
+
+_RANGES = T.ArrayType(T.StructType([T.StructField("start", T.LongType()), T.StructField("end", T.LongType())]))
+
+
+def _joined(a: list[tuple[int, int]], b: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """Two lists of word ranges as one, merged."""
+    if not a or not b:
+        return a or b
+    out: list[tuple[int, int]] = []
+    for x, y in sorted(a + b):
+        if out and x <= out[-1][1]:
+            out[-1] = (out[-1][0], max(y, out[-1][1]))
+        else:
+            out.append((x, y))
+    return out
 
 
 def _verdict(t, words, runs, names):
@@ -133,50 +160,6 @@ def _verdict(t, words, runs, names):
     return len(words), sum(b - a for a, b in runs), len(names), digest, bool(runs), spans
 
 
-def _by_parts(docs: DataFrame, shared: list, keep: list[str], out) -> DataFrame:
-    """A pass for each part; covered words and names found so far travel with the row."""
-    import json
-
-    state = docs.select(F.struct(*keep).alias("__row"), F.col("text").cast("string").alias("text"), F.lit(None).cast("string").alias("__state"))
-    for part in shared:
-
-        def one(batches, part=part):
-            import pyarrow as pa
-
-            scan = _scanner(part)
-            for b in batches:
-                states = []
-                for t, was in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
-                    runs, names = json.loads(was) if was else ([], [])
-                    own, found = scan.hits(words_of(t.encode() if t else None))
-                    states.append(json.dumps([runs + own, sorted({*names, *found})]))
-                yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(states, pa.string())], schema=b.schema)
-
-        state = state.mapInArrow(one, state.schema)
-    state = state.select("__row.*", F.col("text").alias("__text"), "__state")
-    joined = state.withColumn("__both", F.to_json(F.struct(F.col("__text").alias("t"), F.col("__state").alias("s")), {"ignoreNullFields": "false"}))
-
-    def make():
-        def rows(texts):
-            made = []
-            for both in texts:
-                x = json.loads(both)
-                t = x["t"].encode() if x["t"] is not None else None
-                runs, names = json.loads(x["s"])
-                merged: list[tuple[int, int]] = []
-                for a, b in sorted(map(tuple, runs)):
-                    if merged and a <= merged[-1][1]:
-                        merged[-1] = (merged[-1][0], max(b, merged[-1][1]))
-                    else:
-                        merged.append((a, b))
-                made.append(_verdict(t, words_of(t), merged, set(names)))
-            return [list(c) for c in zip(*made, strict=True)] if made else [[] for _ in out]
-
-        return rows
-
-    return annotate(joined, keep, "__both", out, make)
-
-
 def clean_only(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> DataFrame:
     """The documents, all columns, in which no window of an item occurs."""
     prepare(docs.sparkSession)
@@ -193,4 +176,4 @@ def clean_only(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW) -> D
 
 def op10_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, benchmark = table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")
-    return contamination(docs, benchmark, ["doc_id"]).drop("spans")
+    return contamination(docs, benchmark, ["doc_id"])

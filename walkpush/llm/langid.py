@@ -21,6 +21,7 @@ from collections import Counter
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 
 from walkpush.llm.common import annotate, at_work, crc_mod, prepare, table, where_verdict
@@ -30,11 +31,11 @@ MOST_TRAINING_DOCS = 600
 ROUNDS = 4
 #: Added to the expected count of every piece.
 SMOOTHING = 0.02
-#: Longest piece, in characters, that the lattice uses.
-LONGEST = 12
+#: Words of more characters than this are fitted by sums of logarithms, since products of their pieces leave the doubles.
+LONG_WORD = 60
 MOST_CACHED = 500_000
 LEAST_SCORE = 0.5
-_LETTER = re.compile(r"[^\W\d_]")
+_LETTER = regex.compile(r"\p{L}")
 _WORD = bytes(b if b >= 0x80 or chr(b).isalpha() else 0x20 for b in range(256))
 
 
@@ -56,7 +57,9 @@ class Lattice:
 
     def __init__(self, pieces: list[str]) -> None:
         self.none = len(pieces)
-        self.ids = {p: i for i, p in enumerate(pieces) if len(p) <= LONGEST and not re.fullmatch("<.*>", p)}
+        self.ids = {p: i for i, p in enumerate(pieces) if not re.fullmatch("<.*>", p)}
+        self.longest = max(map(len, self.ids), default=1)
+        self.begun = {p[:k] for p in self.ids for k in range(1, len(p) + 1)}
         self.bytes_ = [0] * 256
         for i, p in enumerate(pieces):
             if m := re.fullmatch("<0x([0-9A-F]{2})>", p):
@@ -64,14 +67,17 @@ class Lattice:
 
     def edges(self, words: list[str], n: int) -> tuple[np.ndarray, dict[int, list[int]]]:
         """Piece ids [word, end, length - 1] of words padded to n characters; for uncovered characters the byte ids."""
-        found = np.full((len(words), n + 1, LONGEST), self.none, np.int32)
-        get, extra = self.ids.get, {}
+        found = np.full((len(words), n + 1, self.longest), self.none, np.int32)
+        get, begun, extra = self.ids.get, self.begun, {}
         w_, e_, k_, p_ = [], [], [], []
         for w, word in enumerate(words):
             size = len(word)
             for i in range(size):
-                for k in range(1, min(LONGEST, size - i) + 1):
-                    p = get(word[i : i + k])
+                for k in range(1, min(self.longest, size - i) + 1):
+                    part = word[i : i + k]
+                    if k > 1 and part not in begun:
+                        break
+                    p = get(part)
                     if p is not None:
                         w_.append(w)
                         e_.append(i + k)
@@ -101,7 +107,7 @@ def _buckets(words: list[str]):
     while i < len(order):
         least = sizes[order[i]]
         top = max(8, int(least * 1.25) + 1)
-        most = max(1, 400_000 // (top + 1))
+        most = max(1, 300_000 // (top + 1))
         j = i
         while j < len(order) and j - i < most and sizes[order[j]] <= top:
             j += 1
@@ -121,7 +127,7 @@ def forward(lattice: Lattice, words: list[str], p: np.ndarray) -> np.ndarray:
         alpha[0] = 1
         scale, done = np.zeros((len(own), p.shape[1])), np.zeros((len(own), p.shape[1]))
         for j in range(1, n + 1):
-            for k in range(1, min(j, LONGEST) + 1):
+            for k in range(1, min(j, lattice.longest) + 1):
                 ids = edges[:, j, k - 1]
                 if (ids != lattice.none).any():
                     alpha[j] += alpha[j - k] * w[ids]
@@ -129,8 +135,8 @@ def forward(lattice: Lattice, words: list[str], p: np.ndarray) -> np.ndarray:
                 end = size == j
                 done[end] = np.log(np.maximum(alpha[j][end], 1e-300)) + scale[end]
             if j % 8 == 0:
-                top = np.maximum(alpha[max(0, j - LONGEST) : j + 1].max(axis=0), 1e-300)
-                alpha[max(0, j - LONGEST) : j + 1] /= top
+                top = np.maximum(alpha[max(0, j - lattice.longest) : j + 1].max(axis=0), 1e-300)
+                alpha[max(0, j - lattice.longest) : j + 1] /= top
                 scale += np.log(top)
         done[size == 0] = 0
         out[index] = done
@@ -138,38 +144,51 @@ def forward(lattice: Lattice, words: list[str], p: np.ndarray) -> np.ndarray:
 
 
 def expected(lattice: Lattice, words: list[str], counts: np.ndarray, p: np.ndarray) -> np.ndarray:
-    """Expected piece counts of one language under p [piece]: forward-backward. Words beyond 60 characters are left out of the fit."""
+    """Expected piece counts of one language under p [piece]: forward-backward, over all words."""
     total = np.zeros(len(p))
-    keep = [i for i, x in enumerate(words) if 0 < len(x) <= 60]
-    words, counts = [words[i] for i in keep], counts[keep]
+    sizes = np.array([len(w) for w in words], np.int64)
+    for own_, logs in ((np.flatnonzero((sizes > 0) & (sizes <= LONG_WORD)), False), (np.flatnonzero(sizes > LONG_WORD), True)):
+        if len(own_):
+            _expected([words[i] for i in own_], counts[own_], lattice, p, total, logs)
+    return total
+
+
+def _expected(words: list[str], counts: np.ndarray, lattice: Lattice, p: np.ndarray, total: np.ndarray, logs: bool) -> None:
+    """Adds the expected counts of words to `total`; with `logs` sums are of logarithms."""
+    plus, times, none, one = (np.logaddexp, np.add, -np.inf, 0.0) if logs else (np.add, np.multiply, 0.0, 1.0)
     for index, n in _buckets(words):
         own = [words[i] for i in index]
         edges, extra = lattice.edges(own, n)
         w = _weights(p[:, None], extra)[:, 0]
+        if logs:
+            with np.errstate(divide="ignore"):
+                w = np.log(w)
         size = np.array([len(x) for x in own])
-        alpha, beta = np.zeros((n + 1, len(own))), np.zeros((n + 1, len(own)))
-        alpha[0] = 1
+        alpha, beta = np.full((n + 1, len(own)), none), np.full((n + 1, len(own)), none)
+        alpha[0] = one
+        reach = [[k for k in range(1, min(j, lattice.longest) + 1) if (edges[:, j, k - 1] != lattice.none).any()] for j in range(n + 1)]
         for j in range(1, n + 1):
-            for k in range(1, min(j, LONGEST) + 1):
-                alpha[j] += alpha[j - k] * w[edges[:, j, k - 1]]
-        beta[size, np.arange(len(own))] = 1
+            for k in reach[j]:
+                alpha[j] = plus(alpha[j], times(alpha[j - k], w[edges[:, j, k - 1]]))
+        beta[size, np.arange(len(own))] = one
         for j in range(n, 0, -1):
-            for k in range(1, min(j, LONGEST) + 1):
-                beta[j - k] += beta[j] * w[edges[:, j, k - 1]]
-        z = np.maximum(alpha[size, np.arange(len(own))], 1e-300)
+            for k in reach[j]:
+                beta[j - k] = plus(beta[j - k], times(beta[j], w[edges[:, j, k - 1]]))
+        z = alpha[size, np.arange(len(own))]
         for j in range(1, n + 1):
-            for k in range(1, min(j, LONGEST) + 1):
+            for k in reach[j]:
                 ids = edges[:, j, k - 1]
                 use = ids != lattice.none
-                if use.any():
-                    share = (alpha[j - k] * w[ids] * beta[j] / z * counts[index])[use]
-                    ids = ids[use]
-                    plain = ids >= 0
-                    total += np.bincount(ids[plain], share[plain], minlength=len(p))
-                    for fall in np.unique(ids[~plain]):
-                        for b in extra[int(fall)]:
-                            total[b] += share[ids == fall].sum()
-    return total
+                if logs:
+                    share = np.exp(alpha[j - k] + w[ids] + beta[j] - z) * counts[index]
+                else:
+                    share = alpha[j - k] * w[ids] * beta[j] / np.maximum(z, 1e-300) * counts[index]
+                ids, share = ids[use], share[use]
+                plain = ids >= 0
+                total += np.bincount(ids[plain], share[plain], minlength=len(p))
+                for fall in np.unique(ids[~plain]):
+                    for b in extra[int(fall)]:
+                        total[b] += share[ids == fall].sum()
 
 
 def fit(pieces: list[str], words: list[str], counts: np.ndarray) -> np.ndarray:

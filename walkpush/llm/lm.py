@@ -1,22 +1,25 @@
 """Language-model scores by a weighted backoff automaton over smoothed n-grams.
 
-Model. With h a history of order - 1 symbols (a start mark stands before a text's first word) and k a constant,
+Model. With h a history of at most order - 1 symbols (a start mark stands before a text's first word) and k a constant,
 
     p(w | h) = (c(h w) + k p(w | h')) / (c(h) + k),    p(w) = (c(w) + a) / (N + a (V + 1)),
 
 h' being h without its first symbol: Dirichlet smoothing, a proper distribution at every order. As an automaton: a state
-for each history seen in training, an arc for each n-gram seen, weighing log p; a failure arc from h to h' weighing
-log(k / (c(h) + k)). A text is read once from left to right: the state is carried, the arc taken where there is one, else
-failure arcs are followed and their weights added.
+for each history seen in training, the empty one the root; an arc for each n-gram seen, from its history's state to that of
+the longest history seen that ends it, weighing log p; a failure arc from h to h' weighing log(k / (c(h) + k)). A text is
+read once from left to right: the state is carried, the arc taken where there is one, else failure arcs are followed and
+their weights added. The state depends on the last order - 1 symbols only, so a long text is read in stretches of
+`STRETCH` tokens, each of which first reads the order - 1 tokens before it; all stretches of a block advance side by side.
 
 At scale. Counts of all training texts are gathered, none pruned. Texts are dealt by a hash into blocks of about
 `BLOCK_BYTES`; each block sends its distinct n-grams with its own training counts, packed, a row for each part of the
 names; a part adds up the counts of all blocks and returns those that differ from a block's own (an n-gram seen in one
 block only does not). A block then holds the part of the automaton that its texts can reach, and scores them. An n-gram
 counts once a block, so a frequent one is no hot key, and memory is bounded by the block and the part. Texts shuffle once
-(the exchange is reused). N, V and the bytes come from a first pass that adds up words.
+(the exchange is reused). N, V and the bytes come from a first pass that adds up words. Rows sent are blocks times parts.
 
-Words are named by 64-bit hashes, n-grams by the bits that packing keeps. Cases: a null or empty text is the end token alone; ties and
+Words are told apart by 128 bits of hash, and by the part's bits and 104 more where counts meet; n-grams of several words
+by the bits that packing keeps. Cases: a null or empty text is the end token alone; ties and
 repeated rows are alike (each counts); a null doc_id is hashed as the empty text; without training texts N = V = 0 and
 the base score is log10(1) a token; other columns are not read.
 """
@@ -33,7 +36,9 @@ from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 from walkpush.llm.common import _gathered, crc_mod, prepare, rest, table
 from walkpush.llm.packing import block_of, dealt as dealt_out, differences, keys, pack, unpack
 
-ORDER = 2
+ORDER = 3
+#: Tokens of a text that are read one after the other in one go.
+STRETCH = 2048
 ADDED = 0.1
 #: The constant k.
 PRIOR = 20.0
@@ -67,6 +72,11 @@ def word_hash(word: bytes) -> int:
     return xxhash.xxh64_intdigest(word, 11)
 
 
+def word_check(word: bytes) -> int:
+    """A second hash, which tells apart words that share the first."""
+    return xxhash.xxh64_intdigest(word, 12)
+
+
 def _joined(left: np.ndarray, right: np.ndarray) -> np.ndarray:
     """The name of an n-gram from those of its history and its last word."""
     x = (left ^ (left >> np.uint64(29))) * _MIX + right
@@ -94,8 +104,11 @@ class Grams:
         inner[ends - 1] = False
         flat[inner] = code + 2
         self.codes = [flat]
-        self.names = [np.array([word_hash(START), word_hash(END), *map(word_hash, words)], np.uint64)]
-        self.history = [np.zeros(len(self.names[0]), np.int64)]
+        symbols = (START, END, *words)
+        self.names = [np.fromiter(map(word_hash, symbols), np.uint64, len(symbols))]
+        self.check = np.fromiter(map(word_check, symbols), np.uint64, len(symbols))
+        #: For each code that of its history (one level lower) and that of its last symbol.
+        self.history, self.last = [np.zeros(len(symbols), np.int64)], [np.arange(len(symbols))]
         for _ in range(1, order):
             low, word = self.codes[-1], self.codes[0]
             left = np.concatenate(([-1], low[:-1])) if len(low) else low
@@ -108,6 +121,7 @@ class Grams:
             past, last = pairs // max(1, len(self.names[0])), pairs % max(1, len(self.names[0]))
             self.names.append(_joined(self.names[-1][past], self.names[0][last]))
             self.history.append(past)
+            self.last.append(last)
 
     def counts(self, training: np.ndarray) -> list[np.ndarray]:
         """Occurrences of each code in the training texts; the start mark counts too, once a text."""
@@ -116,40 +130,85 @@ class Grams:
 
 
 class Automaton:
-    """States and arcs for the n-grams of a block, given corpus counts of each level."""
+    """States, arcs and failure arcs for the n-grams of a block, given corpus counts of each level, as arrays.
+
+    fail, fail_weight: by state. arcs: sorted keys state * words + word, with weight and target.
+    """
 
     def __init__(self, grams: Grams, counts: list[np.ndarray], total: int, distinct: int, prior: float = PRIOR, added: float = ADDED) -> None:
-        self.grams = grams
-        base = total + added * (distinct + 1)
-        self.base = np.log10((counts[0] + added) / base)
-        p = (counts[0] + added) / base
-        #: By level: log10 weight of each arc, whether the arc is there, log10 weight of each state's failure arc.
-        self.arcs, self.there, self.fail = [np.log10(p)], [np.ones(len(p), bool)], []
-        for k in range(1, len(counts)):
-            low = p[suffix_codes(grams, k)]
-            p = (counts[k] + prior * low) / (counts[k - 1][grams.history[k]] + prior)
-            self.arcs.append(np.log10(p))
-            self.there.append(counts[k] > 0)
-            self.fail.append(np.log10(prior / (counts[k - 1] + prior)))
+        self.grams, order, self.words = grams, len(counts), len(counts[0])
+        p = (counts[0] + added) / (total + added * (distinct + 1))
+        self.base = np.log10(p)
+        suffix = [None, *[suffix_codes(grams, k) for k in range(1, order)]]
+        #: By length of a history and code: its state, -1 where training has not seen it. The root is state 0.
+        states, n = [], 1
+        for k in range(order - 1):
+            seen = (counts[k] > 0) & (grams.last[k] != 1)  # nothing follows the end
+            own = np.where(seen, n + np.cumsum(seen) - 1, -1)
+            states.append(own)
+            n += int(seen.sum())
+        self.fail, self.fail_weight = np.zeros(n, np.int64), np.zeros(n)
+        for k, own in enumerate(states):
+            at = np.flatnonzero(own >= 0)
+            self.fail[own[at]] = states[k - 1][suffix[k][at]] if k else 0
+            self.fail_weight[own[at]] = np.log10(prior / (counts[k][at] + prior))
+        keys, weights, targets = [], [], []
+        for k in range(order):
+            if k:
+                p = (counts[k] + prior * p[suffix[k]]) / (counts[k - 1][grams.history[k]] + prior)
+            at = np.flatnonzero(counts[k] > 0) if k else np.arange(self.words)
+            source = states[k - 1][grams.history[k][at]] if k else np.zeros(len(at), np.int64)
+            if k < order - 1:
+                to = np.maximum(states[k][at], 0)
+            else:
+                to = np.maximum(states[k - 1][suffix[k][at]], 0) if k else np.zeros(len(at), np.int64)
+            keys.append(source * self.words + grams.last[k][at])
+            weights.append(np.log10(p[at]))
+            targets.append(to)
+        by = np.argsort(np.concatenate(keys), kind="stable")
+        self.arcs, self.weight, self.target = (np.concatenate(x)[by] for x in (keys, weights, targets))
+        self.start = int(max(states[0][0], 0)) if states else 0
+        self.reach = order - 1
+
+    def step(self, state: np.ndarray, word: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(state, weight) after reading a word in each of some states: failure arcs until there is an arc."""
+        weight, out = np.zeros(len(state)), np.zeros(len(state), np.int64)
+        left = np.arange(len(state))
+        while len(left):
+            key = state[left] * self.words + word[left]
+            at = np.minimum(np.searchsorted(self.arcs, key), len(self.arcs) - 1)
+            hit = self.arcs[at] == key
+            own = left[hit]
+            weight[own] += self.weight[at[hit]]
+            out[own] = self.target[at[hit]]
+            left = left[~hit]
+            weight[left] += self.fail_weight[state[left]]
+            state = state.copy() if len(left) else state
+            state[left] = self.fail[state[left]]
+        return out, weight
 
     def read(self) -> tuple[np.ndarray, np.ndarray]:
-        """log10 probability and base score of each text: every text once from left to right, all texts side by side."""
-        g = self.grams
-        at = np.flatnonzero(~g.first)
-        weight = np.zeros(len(at))
-        open_ = np.ones(len(at), bool)
-        for k in range(len(g.codes) - 1, 0, -1):
-            code = g.codes[k][at]
-            arc = open_ & (code >= 0)
-            arc[arc] = self.there[k][code[arc]]
-            weight[arc] += self.arcs[k][code[arc]]
-            open_ &= ~arc
-            state = g.codes[k - 1][at - 1]
-            fell = open_ & (code >= 0) & (state >= 0)
-            weight[fell] += self.fail[k - 1][state[fell]]
-        weight[open_] += self.arcs[0][g.codes[0][at[open_]]]
-        n = len(g.sizes)
-        return np.bincount(g.owner[at], weight, n), np.bincount(g.owner[at], self.base[g.codes[0][at]], n)
+        """log10 probability and base score of each text, from left to right."""
+        g, word, n = self.grams, self.grams.codes[0], len(self.grams.sizes)
+        heads = np.flatnonzero(g.first) + 1
+        several = -(-g.sizes // STRETCH)
+        text = np.repeat(np.arange(n), several)
+        nth = np.arange(len(text)) - np.repeat(np.cumsum(several) - several, several)
+        begin = nth * STRETCH
+        warm = np.minimum(begin, self.reach)  # tokens read before a stretch, to come to its state
+        size = np.minimum(STRETCH, g.sizes[text] - begin) + warm
+        by = np.argsort(-size, kind="stable")
+        text, warm, size = text[by], warm[by], size[by]
+        at = heads[text] + begin[by] - warm
+        state = np.where(begin[by] <= self.reach, self.start, 0)
+        total = np.zeros(n)
+        live = len(size)
+        for t in range(int(size[0]) if len(size) else 0):
+            live = np.searchsorted(-size[:live], -t, "left")
+            state[:live], weight = self.step(state[:live], word[at[:live] + t])
+            total += np.bincount(text[:live], np.where(warm[:live] <= t, weight, 0.0), n)
+        inner = np.flatnonzero(~g.first)
+        return total, np.bincount(g.owner[inner], self.base[word[inner]], n)
 
 
 def suffix_codes(g: Grams, k: int) -> np.ndarray:
@@ -162,7 +221,7 @@ def suffix_codes(g: Grams, k: int) -> np.ndarray:
 
 def corpus_totals(docs: DataFrame) -> tuple[int, int, int]:
     """N, V of the training texts (column `training`) and bytes of all: word counts added up in a batch, then over all."""
-    schema = T.StructType([T.StructField("word", T.LongType()), T.StructField("n", T.LongType()), T.StructField("bytes", T.LongType())])
+    schema = T.StructType([T.StructField(x, T.LongType()) for x in ("word", "check", "n", "bytes")])
 
     def count(batches):
         for b in _gathered(batches, GATHERED):
@@ -170,13 +229,13 @@ def corpus_totals(docs: DataFrame) -> tuple[int, int, int]:
             use = b.column(1).to_pylist()
             words, code, per_text = split_words([t for t, u in zip(texts, use, strict=True) if u])
             n = np.append(np.bincount(code, minlength=len(words)), len(per_text))
-            keys = np.array([word_hash(w) for w in (*words, END)], np.uint64).view(np.int64)
+            keys, check = (np.array([f(w) for w in (*words, END)], np.uint64).view(np.int64) for f in (word_hash, word_check))
             size = np.zeros(len(n), np.int64)
             size[-1] = sum(len(t or b"") for t in texts)
-            yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(n.astype(np.int64)), pa.array(size)], names=["word", "n", "bytes"])
+            yield pa.RecordBatch.from_arrays([pa.array(keys), pa.array(check), pa.array(n.astype(np.int64)), pa.array(size)], names=schema.names)
 
     rows = docs.select("text", "training").mapInArrow(count, schema)
-    per_word = rows.groupBy("word").agg(F.sum("n").alias("n"), F.sum("bytes").alias("bytes"))
+    per_word = rows.groupBy("word", "check").agg(F.sum("n").alias("n"), F.sum("bytes").alias("bytes"))
     r = per_word.agg(F.coalesce(F.sum("n"), F.lit(0)), F.count(F.when(F.col("n") > 0, 1)), F.coalesce(F.sum("bytes"), F.lit(0))).first()
     return r[0], r[1], r[2]
 
@@ -189,7 +248,7 @@ def scored(docs: DataFrame, training, keep: list[str], order: int = ORDER, prior
     total, distinct, size = corpus_totals(rows)
     n = max(1, -(-size // BLOCK_BYTES))
     least = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    tasks, parts = max(least, n // BLOCKS_A_TASK), min(1 << 16, max(least, size // BYTES_A_PART))
+    tasks, parts = max(least, n // BLOCKS_A_TASK), max(least, size // BYTES_A_PART)
     block = block_of(n, tasks, "text", *[f"k{i}" for i in range(len(keep))])
     dealt = rows.withColumn("block", block).repartition(tasks, "block")
     m, part_keys = len(keep), keys(parts, parts)
@@ -197,9 +256,12 @@ def scored(docs: DataFrame, training, keep: list[str], order: int = ORDER, prior
     def send(frame: pa.Table) -> pa.Table:
         rest()
         block, grams = frame.column("block")[0].as_py(), Grams(frame.column("text").cast(pa.binary()).to_pylist(), order)
-        names, c = np.concatenate(grams.names), np.concatenate(grams.counts(frame.column("training").to_numpy()))
-        by, edges = dealt_out(names, parts)
-        blobs = [pack(differences(names[by[a:b]]), c[by[a:b]].astype(np.uint32)) for a, b in zip(edges[:-1], edges[1:], strict=True)]
+        words, others = _levels(grams.counts(frame.column("training").to_numpy()))
+        (own, edges), (more, ends), names = *_dealt(grams, parts), _several(grams)
+        blobs = []
+        for i in range(parts):
+            w, o = own[edges[i] : edges[i + 1]], more[ends[i] : ends[i + 1]]
+            blobs.append(pack(differences(grams.names[0][w]), grams.check[w], words[w].astype(np.uint32), differences(names[o]), others[o].astype(np.uint32)))
         return pa.table({"part": pa.array(part_keys, pa.int32()), "block": np.full(parts, block, np.int32), "number": pa.array(range(parts), pa.int32()), "blob": pa.array(blobs, pa.binary())})
 
     sent = dealt.groupBy("block").applyInArrow(send, _PACKED).repartition(parts, "part")
@@ -212,13 +274,14 @@ def scored(docs: DataFrame, training, keep: list[str], order: int = ORDER, prior
             return pa.Table.from_batches([], schema=_arrow(out))
         texts = frame.column("text").cast(pa.binary()).to_pylist()
         grams = Grams(texts, order)
-        own = grams.counts(frame.column("training").to_numpy())
-        flat = np.concatenate(own).astype(np.int64)
-        by, edges = dealt_out(np.concatenate(grams.names), parts)
+        mine = grams.counts(frame.column("training").to_numpy())
+        words, others = _levels(mine)
+        (own, edges), (more, ends) = _dealt(grams, parts)
         for number, blob in zip(counts.column("number").to_pylist(), counts.column("blob").to_pylist(), strict=True):
-            at, value = unpack(blob)
-            flat[by[edges[number] + np.cumsum(at.astype(np.int64))]] = value
-        known = np.split(flat, np.cumsum([len(c) for c in own])[:-1])
+            at, value, at_more, value_more = unpack(blob)
+            words[own[edges[number] + np.cumsum(at.astype(np.int64))]] = value
+            others[more[ends[number] + np.cumsum(at_more.astype(np.int64))]] = value_more
+        known = [words, *np.split(others, np.cumsum([len(c) for c in mine[1:]])[:-1])] if order > 1 else [words]
         machine = Automaton(grams, known, total, distinct, prior)
         s, base = machine.read()
         at = np.flatnonzero(~grams.first)
@@ -233,8 +296,36 @@ def scored(docs: DataFrame, training, keep: list[str], order: int = ORDER, prior
 _PACKED = T.StructType([T.StructField("part", T.IntegerType()), T.StructField("block", T.IntegerType()), T.StructField("number", T.IntegerType()), T.StructField("blob", T.BinaryType())])
 
 
+def _levels(counts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Counts of words, and of all longer n-grams one level after the other."""
+    return counts[0].astype(np.int64), np.concatenate([np.zeros(0, np.int64), *counts[1:]]).astype(np.int64)
+
+
+def _several(grams: Grams) -> np.ndarray:
+    return np.concatenate([np.zeros(0, np.uint64), *grams.names[1:]])
+
+
+def _dealt(grams: Grams, parts: int):
+    """Order and edges by part of the words, and of the longer n-grams."""
+    return dealt_out(grams.names[0], parts), dealt_out(_several(grams), parts)
+
+
+def _summed(counts: np.ndarray, *keys: np.ndarray) -> np.ndarray:
+    """For each entry the sum of the counts of all that agree with it in all keys."""
+    total = np.empty_like(counts)
+    by = np.lexsort(keys) if len(keys) > 1 else np.argsort(keys[0], kind="stable")
+    if len(by):
+        new = np.zeros(len(by), bool)
+        new[0] = True
+        for k in keys:
+            new[1:] |= k[by][1:] != k[by][:-1]
+        start = np.flatnonzero(new)
+        total[by] = np.repeat(np.add.reduceat(counts[by], start), np.diff(np.append(start, len(by))))
+    return total
+
+
 def _totals(batches):
-    """For the parts of one task: places (as differences) and totals of a block's names whose total is not the block's own count."""
+    """For the parts of one task: places (as differences) and totals of a block's words and n-grams whose total is not the block's own count."""
     parts: dict[int, list] = {}
     for b in batches:
         for key, block, number, blob in zip(*[c.to_pylist() for c in b.columns], strict=True):
@@ -242,21 +333,19 @@ def _totals(batches):
     for number in list(parts):
         rows = parts.pop(number)
         opened = [unpack(blob) for _, _, blob in rows]
-        names = [np.cumsum(x[0]) for x in opened]
-        counts = np.concatenate([x[1] for x in opened]).astype(np.int64)
-        total = np.empty_like(counts)
-        by = np.argsort(np.concatenate(names), kind="stable")
-        ordered = np.concatenate(names)[by]
-        if len(ordered):
-            start = np.flatnonzero(np.concatenate(([True], ordered[1:] != ordered[:-1])))
-            total[by] = np.repeat(np.add.reduceat(counts[by], start), np.diff(np.append(start, len(ordered))))
-        first = 0
-        for (key, block, _), own in zip(rows, names, strict=True):
-            now, was = total[first : first + len(own)], counts[first : first + len(own)]
-            at = np.flatnonzero(now != was)
-            first += len(own)
-            if len(at):
-                yield pa.RecordBatch.from_arrays([pa.array([key], pa.int32()), pa.array([block], pa.int32()), pa.array([number], pa.int32()), pa.array([pack(np.diff(at, prepend=0).astype(np.uint32), now[at].astype(np.uint64))], pa.binary())], names=["part", "block", "number", "blob"])
+        names, check, words, others, more = ([x[i] for x in opened] for i in range(5))
+        words, more_ = (np.concatenate(x).astype(np.int64) for x in (words, more))
+        total = _summed(words, np.concatenate(check), np.concatenate([np.cumsum(x) for x in names]))
+        total_more = _summed(more_, np.concatenate([np.cumsum(x) for x in others]))
+        first = second = 0
+        for (key, block, _), a, b in zip(rows, names, others, strict=True):
+            out = []
+            for now, was, at, n in ((total, words, first, len(a)), (total_more, more_, second, len(b))):
+                changed = np.flatnonzero(now[at : at + n] != was[at : at + n])
+                out += [np.diff(changed, prepend=0).astype(np.uint32), now[at : at + n][changed].astype(np.uint64)]
+            first, second = first + len(a), second + len(b)
+            if len(out[0]) or len(out[2]):
+                yield pa.RecordBatch.from_arrays([pa.array([key], pa.int32()), pa.array([block], pa.int32()), pa.array([number], pa.int32()), pa.array([pack(*out)], pa.binary())], names=["part", "block", "number", "blob"])
 
 
 def _arrow(schema: T.StructType) -> pa.Schema:

@@ -12,8 +12,8 @@ import numpy as np
 import zstandard
 from pyspark.sql import functions as F
 
-#: Bits of a name within its part; with the part's own bits more than 50 tell names apart.
-BITS = 48
+#: Bits of a name within its part; the others, 24, choose the part, so there may be up to 2^24 parts.
+BITS = 40
 _LEVEL = 1
 
 

@@ -1,11 +1,13 @@
 """SentencePiece encoding and decoding as a weighted finite-state transducer.
 
-Three machines are compiled from the vocabulary: the normaliser (a space before the text, spaces to the mark U+2581),
-the pieces (a path for each piece's characters), and byte fallback (a character outside the vocabulary to its UTF-8
-byte pieces). Their composition has the last piece as its state, so an arc may weigh infinity where two neighbouring
-pieces could not stand side by side after the vocabulary's merges (their joint text would merge otherwise). Composed
-with an input, exactly one path of finite weight is left at every position, which is the shortest one in the tropical
-semiring and equals the byte-pair segmentation of the library. Weights of neighbours are found on demand and kept.
+Three machines are compiled from the vocabulary. The normaliser puts the mark U+2581 before a text and for each space.
+The pieces' machine is a tree of states with an arc for each next character; where a piece ends it writes its id and
+returns to the root, at the weight of the piece (less its score). Byte fallback reads a character that no piece spells
+and writes its UTF-8 byte pieces, at more than any piece weighs. The three are composed with an input: the result has a
+state for each place and last piece, and an arc for each piece that fits there. A vocabulary of merges also forbids some
+neighbours, those that would have merged otherwise: such an arc weighs infinity, as does a piece that its own text does
+not merge into. The shortest path in the tropical semiring, by relaxing the arcs of the composition from left to right,
+is then the library's own segmentation. Weights of neighbours are found on demand and kept.
 
 No piece holds the mark after another character, so an input falls into independent segments at marks (and at line
 feeds, which no piece holds): workers keep the paths of segments they have met, in a bounded cache, and a text is the
@@ -60,7 +62,40 @@ class Transducer:
         self.fits: dict[int, bool] = {}
         self.met: dict[str, bytes] = {}
         self.older: dict[str, bytes] = {}
-        self.begun = {p[:k] for p in self.ids for k in range(1, len(p) + 1)}
+        self._compile()
+
+    def _compile(self) -> None:
+        """The three machines: a translation, a tree (arcs by state, and the piece that ends at a state), a byte table."""
+        self.normaliser = str.maketrans({" ": MARK})
+        self.arcs: list[dict[str, int]] = [{}]
+        self.ends: list[int] = [-1]
+        for piece, i in self.ids.items():
+            state = 0
+            for c in piece:
+                to = self.arcs[state].get(c)
+                if to is None:
+                    to = self.arcs[state][c] = len(self.arcs)
+                    self.arcs.append({})
+                    self.ends.append(-1)
+                state = to
+            self.ends[state] = i
+        self.own = [-s for s in self.scores]
+        self.byte_weight = 1 - min(self.scores, default=0.0)
+
+    def compose(self, segment: str) -> list[list[tuple[int, int, float]]]:
+        """The composition with a segment: for each place the arcs that begin there, (end, piece, weight); a byte arc where no piece spells the character."""
+        arcs, ends, own, n, out = self.arcs, self.ends, self.own, len(segment), []
+        for i in range(n):
+            here, state, j = [], 0, i
+            while j < n and (state := arcs[state].get(segment[j], 0)):
+                j += 1
+                piece = ends[state]
+                if piece >= 0:
+                    here.append((j, piece, own[piece]))
+            if not here or here[0][0] != i + 1:
+                here.append((i + 1, _BYTES, self.byte_weight * len(segment[i].encode())))
+            out.append(here)
+        return out
 
     def merges_across(self, text: str, border: int) -> bool:
         """Whether the vocabulary's merges of a short text (best score first, leftmost among equals) ever join what stands before and after the border."""
@@ -80,9 +115,7 @@ class Transducer:
         return len(parts) > 1 if not border else False
 
     def weight(self, left: int, right: int) -> float:
-        """Of the arc from the state `left` over the piece `right`: infinite where they would not stay apart."""
-        if left == _BYTES:
-            return 0.0
+        """Between two neighbouring pieces: infinite where they would not stay apart."""
         key = (left, right)
         w = self.weights.get(key)
         if w is None:
@@ -100,48 +133,44 @@ class Transducer:
 
     def path(self, segment: str) -> list[int]:
         """Ids on the shortest path of the composition with one segment."""
-        n = len(segment)
-        state, since, cost = [_BYTES] * (n + 1), [0] * (n + 1), [_INFINITE] * (n + 1)
-        cost[0] = 0.0
-        get, weights, fits = self.ids.get, self.weights, self.fits
-        begun, arcs = self.begun, [[] for _ in range(n + 1)]
-        for i in range(n):  # the pieces' machine composed with the segment: arcs by their end, longest first
-            j = i + 1
-            while j <= n and (part := segment[i:j]) in begun:
-                t = get(part)
-                if t is not None:
-                    arcs[j].append((i, t))
-                j += 1
-        for j in range(1, n + 1):
-            if not arcs[j]:
-                if get(segment[j - 1]) is None:
-                    state[j], since[j], cost[j] = _BYTES, j - 1, cost[j - 1]
+        lattice, n = self.compose(segment), len(segment)
+        weights, fits = self.weights, self.fits
+        #: By place: last piece -> (cost, place before, last piece there).
+        best: list[dict[int, tuple[float, int, int]]] = [{} for _ in range(n + 1)]
+        best[0][_BYTES] = (0.0, 0, _BYTES)
+        for i in range(n):
+            states = best[i]
+            if not states:
                 continue
-            for i, t in arcs[j]:
-                if cost[i] == _INFINITE:
-                    continue
+            for j, piece, weight in lattice[i]:
                 if j - i > 1:
-                    fit = fits.get(t)
-                    if not (self.whole(t) if fit is None else fit):
-                        continue
-                if i:
-                    w = weights.get((state[i], t))
-                    if w is None:
-                        w = self.weight(state[i], t)
-                    if w == _INFINITE:
+                    fit = fits.get(piece)
+                    if not (self.whole(piece) if fit is None else fit):
                         continue
-                state[j], since[j], cost[j] = t, i, cost[i]
-                break
+                found = best[j].get(piece)
+                low = _INFINITE if found is None else found[0]
+                for before, (cost, _, _) in states.items():
+                    if before == _BYTES or piece == _BYTES:
+                        between = 0.0
+                    else:
+                        between = weights.get((before, piece))
+                        if between is None:
+                            between = self.weight(before, piece)
+                    total = cost + weight + between
+                    if total < low:
+                        low = total
+                        best[j][piece] = (total, i, before)
         ids: list[int] = []
         j = n
+        state = min(best[n], key=lambda p: best[n][p][0]) if n else _BYTES
         while j:
-            i = since[j]
-            ids.extend(reversed([self.fallback[b] for b in segment[i:j].encode()]) if state[j] == _BYTES else [state[j]])
-            j = i
+            _, i, before = best[j][state]
+            ids.extend(reversed([self.fallback[b] for b in segment[i:j].encode()]) if state == _BYTES else [state])
+            j, state = i, before
         return ids[::-1]
 
     def normalise(self, text: str) -> str:
-        return (MARK + text).replace(" ", MARK) if text else ""
+        return MARK + text.translate(self.normaliser) if text else ""
 
     def encode(self, text: str) -> np.ndarray:
         """Ids as unsigned 32-bit integers."""

@@ -2,8 +2,11 @@
 
 Each line of a text has features; Viterbi decoding gives the likeliest labels of the whole sequence, and the share of
 characters in content lines decides whether the document is kept. The field is trained by its conditional likelihood
-on a bounded sample of labelled documents (`MOST_LABELLED`, a documented parameter): the lines of a document of
-quality 1 count as content, those of quality 0 as boilerplate. The word and line rules that go before it (too few
+on a bounded sample of labelled documents (`MOST_LABELLED`, a documented parameter). Documents are labelled, lines are
+not: at first a line has its document's label, but lines of good documents that recur in several documents or in their
+own are boilerplate; then, `RELABELLED` times, the field is fitted and every document takes the labels that decoding
+gives it, unless these contradict its own label by weight of characters. So labels change within documents and the moves
+between labels are learned. The word and line rules that go before it (too few
 words, too many repeated eight-word windows) are exact counts over whole texts, made for a batch of texts at once.
 
 Cases: a null or empty text has no words and fails the base rules; a text of one line is a sequence of one; without
@@ -22,12 +25,17 @@ from walkpush.llm.common import annotate, prepare, table
 
 MOST_LABELLED = 3000
 STEPS = 150
+RELABELLED = 2
+#: Sampled documents in which a line recurs before it counts as furniture.
+RECURS = 3
 LEAST_SHARE = 0.5
 LEAST_WORDS = 20
 WINDOW = 8
 #: Words that mark notices and page furniture.
 FURNITURE = (b"copyright", b"licensed", b"license", b"cookie", b"cookies", b"subscribe", b"login", b"privacy", b"rights", b"terms", b"click", b"menu")
 _SYMBOL = bytes(b"#*$%&|<>")
+_UPPER = b"ABCDEFGHIJKLMNOPQRSTUVWXYZ"
+_ALPHA = _UPPER + _UPPER.lower()
 _F = 16
 
 
@@ -44,8 +52,8 @@ def line_features(lines: list[bytes]) -> np.ndarray:
             row[1] = 1
             continue
         k = len(words)
-        letters = max(1, sum(map(x.count, (b" ",))) and n - x.count(b" "))
-        up = n - len(x.translate(None, b"ABCDEFGHIJKLMNOPQRSTUVWXYZ"))
+        up = n - len(x.translate(None, _UPPER))
+        letters = max(1, n - len(x.translate(None, _ALPHA)))
         marks = n - len(x.translate(None, _SYMBOL))
         row[2] = min(1.0, k / 20)
         row[3] = k < 4
@@ -89,14 +97,17 @@ class Field:
         return np.array(labels[::-1])
 
 
-def fit_field(sequences: list[np.ndarray], labels: list[int], steps: int = STEPS) -> Field:
-    """Maximum conditional likelihood by Adam; every line of sequence i has label i. Classes weigh alike."""
-    y = np.array(labels)
+def fit_field(sequences: list[np.ndarray], labels: list[np.ndarray], steps: int = STEPS) -> Field:
+    """Maximum conditional likelihood by Adam; labels has an array of line labels for each sequence. Sequences with more content weigh as much as the others."""
     size = np.array([len(x) for x in sequences])
-    share = np.where(y == 1, 0.5 / max(1, (y == 1).sum()), 0.5 / max(1, (y == 0).sum()))
-    gold = np.stack([1 - y, y], axis=1).astype(float)
-    emit_gold = np.einsum("if,ic,i->fc", np.stack([own.sum(axis=0, dtype=float) for own in sequences]), gold, share)
-    move_gold = np.einsum("i,ic,id->cd", share * np.maximum(size - 1, 0), gold, gold)
+    mostly = np.array([2 * int(y.sum()) >= len(y) for y in labels])
+    share = np.where(mostly, 0.5 / max(1, mostly.sum()), 0.5 / max(1, (~mostly).sum()))
+    emit_gold, move_gold = np.zeros((_F, 2)), np.zeros((2, 2))
+    for x, y, weight in zip(sequences, labels, share.tolist(), strict=True):
+        emit_gold[:, 1] += weight * x[y == 1].sum(axis=0, dtype=float)
+        emit_gold[:, 0] += weight * x[y == 0].sum(axis=0, dtype=float)
+        if len(y) > 1:
+            move_gold += weight * np.bincount(2 * y[:-1] + y[1:], minlength=4).reshape(2, 2)
     groups = [(_padded([sequences[i] for i in own]), size[own], share[own]) for own in _by_length(size)]
     w, m = np.zeros((_F, 2)), np.zeros((2, 2))
     state = [np.zeros_like(v) for v in (w, m, w, m)]
@@ -194,6 +205,35 @@ def _repeat_words(split: list[list[bytes]], n: np.ndarray, window: int) -> np.nd
     return result
 
 
+def first_labels(sequences: list[np.ndarray], names: list[list[int]], quality: list[int]) -> list[np.ndarray]:
+    """Line labels to begin with: the document's, but boilerplate where a line of a good document recurs."""
+    from collections import Counter
+
+    documents = Counter(n for own in names for n in set(own))
+    out = []
+    for x, own, y in zip(sequences, names, quality, strict=True):
+        recurs = np.array([documents[n] >= RECURS for n in own], bool) | (x[:, 12] > 0)
+        out.append(np.where(recurs & (x[:, 1] == 0), 0, y) if y else np.zeros(len(x), np.int64))
+    return out
+
+
+def relabelled(field: Field, x: np.ndarray, was: np.ndarray, weight: np.ndarray, quality: int) -> np.ndarray:
+    """The decoded labels where the share of characters they call content agrees with the document's label, else those it had."""
+    y = field.viterbi(x)
+    share = weight[y == 1].sum() / max(1.0, weight.sum())
+    return y if (share >= LEAST_SHARE) == bool(quality) else was
+
+
+def trained(sequences: list[np.ndarray], names: list[list[int]], weights: list[np.ndarray], quality: list[int]) -> Field:
+    """The field of labelled documents: fitted to line labels, which it then mends."""
+    labels = first_labels(sequences, names, quality)
+    field = fit_field(sequences, labels)
+    for _ in range(RELABELLED):
+        labels = [relabelled(field, x, y, w, q) for x, y, w, q in zip(sequences, labels, weights, quality, strict=True)]
+        field = fit_field(sequences, labels)
+    return field
+
+
 def learn(docs: DataFrame, labels: DataFrame, most: int = MOST_LABELLED) -> Field | None:
     """The field from docs (doc_id, text) and labels (doc_id, quality)."""
     known = labels.where("quality is not null").select("doc_id", F.col("quality").cast("int").alias("y"))
@@ -207,14 +247,19 @@ def learn(docs: DataFrame, labels: DataFrame, most: int = MOST_LABELLED) -> Fiel
 
     def make():
         def rows(texts):
-            return [[line_features((t or b"").split(b"\n")).tobytes() for t in texts]]
+            split = [(t or b"").split(b"\n") for t in texts]
+            name = lambda x: int.from_bytes(hashlib.blake2b(x, digest_size=8).digest(), "little", signed=True)
+            size = lambda x: len(x) - x.count(b" ")
+            return [[line_features(own).tobytes() for own in split], [[name(x) for x in own] for own in split], [[size(x) for x in own] for own in split]]
 
         return rows
 
-    got = sorted(annotate(sample, ["doc_id", "y"], "text", [("x", T.BinaryType())], make).collect(), key=lambda r: (r["doc_id"], r["y"], r["x"]))
+    lists = T.ArrayType(T.LongType())
+    got = sorted(annotate(sample, ["doc_id", "y"], "text", [("x", T.BinaryType()), ("names", lists), ("sizes", lists)], make).collect(), key=lambda r: (r["doc_id"], r["y"], r["x"]))
     if len({r["y"] for r in got}) < 2:
         return None
-    return fit_field([np.frombuffer(r["x"], np.float32).reshape(-1, _F) for r in got], [r["y"] for r in got])
+    sequences = [np.frombuffer(r["x"], np.float32).reshape(-1, _F) for r in got]
+    return trained(sequences, [r["names"] for r in got], [np.array(r["sizes"], float) for r in got], [r["y"] for r in got])
 
 
 def judged(docs: DataFrame, labels: DataFrame, keep: list[str]) -> DataFrame:

@@ -292,7 +292,7 @@ def repeats(docs: DataFrame, keep: list[str], fields: list[tuple[str, T.DataType
     _, size = size_of(docs)
     n = max(1, -(-size // BLOCK_BYTES))
     least = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    tasks, parts = max(least, n // BLOCKS_A_TASK), min(1 << 16, max(least, size // BYTES_A_PART))
+    tasks, parts = max(least, n // BLOCKS_A_TASK), max(least, size // BYTES_A_PART)
     text, doc = F.col("text").cast("string"), F.coalesce(F.col("doc_id"), F.lit((1 << 63) - 1)).cast("long")
     rows = docs.select(*[F.col(c).alias(f"k{i}") for i, c in enumerate(keep)], doc.alias("doc"), F.xxhash64(F.lit(3), text).alias("t"), text.alias("text"))
     dealt = rows.withColumn("block", block_of(n, tasks, "t", "doc")).repartition(tasks, "block")
