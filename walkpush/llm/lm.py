@@ -38,7 +38,7 @@ from walkpush.llm.packing import block_of, dealt as dealt_out, differences, keys
 
 ORDER = 3
 #: Tokens of a text that are read one after the other in one go.
-STRETCH = 2048
+STRETCH = 256
 ADDED = 0.1
 #: The constant k.
 PRIOR = 20.0
@@ -165,7 +165,7 @@ class Automaton:
             keys.append(source * self.words + grams.last[k][at])
             weights.append(np.log10(p[at]))
             targets.append(to)
-        by = np.argsort(np.concatenate(keys), kind="stable")
+        by = np.argsort(np.concatenate(keys))  # no key occurs twice
         self.arcs, self.weight, self.target = (np.concatenate(x)[by] for x in (keys, weights, targets))
         self.start = int(max(states[0][0], 0)) if states else 0
         self.reach = order - 1
@@ -175,9 +175,14 @@ class Automaton:
         weight, out = np.zeros(len(state)), np.zeros(len(state), np.int64)
         left = np.arange(len(state))
         while len(left):
-            key = state[left] * self.words + word[left]
-            at = np.minimum(np.searchsorted(self.arcs, key), len(self.arcs) - 1)
-            hit = self.arcs[at] == key
+            at, here = word[left], state[left]  # the root has an arc for each word, in their order
+            inner = np.flatnonzero(here)
+            hit = np.ones(len(left), bool)
+            if len(inner):
+                key = here[inner] * self.words + at[inner]
+                found = np.minimum(np.searchsorted(self.arcs, key), len(self.arcs) - 1)
+                hit[inner] = self.arcs[found] == key
+                at[inner] = found
             own = left[hit]
             weight[own] += self.weight[at[hit]]
             out[own] = self.target[at[hit]]
@@ -313,7 +318,10 @@ def _dealt(grams: Grams, parts: int):
 def _summed(counts: np.ndarray, *keys: np.ndarray) -> np.ndarray:
     """For each entry the sum of the counts of all that agree with it in all keys."""
     total = np.empty_like(counts)
-    by = np.lexsort(keys) if len(keys) > 1 else np.argsort(keys[0], kind="stable")
+    by = np.argsort(keys[-1])
+    if len(keys) > 1 and len(by):  # where the last key does not tell entries apart, the others do
+        tied = np.concatenate(([False], (keys[-1][by][1:] == keys[-1][by][:-1]) & (keys[0][by][1:] != keys[0][by][:-1])))
+        by = np.lexsort(keys) if tied.any() else by
     if len(by):
         new = np.zeros(len(by), bool)
         new[0] = True

@@ -47,7 +47,10 @@ def dealt(names: np.ndarray, parts: int) -> tuple[np.ndarray, np.ndarray]:
     part = (names >> np.uint64(BITS)).astype(np.int64) % parts
     low = names & np.uint64((1 << BITS) - 1)
     if parts <= 1 << (64 - BITS):
-        order = np.argsort(part.astype(np.uint64) << np.uint64(BITS) | low, kind="stable")
+        key = part.astype(np.uint64) << np.uint64(BITS) | low
+        order = np.argsort(key)
+        if len(key) and (key[order][1:] == key[order][:-1]).any():  # ties must fall the same way in every task
+            order = np.argsort(key, kind="stable")
     else:
         order = np.lexsort((low, part))
     return order, np.searchsorted(part[order], np.arange(parts + 1))
