@@ -472,6 +472,9 @@ def test_pieces_equal_the_library_and_decode(docs, empty):
     for _ in range(300):
         s = "".join(rng.choice("abcdeé ,.\n\tЖ世①'<0") for _ in range(rng.randint(0, 40)))
         assert machine.encode(s).tolist() == sp.encode(s) and machine.decode(machine.encode(s)) == s
+    for text in ("", " ", "a", " a", "a b\n c", "\n", "\n\na ", "a  b", "x\n\n", "a \n b", "▁a b", "é\tb c"):
+        assert machine.segments(text) == machine.cut.findall(machine.normalise(text)), repr(text)
+        assert machine.encode(text).tolist() == sp.encode(text)
     lattice = machine.compose("▁the①")
     assert (4, machine.ids["▁the"], machine.own[machine.ids["▁the"]]) in lattice[0] and lattice[4] == [(5, piece_fst._BYTES, 3 * machine.byte_weight)]
     back = by_id(piece_fst.decoded(piece_fst.encoded(docs, ["doc_id"]), ["doc_id"]), "text")

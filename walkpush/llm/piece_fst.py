@@ -35,6 +35,13 @@ MOST_PAIRS = 2_000_000
 _INFINITE = float("inf")
 #: The state after byte pieces, which never merge.
 _BYTES = -1
+_FREE: dict[int, float] = {}
+
+
+def _relaxed(there: list[tuple], new: tuple) -> list[tuple]:
+    """The states of a place with one more arc into it: of each last piece the cheapest."""
+    same = [x for x in there if x[1] == new[1]]
+    return there if same and same[0][0] <= new[0] else [*(x for x in there if x[1] != new[1]), new]
 
 
 class Transducer:
@@ -58,8 +65,9 @@ class Transducer:
             raise ValueError("pieces cross segment borders in this vocabulary")
         self.cut = re.compile(f"{MARK}+[^{MARK}\n]*|[^{MARK}\n]+|\n")
         self.rank = {p: self.scores[i] for p, i in self.ids.items()}.get
-        self.weights: dict[tuple[int, int], float] = {}
-        self.fits: dict[int, bool] = {}
+        #: Weights between neighbours, by the left one and the right one, as far as they have been asked for.
+        self.weights: dict[int, dict[int, float]] = {}
+        self.pairs = 0
         self.met: dict[str, bytes] = {}
         self.older: dict[str, bytes] = {}
         self._compile()
@@ -67,31 +75,27 @@ class Transducer:
     def _compile(self) -> None:
         """The three machines: a translation, a tree (arcs by state, and the piece that ends at a state), a byte table."""
         self.normaliser = str.maketrans({" ": MARK})
-        self.arcs: list[dict[str, int]] = [{}]
-        self.ends: list[int] = [-1]
+        self.root: dict[str, list] = {}  # a state is its arcs: character -> [next state, the piece that ends there or -1]
         for piece, i in self.ids.items():
-            state = 0
+            state = self.root
             for c in piece:
-                to = self.arcs[state].get(c)
-                if to is None:
-                    to = self.arcs[state][c] = len(self.arcs)
-                    self.arcs.append({})
-                    self.ends.append(-1)
-                state = to
-            self.ends[state] = i
+                state, arc = state.setdefault(c, [{}, -1])[0], state[c]
+            arc[1] = i if self.whole(i) else -1  # one that its own text does not merge into weighs infinity
         self.own = [-s for s in self.scores]
         self.byte_weight = 1 - min(self.scores, default=0.0)
 
     def compose(self, segment: str) -> list[list[tuple[int, int, float]]]:
         """The composition with a segment: for each place the arcs that begin there, (end, piece, weight); a byte arc where no piece spells the character."""
-        arcs, ends, own, n, out = self.arcs, self.ends, self.own, len(segment), []
-        for i in range(n):
-            here, state, j = [], 0, i
-            while j < n and (state := arcs[state].get(segment[j], 0)):
-                j += 1
-                piece = ends[state]
-                if piece >= 0:
-                    here.append((j, piece, own[piece]))
+        out = []
+        for i in range(len(segment)):
+            here, state, j = [], self.root, i
+            for c in segment[i:]:
+                arc = state.get(c)
+                if arc is None:
+                    break
+                j, state = j + 1, arc[0]
+                if arc[1] >= 0:
+                    here.append((j, arc[1], self.own[arc[1]]))
             if not here or here[0][0] != i + 1:
                 here.append((i + 1, _BYTES, self.byte_weight * len(segment[i].encode())))
             out.append(here)
@@ -116,66 +120,88 @@ class Transducer:
 
     def weight(self, left: int, right: int) -> float:
         """Between two neighbouring pieces: infinite where they would not stay apart."""
-        key = (left, right)
-        w = self.weights.get(key)
+        row = self.weights.setdefault(left, {})
+        w = row.get(right)
         if w is None:
-            if len(self.weights) > MOST_PAIRS:
-                self.weights.clear()
+            if self.pairs > MOST_PAIRS:
+                for x in self.weights.values():
+                    x.clear()
+                self.pairs = 0
             a, b = self.pieces[left], self.pieces[right]
-            w = self.weights[key] = _INFINITE if self.merges_across(a + b, len(a)) else 0.0
+            w = row[right] = _INFINITE if self.merges_across(a + b, len(a)) else 0.0
+            self.pairs += 1
         return w
 
     def whole(self, piece: int) -> bool:
         """Whether a piece's own text merges into it."""
-        if piece not in self.fits:
-            self.fits[piece] = not self.merges_across(self.pieces[piece], 0)
-        return self.fits[piece]
+        return len(self.pieces[piece]) == 1 or not self.merges_across(self.pieces[piece], 0)
 
     def path(self, segment: str) -> list[int]:
-        """Ids on the shortest path of the composition with one segment."""
-        lattice, n = self.compose(segment), len(segment)
-        weights, fits = self.weights, self.fits
-        #: By place: last piece -> (cost, place before, last piece there).
-        best: list[dict[int, tuple[float, int, int]]] = [{} for _ in range(n + 1)]
-        best[0][_BYTES] = (0.0, 0, _BYTES)
+        """Ids on the shortest path of the composition with one segment, whose arcs are made as they are relaxed."""
+        n, root, own, weights = len(segment), self.root, self.own, self.weights
+        #: By place the states reached, (cost, last piece, place before, state there); mostly there is one.
+        best: list[list[tuple] | None] = [None] * (n + 1)
+        best[0] = [(0.0, _BYTES, 0, None)]
         for i in range(n):
-            states = best[i]
-            if not states:
+            if best[i] is None:
                 continue
-            for j, piece, weight in lattice[i]:
-                if j - i > 1:
-                    fit = fits.get(piece)
-                    if not (self.whole(piece) if fit is None else fit):
+            for at in best[i]:
+                cost, before = at[0], at[1]
+                row = weights.get(before, _FREE)
+                arcs, j, spelled = root, i, False
+                for c in segment[i:]:
+                    arc = arcs.get(c)
+                    if arc is None:
+                        break
+                    j += 1
+                    arcs, piece = arc
+                    if piece < 0:
                         continue
-                found = best[j].get(piece)
-                low = _INFINITE if found is None else found[0]
-                for before, (cost, _, _) in states.items():
-                    if before == _BYTES or piece == _BYTES:
-                        between = 0.0
-                    else:
-                        between = weights.get((before, piece))
+                    spelled = spelled or j == i + 1
+                    if before != _BYTES:
+                        between = row.get(piece)
                         if between is None:
                             between = self.weight(before, piece)
-                    total = cost + weight + between
-                    if total < low:
-                        low = total
-                        best[j][piece] = (total, i, before)
+                            row = weights[before]
+                        if between:  # infinite
+                            continue
+                    there = best[j]
+                    if there is None:
+                        best[j] = [(cost + own[piece], piece, i, at)]
+                    else:
+                        best[j] = _relaxed(there, (cost + own[piece], piece, i, at))
+                if not spelled:
+                    best[i + 1] = _relaxed(best[i + 1] or [], (cost + self.byte_weight * len(segment[i].encode()), _BYTES, i, at))
         ids: list[int] = []
-        j = n
-        state = min(best[n], key=lambda p: best[n][p][0]) if n else _BYTES
+        at, j = min(best[n], key=lambda x: x[0]), n
         while j:
-            _, i, before = best[j][state]
+            _, state, i, before = at
             ids.extend(reversed([self.fallback[b] for b in segment[i:j].encode()]) if state == _BYTES else [state])
-            j, state = i, before
+            at, j = before, i
         return ids[::-1]
 
     def normalise(self, text: str) -> str:
         return MARK + text.translate(self.normaliser) if text else ""
 
+    def segments(self, text: str) -> list[str]:
+        """The independent segments of a text, normalised."""
+        if not text or "  " in text or MARK in text or text[0] == " ":  # marks in a row belong together
+            return self.cut.findall(self.normalise(text))
+        out: list[str] = []
+        for line in text.split("\n"):
+            words = line.split(" ")
+            if out:
+                out.append("\n")
+                out += words[:1] if words[0] else ()
+            else:
+                out.append(MARK + words[0])
+            out += [MARK + w for w in words[1:]]
+        return out
+
     def encode(self, text: str) -> np.ndarray:
         """Ids as unsigned 32-bit integers."""
         met, older, parts = self.met, self.older, []
-        for s in self.cut.findall(self.normalise(text)):
+        for s in self.segments(text):
             p = met.get(s)
             if p is None:
                 p = older.get(s)
