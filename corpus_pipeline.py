@@ -5,6 +5,11 @@ near_duplicates    one document of each group of linked SimHash fingerprints sta
 repeats            passages that a smaller document holds too are cut out of texts
 decontaminate      documents with a window of a benchmark item go
 pieces             what is left, encoded; decoding gives the text back
+
+Each stage works on all rows its predecessor kept and judges them on its own input. Cases: a document without text or
+letters has no language and goes in the first stage; rows that agree in all columns are near-duplicates, one stays; a
+null doc_id counts as larger than any; ties between texts of one doc_id fall by a hash; an empty table gives an empty
+result; columns beyond those of documents travel along until the last stage, which returns doc_id and what it derives.
 """
 
 from __future__ import annotations
@@ -43,7 +48,8 @@ STAGES = [
     ("pieces", pieces),
 ]
 
-#: No stage but the fourth can be said in SQL; tests hold run() against a brute-force version.
+#: No stage but the fourth can be said in SQL. tests/llm/test_pipeline.py holds run() against plain code for every stage; for
+#: the first that takes the model's probabilities, which test_operators.py holds against sums over all segmentations.
 ORACLE_SQL = None
 
 
