@@ -15,7 +15,9 @@ def entry(spark, sf_dir):
 
 
 def queries():
-    return {**methods.QUERIES, **operators.QUERIES, **streaming.QUERIES}
+    """All by name; the experiments, which take longest, come last."""
+    found = {**methods.QUERIES, **operators.QUERIES, **streaming.QUERIES}
+    return dict(sorted(found.items(), key=lambda x: x[0].startswith("workload_")))
 
 
 def oracles():

@@ -102,7 +102,7 @@ def join_self_twohop(spark, d):
     return copurchases(o.join(x, C("o_orderkey") == C("l_orderkey")).select("c", "p").distinct(), 3)
 
 
-@query(f"{om.base('handoff')}, {om.swept([0])}, {om.walked()} select v::bigint as v, count(*)::bigint as taken, count(distinct \"end\")::bigint as ends from st join wk on wk.start = st.v and wk.walk_no < least(w, greatest(1, ceil(r * omega - 1e-9))) cross join gp where st.i = 2 group by v")
+@query(f"{om.base('handoff')}, {om.swept([0])}, {om.walked()} select v::bigint as v, count(*)::bigint as taken, count(distinct \"end\")::bigint as ends from st cross join gp join wk on wk.start = st.v and wk.walk_no < least(w, greatest(1, ceil(r * omega - 1e-9))) where st.i = 2 group by v")
 def join_range_walks(spark, d):
     """An equality and a range: each residue after two sweeps with the first of its vertex's walks, as many as it asks for."""
     from walkpush.push import sweeps

@@ -47,12 +47,12 @@ def win_lag_gap(spark, d):
     return table(spark, d, "events").select("event_id", (seconds("ts") - F.lag(seconds("ts")).over(w)).alias("gap"))
 
 
-@query(om.single_source("basket", [0], last="select (row_number() over (order by round(ppr, 9) desc, v))::int as rank, v::bigint as v, round(sum(round(ppr, 9)) over (order by round(ppr, 9) desc, v rows unbounded preceding), 6) as mass from ans"))
+@query(om.single_source("basket", [0], last="select (row_number() over (order by round(ppr, 9) desc, v))::int as rank, v::bigint as v, (sum(round(ppr * 1e9)::bigint) over (order by round(ppr, 9) desc, v rows unbounded preceding))::bigint as mass from ans"))
 def win_cum_mass(spark, d):
-    """The mass of an answer that its largest values hold, by rank, counted in ranges of values."""
+    """The mass of an answer (in billionths) that its largest values hold, by rank, counted in ranges of values."""
     x = single_source(Graph.load(spark, d, "basket"), [0]).select("v", F.round("ppr", 9).alias("ppr"))
-    x = in_order(x, [C("ppr").desc(), C("v")], mass=C("ppr"))
-    return x.select((C("position") + 1).cast("int").alias("rank"), "v", F.round("mass", 6).alias("mass"))
+    x = in_order(x, [C("ppr").desc(), C("v")], mass=F.round(C("ppr") * 1e9).cast("long"))
+    return x.select((C("position") + 1).cast("int").alias("rank"), "v", "mass")
 
 
 @query("select event_id, round(avg(value) over (partition by user_id order by ts, event_id rows 6 preceding), 6) as mean from events")
