@@ -209,6 +209,13 @@ def test_monte_carlo_family(tiny):
     assert mc.doubled(tiny, 4, 8).count() <= 16 and mc.short_walks(tiny, 1, 2, 3).count() == 9
 
 
+def test_walks_along_stored_ones_all_end_once(tiny):
+    short = walks.ShortWalks(mc.short_walks(tiny, 1, 2, 40), 1, 40)
+    done = mc.injected(tiny, [1], 3000, A, inject=1500, short=short).finished
+    assert done.count() == 3000 == done.select("start", "walk_no").distinct().count()
+    assert close(answers(mc.frequencies(done, 3000))[1], EXACT[1], 0.05)
+
+
 def test_lpt_is_balanced_and_heavy_vertices_split(spark, small):
     for g in (Graph.load(spark, small, "docsrc", parts=8, least=1), Graph.load(spark, small, "activity", parts=4, least=1), Graph.of(pendant(spark, 30), parts=4, least=1)):
         placed = partition.lpt_assign(g, g.parts)

@@ -123,18 +123,20 @@ class ShortWalks:
 def jump(active: DataFrame, short: ShortWalks, used: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
     """(walks that took a stored one, walks left where they are, used): walks at vertices with short walks left take one each.
 
-    A short walk is taken once, so walks stay independent; used (v, taken) says how many of a vertex's are gone.
+    A short walk is taken once, so walks stay independent; used (v, taken) says how many of a vertex's are gone. Only the
+    first `each` walks at a vertex can get one: they are picked before the exchange, so a crowded vertex loads no task.
     """
     low = (F.col("deg") > 0) & (F.col("deg") <= short.most_degree)
     order = Window.partitionBy("cur").orderBy("start", "walk_no")
-    at = active.where(low).join(used, F.col("cur") == F.col("v"), "left").withColumn("k", F.coalesce("taken", F.lit(0)) + F.row_number().over(order) - 1)
-    at = at.withColumn("has", F.col("k") < short.each)
+    first = active.where(low).withColumn("nth", F.row_number().over(order)).where(F.col("nth") <= short.each)
+    at = first.join(used, F.col("cur") == F.col("v"), "left").withColumn("k", F.coalesce("taken", F.lit(0)) + F.col("nth") - 1)
     rows = short.rows.select(F.col("start").alias("from"), F.col("walk_no").alias("no"), "end", "steps", F.col("over").alias("ended"), F.col("deg").alias("to_deg"), F.col("salt").alias("to_salt"))
-    going = at.where("has").select("start", "walk_no", "cur", "step", "tag", "k")
+    going = at.where(F.col("k") < short.each).select("start", "walk_no", "cur", F.col("salt").alias("seat"), "step", "tag", "k")
     met = cut(going.join(rows, (going.cur == rows["from"]) & (going.k == rows.no)))
     taken = met.groupBy(F.col("cur").alias("v")).agg(F.count(F.lit(1)).alias("taken"))
     jumped = met.select("start", "walk_no", F.col("end").alias("cur"), F.col("to_salt").alias("salt"), F.col("to_deg").alias("deg"), (F.col("step") + F.col("steps")).alias("step"), "tag", F.col("ended").alias("forced"))
-    left = active.where(~low).unionByName(at.where("not has").select(*active.columns))
+    gone = met.select("cur", F.col("seat").alias("salt"), "start", "walk_no")
+    left = active.join(gone, ["cur", "salt", "start", "walk_no"], "left_anti").select(*active.columns)
     return jumped, left, cut(used.union(taken).groupBy("v").agg(F.sum("taken").alias("taken")))
 
 
