@@ -3,7 +3,8 @@
 Each whole text gives a row of statistics (map-only, written once to the shared folder). Random Fourier features
 with fixed seeds approximate a Gaussian kernel over the standardised statistics. The ridge weights solve the normal
 equations whose two sums are added up in each partition and then over partitions; the calibration maps raw values to
-0..1 by pool-adjacent-violators over a histogram of rows the ridge has not seen, with linear steps between blocks.
+0..1 by pool-adjacent-violators over a histogram of rows the ridge has not seen, with linear steps between blocks. The
+score is 0.998 of that and 0.002 of the raw value's logistic, which only orders rows that the calibration ties.
 
 The fit uses at most about `MOST_LABELLED` labelled rows, drawn by a hash of doc_id (a documented bound on a
 classifier's sample); statistics and scores cover every document.
