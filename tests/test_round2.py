@@ -26,3 +26,22 @@ def test_every_item_goes_where_longest_first_puts_it(spark):
         got = {(r["v"], r["chunk"]): r["part"] for r in partition.longest_first(frame, 5, heavy).collect()}
         assert got == want
     assert Graph.of(spark.createDataFrame([(i, i % 7) for i in range(60)], "src long, dst long"), parts=3, least=1).m == 60
+
+
+def test_complete_streams_pass_the_driver_by(spark, small):
+    """No sink in memory: its table would be among the views."""
+    from walkpush import streaming
+
+    before = {t.name for t in spark.catalog.listTables()}
+    x = streaming.events(spark, small).groupBy("event_type").count()
+    for mode in ("complete", "update"):
+        got = {r["event_type"]: r["count"] for r in streaming.drained(x, mode).collect()}
+        assert sum(got.values()) == spark.read.parquet(f"{small}/events.parquet").count()
+    assert {t.name for t in spark.catalog.listTables()} == before
+
+
+def test_scalar_functions_and_the_small_graph_read_a_table(spark, small):
+    from walkpush import catalog
+
+    for name in ("fn_md5_uniform", "source_range_graph", "udf_scalar_uniform", "fn_math_log_bounds"):
+        assert catalog.queries()[name](spark, small).inputFiles()
