@@ -45,3 +45,27 @@ def test_scalar_functions_and_the_small_graph_read_a_table(spark, small):
 
     for name in ("fn_md5_uniform", "source_range_graph", "udf_scalar_uniform", "fn_math_log_bounds"):
         assert catalog.queries()[name](spark, small).inputFiles()
+
+
+def test_parts_of_the_language_model_count_tokens_and_words():
+    """N and V come with the counts that travel anyway, not from a pass and an exchange of their own."""
+    import numpy as np
+    import pyarrow as pa
+
+    from walkpush.llm import lm
+    from walkpush.llm.packing import differences, pack, unpack
+
+    blocks, parts, rows = [[b"a b a", b"C c"], [b"b d", None, b"held out words"]], 3, []
+    for block, texts in enumerate(blocks):
+        grams = lm.Grams(texts)
+        words, others = lm._levels(grams.counts(np.array([t is None or b"held" not in t for t in texts])))
+        (own, edges), (more, ends), names = *lm._dealt(grams, parts), lm._several(grams)
+        for i in range(parts):
+            w, o = own[edges[i] : edges[i + 1]], more[ends[i] : ends[i + 1]]
+            rows.append((i, block, i, pack(differences(grams.names[0][w]), grams.check[w], words[w].astype(np.uint32), differences(names[o]), others[o].astype(np.uint32))))
+    batch = pa.RecordBatch.from_arrays([pa.array(c) for c in zip(*rows, strict=True)], names=["part", "block", "number", "blob"])
+    got = {0: [0, 0], 1: [0, 0]}
+    for out in lm._totals(iter([batch])):
+        whole = unpack(out.column(3)[0].as_py())[4].tolist()
+        got[out.column(1)[0].as_py()] = [a + b for a, b in zip(got[out.column(1)[0].as_py()], whole, strict=True)]
+    assert got == {0: [11, 5], 1: [11, 5]}  # a b c d and the end
