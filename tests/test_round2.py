@@ -69,3 +69,13 @@ def test_parts_of_the_language_model_count_tokens_and_words():
         whole = unpack(out.column(3)[0].as_py())[4].tolist()
         got[out.column(1)[0].as_py()] = [a + b for a, b in zip(got[out.column(1)[0].as_py()], whole, strict=True)]
     assert got == {0: [11, 5], 1: [11, 5]}  # a b c d and the end
+
+
+def test_rounds_of_a_batch_need_no_walks(spark, small, monkeypatch):
+    from walkpush import methods, single_source
+
+    def none(*a, **k):
+        raise AssertionError("walks were made")
+
+    monkeypatch.setattr(single_source, "index_of", none)
+    assert methods.ppr_batch_rounds(spark, small).count() == 10
