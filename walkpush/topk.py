@@ -8,6 +8,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, Window, functions as F
 
 from walkpush.combine import settle
+from walkpush.blocks import WIDE, Rounds, run
 from walkpush.graph import Graph
 from walkpush.params import Guarantee, delta_prime, round_cap
 from walkpush.push import SLACK, STATE, Pushed, kept, named, placed, start, sweep
@@ -22,50 +23,48 @@ def ranked(answer: DataFrame, k: int) -> DataFrame:
     return rows.withColumn("rank", F.row_number().over(own)).where(F.col("rank") <= k).select("s", F.col("rank").cast("int").alias("rank"), "v", "ppr")
 
 
-def top_k(g: Graph, ids: list[int], k: int, guarantee: Guarantee | None = None, index: WalkIndex | None = None, delta_rule: str = "printed", exit_rule: str = "printed", most: int | None = None) -> tuple[DataFrame, list[tuple]]:
+def top_k(g: Graph, ids: list[int], k: int, guarantee: Guarantee | None = None, index: WalkIndex | None = None, delta_rule: str = "printed", exit_rule: str = "printed", most: int | None = None, settled: bool = True) -> tuple[DataFrame | None, list[tuple]]:
     """((s, rank, v, ppr), trace rows (s, round, r_max, delta_prime, count)).
 
-    Before each sweep the reserves of delta' or more are counted, a map-only count on the state; k of them end the
+    Before each sweep the reserves of delta' or more are counted, a map-only count on the blocks; k of them end the
     source's sweeps. Its walks then number ceil(r w / r_max). Otherwise it ends as a single source does; under
-    `strict` only where the halved error would also be met.
+    `strict` only where the halved error would also be met. Without `settled` only the trace is worked out: no walks.
     """
     q = guarantee or g.guarantee()
     half = q.for_top_k()
     stop = half.stop if exit_rule == "strict" else q.stop
     most = most or round_cap(q, stop)
-    spark, ids = g.light.sparkSession, sorted(set(ids))
-    sources, trace, ends = g.sources(ids), [], []
-    with loop_settings(spark, g.parts):
-        state, now = kept(placed(g, start(sources)), ids)
+    ids, trace, ends = sorted(set(ids)), [], []
+    g.sources(ids)  # unknown ids are an error
+
+    def loop(x: Rounds) -> tuple[list[tuple], dict[int, float]]:
+        trace, scale = [], {}
         for number in range(most + 1):
-            need = {s: delta_prime(half, now.stats[s][0], delta_rule) for s in ids if now.stats[s][0] > stop + SLACK}
-            counts = _counts(state, need) if number and need else {}
-            out: dict[int, float] = {}
-            for s in ids:
-                r_max = now.stats[s][0]
+            now = {s: n for s, n in x.stats().items() if s not in scale}
+            need = {s: delta_prime(half, n[0], delta_rule) for s, n in now.items() if n[0] > stop + SLACK}
+            counts = x.count({s: n - SLACK for s, n in need.items()}) if number and need else {}
+            for s, n in now.items():
                 if s in need:
-                    trace.append((s, number, r_max, need[s], counts.get(s, 0)))
+                    trace.append((s, number, n[0], need[s], counts.get(s, 0)))
                 if s not in need or counts.get(s, 0) >= k or number == most:
-                    out[s] = q.walks_each / r_max if s in need else float(q.omega)
-            old = None if out else state
-            if out:
-                gone = named(spark, list(out.items()), "s long, scale double")
-                ends.append(state.join(gone, "s").select(*STATE, "scale"))
-                state, ids = state.join(gone, "s", "left_anti").select(*STATE), [s for s in ids if s not in out]
-            if not ids:
+                    scale[s] = q.walks_each / n[0] if s in need else float(q.omega)
+            if len(scale) == len(x.ids):
                 break
-            state, now = kept(sweep(g, state, q.alpha, ids, sources), ids)
-            forget(old)
+            x.step([s not in scale for s in x.ids])
+        return trace, scale
+
+    for i in range(0, len(ids), WIDE):
+        (noted, scale), rows = run(g, ids[i : i + WIDE], q.alpha, loop, state=settled)
+        trace += noted
+        if settled:
+            ends.append(rows.join(named(g.light.sparkSession, list(scale.items()), "s long, scale double"), "s").select(*STATE, "scale"))
+    if not settled:
+        return None, trace
     pushed = Pushed(reduce(DataFrame.union, ends))
     answer = settle(pushed, index or index_of(g, q.alpha, q.walks_each), q, wanted=F.col("r") * F.col("scale"))
     return ranked(answer, k), trace
 
 
-def _counts(state: DataFrame, need: dict[int, float]) -> dict[int, int]:
-    limits = named(state.sparkSession, list(need.items()), "s long, least double")
-    return {r["s"]: r["n"] for r in state.join(limits, "s").where(F.col("p") >= F.col("least") - SLACK).groupBy("s").agg(F.count(F.lit(1)).alias("n")).collect()}
-
-
 def top_k_naive(g: Graph, ids: list[int], k: int, guarantee: Guarantee | None = None) -> DataFrame:
     """The whole single-source answer at delta = 1 / n, then the k largest."""
     from walkpush.single_source import single_source
