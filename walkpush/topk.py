@@ -23,12 +23,12 @@ def ranked(answer: DataFrame, k: int) -> DataFrame:
     return rows.withColumn("rank", F.row_number().over(own)).where(F.col("rank") <= k).select("s", F.col("rank").cast("int").alias("rank"), "v", "ppr")
 
 
-def top_k(g: Graph, ids: list[int], k: int, guarantee: Guarantee | None = None, index: WalkIndex | None = None, delta_rule: str = "printed", exit_rule: str = "printed", most: int | None = None, settled: bool = True) -> tuple[DataFrame | None, list[tuple]]:
+def top_k(g: Graph, ids: list[int], k: int, guarantee: Guarantee | None = None, index: WalkIndex | None = None, delta_rule: str = "printed", exit_rule: str = "printed", most: int | None = None) -> tuple[DataFrame, list[tuple]]:
     """((s, rank, v, ppr), trace rows (s, round, r_max, delta_prime, count)).
 
     Before each sweep the reserves of delta' or more are counted, a map-only count on the blocks; k of them end the
     source's sweeps. Its walks then number ceil(r w / r_max). Otherwise it ends as a single source does; under
-    `strict` only where the halved error would also be met. Without `settled` only the trace is worked out: no walks.
+    `strict` only where the halved error would also be met.
     """
     q = guarantee or g.guarantee()
     half = q.for_top_k()
@@ -54,12 +54,9 @@ def top_k(g: Graph, ids: list[int], k: int, guarantee: Guarantee | None = None,
         return trace, scale
 
     for i in range(0, len(ids), WIDE):
-        (noted, scale), rows = run(g, ids[i : i + WIDE], q.alpha, loop, state=settled)
+        (noted, scale), rows = run(g, ids[i : i + WIDE], q.alpha, loop)
         trace += noted
-        if settled:
-            ends.append(rows.join(named(g.light.sparkSession, list(scale.items()), "s long, scale double"), "s").select(*STATE, "scale"))
-    if not settled:
-        return None, trace
+        ends.append(rows.join(named(g.light.sparkSession, list(scale.items()), "s long, scale double"), "s").select(*STATE, "scale"))
     pushed = Pushed(reduce(DataFrame.union, ends))
     answer = settle(pushed, index or index_of(g, q.alpha, q.walks_each), q, wanted=F.col("r") * F.col("scale"))
     return ranked(answer, k), trace
