@@ -8,7 +8,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, Window, functions as F
 
 from walkpush.combine import settle
-from walkpush.blocks import WIDE, Rounds, run
+from walkpush.blocks import Rounds, groups_of, run
 from walkpush.graph import Graph
 from walkpush.params import Guarantee, delta_prime, round_cap
 from walkpush.push import SLACK, STATE, Pushed, kept, named, placed, start, sweep
@@ -34,7 +34,7 @@ def top_k(g: Graph, ids: list[int], k: int, guarantee: Guarantee | None = None,
     half = q.for_top_k()
     stop = half.stop if exit_rule == "strict" else q.stop
     most = most or round_cap(q, stop)
-    ids, trace, ends = sorted(set(ids)), [], []
+    ids = sorted(set(ids))
     g.sources(ids)  # unknown ids are an error
 
     def loop(x: Rounds) -> tuple[list[tuple], dict[int, float]]:
@@ -53,11 +53,9 @@ def top_k(g: Graph, ids: list[int], k: int, guarantee: Guarantee | None = None,
             x.step([s not in scale for s in x.ids])
         return trace, scale
 
-    for i in range(0, len(ids), WIDE):
-        (noted, scale), rows = run(g, ids[i : i + WIDE], q.alpha, loop)
-        trace += noted
-        ends.append(rows.join(named(g.light.sparkSession, list(scale.items()), "s long, scale double"), "s").select(*STATE, "scale"))
-    pushed = Pushed(reduce(DataFrame.union, ends))
+    out, rows = run(g, [(x, q.alpha) for x in groups_of(g, ids)], loop)
+    trace, ends = [x for noted, _ in out for x in noted], [x for _, scale in out for x in scale.items()]
+    pushed = Pushed(rows.join(named(g.light.sparkSession, ends, "s long, scale double"), "s").select(*STATE, "scale"))
     answer = settle(pushed, index or index_of(g, q.alpha, q.walks_each), q, wanted=F.col("r") * F.col("scale"))
     return ranked(answer, k), trace
 
