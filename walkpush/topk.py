@@ -13,7 +13,7 @@ from walkpush.graph import Graph
 from walkpush.params import Guarantee, delta_prime, round_cap
 from walkpush.push import SLACK, STATE, Pushed, kept, named, placed, start, sweep
 from walkpush.session import cut, forget, loop_settings
-from walkpush.walks import WalkIndex, index_of
+from walkpush.walks import WalkIndex, index_for, index_of
 
 
 def ranked(answer: DataFrame, k: int) -> DataFrame:
@@ -56,7 +56,7 @@ def top_k(g: Graph, ids: list[int], k: int, guarantee: Guarantee | None = None,
     out, rows = run(g, [(x, q.alpha) for x in groups_of(g, ids)], loop)
     trace, ends = [x for noted, _ in out for x in noted], [x for _, scale in out for x in scale.items()]
     pushed = Pushed(rows.join(named(g.light.sparkSession, ends, "s long, scale double"), "s").select(*STATE, "scale"))
-    answer = settle(pushed, index or index_of(g, q.alpha, q.walks_each), q, wanted=F.col("r") * F.col("scale"))
+    answer = settle(pushed, index or index_for(g, q.alpha, q.walks_each, q.gamma), q, wanted=F.col("r") * F.col("scale"))
     return ranked(answer, k), trace
 
 
