@@ -13,7 +13,7 @@ from walkpush.graph import Graph
 from walkpush.params import Guarantee, delta_prime, round_cap
 from walkpush.push import SLACK, STATE, Pushed, kept, named, placed, start, sweep
 from walkpush.session import cut, forget, loop_settings
-from walkpush.walks import WalkIndex, index_for, index_of
+from walkpush.walks import WalkIndex, index_for, index_of, settled_inside
 
 
 def ranked(answer: DataFrame, k: int) -> DataFrame:
@@ -35,7 +35,6 @@ def top_k(g: Graph, ids: list[int], k: int, guarantee: Guarantee | None = None,
     stop = half.stop if exit_rule == "strict" else q.stop
     most = most or round_cap(q, stop)
     ids = sorted(set(ids))
-    g.sources(ids)  # unknown ids are an error
 
     def loop(x: Rounds) -> tuple[list[tuple], dict[int, float]]:
         trace, scale = [], {}
@@ -53,9 +52,12 @@ def top_k(g: Graph, ids: list[int], k: int, guarantee: Guarantee | None = None,
             x.step([s not in scale for s in x.ids])
         return trace, scale
 
-    out, rows = run(g, [(x, q.alpha) for x in groups_of(g, ids)], loop)
+    inside = None if index else settled_inside(g, q, lambda found: found[1])
+    out, rows = run(g, [(x, q.alpha) for x in groups_of(g, ids)], loop, settled=inside)
     trace, ends = [x for noted, _ in out for x in noted], [x for _, scale in out for x in scale.items()]
-    pushed = Pushed(rows.join(named(g.light.sparkSession, ends, "s long, scale double"), "s").select(*STATE, "scale"))
+    if inside is not None:
+        return ranked(rows, k), trace
+    pushed = Pushed(rows.join(named(g.spark, ends, "s long, scale double"), "s").select(*STATE, "scale"))
     answer = settle(pushed, index or index_for(g, q.alpha, q.walks_each, q.gamma), q, wanted=F.col("r") * F.col("scale"))
     return ranked(answer, k), trace
 
@@ -75,7 +77,7 @@ def top_k_probe(g: Graph, ids: list[int], k: int, guarantee: Guarantee | None =
     q = guarantee or g.guarantee()
     tight = Guarantee(q.n, q.m, q.alpha, q.eps, q.delta, q.p_f / (q.n * math.log(q.n)), q.p, q.gamma)
     index = index or index_of(g, q.alpha, q.walks_each)
-    spark, done, ids = g.light.sparkSession, [], sorted(set(ids))
+    spark, done, ids = g.spark, [], sorted(set(ids))
     sources, most = g.sources(ids), round_cap(q, q.stop)
     with loop_settings(spark, g.parts):
         state, now = kept(placed(g, start(sources)), ids)
